@@ -18,7 +18,9 @@ END_ID = 1
 #: Documents that one packer sees, in order.  Each packer leaves a few windows unfilled.
 SHARD_DOCS = 32768
 #: Words whose ids a worker remembers.
-CACHE_WORDS = 1_000_000
+CACHE_WORDS = 1_500_000
+#: Punctuation that may be encoded apart from the letters before it (an apostrophe may not).
+TAIL = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
 PIECE_FIELDS = "start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint"
 
 
@@ -28,23 +30,69 @@ def tokenizer_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-def encode_all(texts: list[str], tokenizer, cache: dict) -> list[bytes]:
-    """Ids of each text as little-endian 32-bit integers.
+class WordEncoder:
+    """Ids of texts as little-endian 32-bit integers, by way of their parts between blanks.
 
-    The tokenizer never joins across white space, so ids of the parts between blanks and
-    line ends, put together, are those of the text; each different part is encoded once."""
-    parts = [t.replace("\n", " ").split(" ") for t in texts]
-    fresh = {w for p in parts for w in p if w not in cache}
-    if len(cache) + len(fresh) > CACHE_WORDS:
-        cache.clear()
-        fresh = {w for p in parts for w in p}
-    fresh = list(fresh)
-    for lo in range(0, len(fresh), 20_000):
-        some = fresh[lo : lo + 20_000]
-        for w, e in zip(some, tokenizer.encode_batch_fast(some, add_special_tokens=False), strict=True):
-            cache[w] = np.array(e.ids, dtype="<u4").tobytes()
-    look = cache.__getitem__
-    return [b"".join(map(look, p)) for p in parts]
+    The tokenizer never joins across white space, nor letters with what follows them, and
+    lowers its input.  So ids of a text are those of its parts put together, and those of a
+    part of letters and punctuation are those of the two.  Letters are encoded many at a
+    time; the token that ends a word shows where each one's ids end."""
+
+    def __init__(self, path: str):
+        from tokenizers import Tokenizer
+
+        self.tokenizer = Tokenizer.from_file(path)
+        size = self.tokenizer.get_vocab_size()
+        self.ends = np.zeros(size, dtype=bool)
+        for word, i in self.tokenizer.get_vocab().items():
+            self.ends[i] = word.endswith("</w>")
+        self.parts: dict[str, bytes] = {}
+
+    def plain(self, word: str) -> bytes:
+        return np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
+
+    def learn_letters(self, stems: list[str]) -> None:
+        for lo in range(0, len(stems), 4096):
+            some = stems[lo : lo + 4096]
+            ids = np.array(self.tokenizer.encode(" ".join(some), add_special_tokens=False).ids, dtype="<u4")
+            cut = np.flatnonzero(self.ends[ids]) + 1
+            if len(cut) == len(some) and cut[-1] == len(ids):
+                raw, at = ids.tobytes(), 0
+                for word, end in zip(some, (cut * 4).tolist(), strict=True):
+                    self.parts[word] = raw[at:end]
+                    at = end
+            else:
+                for word in some:
+                    self.parts[word] = self.plain(word)
+
+    def learn(self, fresh: set[str]) -> None:
+        stems, split = set(), []
+        for word in fresh:
+            low = word.lower() if word.isascii() else word
+            stem = low if low.isalpha() else low.rstrip(TAIL)
+            if stem is not low and not stem.isalpha():
+                self.parts[word] = self.plain(word)
+                continue
+            tail = low[len(stem) :]
+            split.append((word, stem, tail))
+            if stem not in self.parts:
+                stems.add(stem)
+            if tail and tail not in self.parts:
+                self.parts[tail] = self.plain(tail)
+        self.learn_letters(list(stems))
+        for word, stem, tail in split:
+            if word is not stem:
+                self.parts[word] = self.parts[stem] + self.parts[tail] if tail else self.parts[stem]
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        cut = [t.replace("\n", " ").split(" ") for t in texts]
+        fresh = set().union(*cut).difference(self.parts)
+        if len(self.parts) + len(fresh) > CACHE_WORDS:
+            self.parts = {}
+            fresh = set().union(*cut)
+        self.learn(fresh)
+        look = self.parts.__getitem__
+        return [b"".join(map(look, p)) for p in cut]
 
 
 def pieces(docs: DataFrame, path: str, keep: list[str], window: int = WINDOW, end_id: int = END_ID) -> DataFrame:
@@ -57,18 +105,16 @@ def pieces(docs: DataFrame, path: str, keep: list[str], window: int = WINDOW, en
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        held = sys.__dict__.setdefault("_corespan_tokenizers", {})  # lives as long as the worker
+        held = sys.__dict__.setdefault("_corespan_encoders", {})  # lives as long as the worker
         if path not in held:
-            held[path] = Tokenizer.from_file(path), {}
-        tokenizer, cache = held[path]
+            held[path] = WordEncoder(path)
+        encoder = held[path]
         for batch in batches:
             for lo in range(0, batch.num_rows, 256):
                 part = batch.slice(lo, 256)
                 texts = [t or "" for t in part.column("text").to_pylist()]
                 row, out = [], []
-                for i, ids in enumerate(encode_all(texts, tokenizer, cache)):
+                for i, ids in enumerate(encoder.encode(texts)):
                     ids += end
                     n = len(ids) // 4
                     for a in range(0, n, window):

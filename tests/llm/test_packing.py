@@ -42,6 +42,16 @@ def test_file_order(spark):
     assert {k: len(v) for k, v in ids.items()} == dict(covered)
 
 
+def test_parts_give_the_tokenizer_s_ids():
+    encoder = P.WordEncoder(P.tokenizer_path())
+    tok = tokenizers.Tokenizer.from_file(P.tokenizer_path())
+    rng = np.random.default_rng(5)
+    some = ["word", "Word", "WORD!!", "it's", "don't.", "'s", "é", "É,", "İx", "ΑΣ.", "3.14", "a1,", "...", "!!", "<|endoftext|>", "x<|endoftext|>", "日本語、", "e\u0301", "\t", "\x1c", "\u00a0b", "ﬁ", "ß", "a\u200bb", "_", "a_b", "--", "(x)", "\U0001f600!", "x'", "x'll,", "ǅ", ""]
+    for _ in range(3000):
+        text = "".join(rng.choice(some) + rng.choice([" ", "", "\n"]) for _ in range(rng.integers(1, 8)))
+        assert np.frombuffer(encoder.encode([text])[0], "<u4").tolist() == tok.encode(text, add_special_tokens=False).ids, repr(text)
+
+
 def test_padding_shrinks_with_the_stream():
     rng = np.random.default_rng(4)
     waste = []
