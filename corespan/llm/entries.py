@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import langid, mixing, packing, private, quality, repeats, topk
+from . import langid, mixing, neighbours, packing, private, quality, repeats, topk
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -30,6 +30,10 @@ def op4_norm_bucketed_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_products(vectors, vectors.where("id % 50 = 0"), 5)
 
 
+def op5_descent_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neighbours.approximate_neighbours(table(spark, sf_dir, "embeddings"))
+
+
 def op6_suffix_tree_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeats.strip_word_repeats(table(spark, sf_dir, "documents")).select("doc_id", "n_words", "n_removed", "kept_sha256")
 
