@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import langid, mixing, neighbours, packing, private, quality, repeats, topk
+from . import langid, mixing, neighbours, overlap, packing, private, quality, repeats, topk
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -38,6 +38,10 @@ def op6_suffix_tree_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeats.strip_word_repeats(table(spark, sf_dir, "documents")).select("doc_id", "n_words", "n_removed", "kept_sha256")
 
 
+def op7_divide_skip_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return overlap.components(table(spark, sf_dir, "documents"), 4, 85)
+
+
 def op8_sum_of_squares_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 

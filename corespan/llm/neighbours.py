@@ -105,7 +105,7 @@ def introduce(groups: Iterator[pa.RecordBatch], width: int, most: int) -> Iterat
         table = pa.Table.from_batches([batch])
         table = pa.concat_tables([rest, table]) if rest is not None else table
         group = table.column(0).to_numpy()
-        cut = int(np.searchsorted(group == group[-1], True)) if group[0] != group[-1] else 0
+        cut = int(np.flatnonzero(group != group[-1])[-1]) + 1 if group[0] != group[-1] else 0
         if cut:
             yield emit(table.slice(0, cut))
         rest = table.slice(cut)
