@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import sys
 import zlib
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -21,6 +22,8 @@ SHARD_DOCS = 32768
 CACHE_WORDS = 1_500_000
 #: Punctuation that may be encoded apart from the letters before it (an apostrophe may not).
 TAIL = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
+#: Up to here letters are the same in every version of Unicode, and composed already.
+LATIN_END = "\u024f"
 PIECE_FIELDS = "start bigint, length bigint, ids_crc32 bigint, doc_tokens bigint"
 
 
@@ -30,59 +33,54 @@ def tokenizer_path() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
+def byte_letters() -> dict[int, str]:
+    """How the tokenizer's model writes bytes: printable ones as themselves, others as the
+    letters from U+0100 on, in order.  For str.translate over Latin-1 text."""
+    printable = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    others = [i for i in range(256) if i not in set(printable)]
+    return {b: chr(256 + i) for i, b in enumerate(others)}
+
+
 class WordEncoder:
     """Ids of texts as little-endian 32-bit integers, by way of their parts between blanks.
 
     The tokenizer never joins across white space, nor letters with what follows them, and
     lowers its input.  So ids of a text are those of its parts put together, and those of a
-    part of letters and punctuation are those of the two.  Letters are encoded many at a
-    time; the token that ends a word shows where each one's ids end."""
+    part of letters and punctuation are those of the two.  Letters of Latin scripts go to the
+    tokenizer's model at once, as what comes before it only lowers them; anything else goes
+    through the whole tokenizer."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        size = self.tokenizer.get_vocab_size()
-        self.ends = np.zeros(size, dtype=bool)
-        for word, i in self.tokenizer.get_vocab().items():
-            self.ends[i] = word.endswith("</w>")
+        self.model, self.letters = self.tokenizer.model, byte_letters()
         self.parts: dict[str, bytes] = {}
 
     def plain(self, word: str) -> bytes:
-        return np.array(self.tokenizer.encode(word, add_special_tokens=False).ids, dtype="<u4").tobytes()
-
-    def learn_letters(self, stems: list[str]) -> None:
-        for lo in range(0, len(stems), 4096):
-            some = stems[lo : lo + 4096]
-            ids = np.array(self.tokenizer.encode(" ".join(some), add_special_tokens=False).ids, dtype="<u4")
-            cut = np.flatnonzero(self.ends[ids]) + 1
-            if len(cut) == len(some) and cut[-1] == len(ids):
-                raw, at = ids.tobytes(), 0
-                for word, end in zip(some, (cut * 4).tolist(), strict=True):
-                    self.parts[word] = raw[at:end]
-                    at = end
-            else:
-                for word in some:
-                    self.parts[word] = self.plain(word)
+        return array("I", self.tokenizer.encode(word, add_special_tokens=False).ids).tobytes()
 
     def learn(self, fresh: set[str]) -> None:
-        stems, split = set(), []
+        parts, tokenize, letters = self.parts, self.model.tokenize, self.letters
         for word in fresh:
-            low = word.lower() if word.isascii() else word
-            stem = low if low.isalpha() else low.rstrip(TAIL)
-            if stem is not low and not stem.isalpha():
-                self.parts[word] = self.plain(word)
+            if not word.isascii() and max(word) > LATIN_END:
+                parts[word] = self.plain(word)
+                continue
+            low = word.lower()
+            stem = low.rstrip(TAIL)
+            if not stem.isalpha():
+                parts[word] = self.plain(word)
                 continue
-            tail = low[len(stem) :]
-            split.append((word, stem, tail))
-            if stem not in self.parts:
-                stems.add(stem)
-            if tail and tail not in self.parts:
-                self.parts[tail] = self.plain(tail)
-        self.learn_letters(list(stems))
-        for word, stem, tail in split:
-            if word is not stem:
-                self.parts[word] = self.parts[stem] + self.parts[tail] if tail else self.parts[stem]
+            ids = parts.get(stem)
+            if ids is None:
+                mapped = stem if stem.isascii() else stem.encode().decode("latin-1").translate(letters)
+                parts[stem] = ids = array("I", [t.id for t in tokenize(mapped)]).tobytes()
+            if len(stem) < len(low):
+                tail = low[len(stem) :]
+                if tail not in parts:
+                    parts[tail] = self.plain(tail)
+                ids += parts[tail]
+            parts[word] = ids
 
     def encode(self, texts: list[str]) -> list[bytes]:
         cut = [t.replace("\n", " ").split(" ") for t in texts]
