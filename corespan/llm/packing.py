@@ -165,12 +165,12 @@ def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, end_id:
 
     Documents are dealt to packers by a hash of the row, and packed in the order of another
     hash, so that neither a hot source nor the order of files matters.  With
-    ``by_file_order`` (docs read straight from Parquet) packers take consecutive rows of the
+    ``by_file_order`` (for docs read straight from Parquet) packers take consecutive rows of the
     files, in their order.  Null and empty texts are ``end_id`` alone; documents longer than
     a window are cut; repeated rows are packed each; an empty table gives no rows; further
     columns are ignored."""
     path = path or tokenizer_path()
-    if by_file_order:
+    if by_file_order and docs.inputFiles():
         rows = docs.select("doc_id", "text", F.col("_metadata.file_name").alias("file"), F.col("_metadata.row_index").alias("place"))
         rows = rows.withColumn("shard", F.concat_ws("/", "file", F.format_string("%012d", F.floor(F.col("place") / shard_docs))))
     else:

@@ -20,6 +20,8 @@ PIECE_BYTES = 2000
 DICTIONARY_BYTES = 65536
 LEVEL = 3
 RIDGE = 1e-4
+#: Name of the texts where other columns travel with them.
+TEXT = "_measured_text"
 
 
 @dataclass
@@ -75,15 +77,15 @@ def train(pieces: list[bytes]) -> tuple[bytes, bool]:
 
 
 def measured(rows: DataFrame, bad: bytes, good: bytes, raw: bool) -> DataFrame:
-    """rows: text and columns to keep.  Adds f0 to f3 of each whole text."""
-    names = [c for c in rows.columns if c != "text"]
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name != "text")
+    """rows: columns to keep and, as TEXT, the texts.  Adds f0 to f3 of each whole text."""
+    names = [c for c in rows.columns if c != TEXT]
+    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name != TEXT)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tools = compressor(bad, raw), compressor(good, raw)
         for batch in batches:
             out = []
-            for text in batch.column("text"):
+            for text in batch.column(TEXT):
                 body = (text.as_py() or "").encode()
                 out.append(sizes_to_features(len(body), *[len(c.compress(body)) for c in tools]))
             f = np.array(out, dtype=np.float64).reshape(-1, 4)
@@ -114,7 +116,7 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Quality
     if raw_bad != raw_good:
         bad, good = (b"".join(bytes(r.piece) for r in pieces if r.quality == q)[-DICTIONARY_BYTES:] or b"\0" * 8 for q in (0, 1))
     raw = raw_bad or raw_good
-    held = measured(rows.select("doc_id", "quality", "half", "text"), bad, good, raw)
+    held = measured(rows.select("doc_id", "quality", "half", F.col("text").alias(TEXT)), bad, good, raw)
     # text that is in a dictionary looks too good; only with few labels is it used again
     got = held.where("half = 0").orderBy("doc_id").collect()
     if len({r.quality for r in got}) < 2:
@@ -129,11 +131,10 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Quality
 
 
 def score(docs: DataFrame, model: QualityModel | float, keep: list[str]) -> DataFrame:
-    """Columns ``keep`` of docs (other than text) and a score from 0 to 1 of each whole text
-    (null: empty)."""
+    """Columns ``keep`` of docs and a score from 0 to 1 of each whole text (null: empty)."""
     if isinstance(model, float):
         return docs.select(*keep).withColumn("score", F.lit(model))
-    x = measured(docs.select(*keep, F.col("text")), model.bad, model.good, model.raw)
+    x = measured(docs.select(*keep, F.col("text").alias(TEXT)), model.bad, model.good, model.raw)
     z = [F.least(F.lit(4.0), F.greatest(F.lit(-4.0), (F.col(f"f{i}") - F.lit(float(model.centre[i]))) / F.lit(float(model.scale[i])))) for i in range(4)]
     terms = z + [z[i] * z[j] for i in range(4) for j in range(i + 1)]
     total = F.lit(float(model.weights[0]))
