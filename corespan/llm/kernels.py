@@ -12,7 +12,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-CHUNK_BYTES = 1 << 20
+CHUNK_BYTES, CHUNK_ROWS = 1 << 20, 4000
 BASES = (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93)
 
 
@@ -89,7 +89,7 @@ def sliding_min(a: np.ndarray, w: int) -> np.ndarray:
     return np.minimum(behind[: n - w + 1], ahead[w - 1 : n])
 
 
-def utf8_chunks(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+def utf8_chunks(column: pa.Array, limit: int = CHUNK_BYTES, rows: int = CHUNK_ROWS) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Rows [lo, hi) of a string column with their UTF-8 bytes back to back and the hi-lo+1
     offsets into them.  Null counts as empty.  A row longer than the limit comes alone."""
     if column.null_count:
@@ -102,7 +102,7 @@ def utf8_chunks(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[in
     lo = 0
     while lo < len(column):
         hi = max(lo + 1, int(np.searchsorted(at, at[lo] + limit, side="right")) - 1)
-        hi = min(hi, len(column))
+        hi = min(hi, len(column), lo + rows)
         yield lo, hi, data[at[lo] : at[hi]], at[lo : hi + 1] - at[lo]
         lo = hi
 

@@ -10,14 +10,13 @@ partner appears in one of them; so only these lists are ever materialised:
    rough frequency and then hash; the result does not depend on it.
 2. Equal sets become one class.  Each class lists its rarest shingles (so many that a partner
    must share one); lists of one class go.
-3. Within each list, pairs are compared by size and by 1024 parity bits of their shingles: the
+3. Within each list, pairs are compared by size and by parity bits of their shingles: the
    bits in which two sets differ are at most the shingles in which they differ, so no pair
    over the threshold is lost.  What passes is verified on the whole sets, again by
    T-occurrence over the inverted lists of the candidates of one class.
-4. First each member of a list is tried with its nearest by those bits and with the list's
-   first; then, as long as there are any, pairs between different components, nearest
-   first.  At the end every passing pair that joins two components has been verified, so the
-   components are exact though pairs inside a component are not all listed.
+4. First each class is tried with its nearest by those bits, then with its nearest of another
+   component, and last every passing pair of different components is verified.  So the
+   components are exact, though pairs inside one are not all listed.
 
 A list over ``BLOCK`` is compared block by block; candidates of one class are verified in
 blocks, too.
@@ -38,9 +37,11 @@ from .components import least_labels
 from .scratch import stored
 
 BUCKETS, PIECE = 1 << 22, 1 << 16
-BITS = 1024
 BLOCK, VERIFY_BLOCK = 1024, 512
-NEAREST_ROUNDS = 3
+#: Of 64 bits, 12 hold the row of a chunk and 52 a shingle's hash; a list is named by its
+#: level and 47 bits of it (lists that fall together are only compared in vain).
+ROW_BITS, HASH_BITS, TOKEN_BITS = np.uint64(12), np.uint64(52), np.uint64(47)
+HASH_MASK = np.uint64((1 << 52) - 1)
 
 
 # ---------------------------------------------------------------- shingles
@@ -52,13 +53,13 @@ def lower_table() -> np.ndarray:
 
 
 class Shingler:
-    """Hashes of the distinct word shingles of rows laid back to back."""
+    """52-bit hashes of the word shingles of rows laid back to back (under 4096 of them)."""
 
     def __init__(self, width: int):
         self.width, self.lower, self.codes, self.power = width, lower_table(), K.symbol_codes(21), K.PowerCache()
 
-    def __call__(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(row, hash) of each row's distinct shingles, sorted."""
+    def keys(self, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
+        """Row << 52 | hash of every shingle."""
         w = self.width
         start, end, first = K.words(data, offsets)
         tables = self.power(max(len(data), 1))
@@ -66,16 +67,23 @@ class Shingler:
         roll = K.Roller(word, tables[1])
         count = np.diff(first)
         long = np.maximum(count - w + 1, 0)
-        row = np.repeat(np.arange(len(count)), long)
-        at = np.arange(len(row)) - np.repeat(np.cumsum(long) - long, long) + first[row]
+        row = np.repeat(np.arange(len(count), dtype=np.uint64), long)
+        at = np.arange(len(row)) - np.repeat(np.cumsum(long) - long - first[:-1], long)
         short = np.flatnonzero((count > 0) & (count < w))
-        hashes = np.concatenate([roll.ranges(at, at + w), K.mix(roll.ranges(first[short], first[short + 1]) + count[short].astype(np.uint64))])
-        row = np.concatenate([row, short])
-        order = np.lexsort((hashes, row))
-        row, hashes = row[order], hashes[order]
-        new = np.ones(len(row), dtype=bool)
-        new[1:] = (row[1:] != row[:-1]) | (hashes[1:] != hashes[:-1])
-        return row[new], hashes[new]
+        return np.concatenate(
+            [
+                (row << HASH_BITS) | (roll.ranges(at, at + w) >> ROW_BITS),
+                (short.astype(np.uint64) << HASH_BITS) | (K.mix(roll.ranges(first[short], first[short + 1]) + count[short].astype(np.uint64)) >> ROW_BITS),
+            ]
+        )
+
+    def __call__(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(row, hash) of each row's distinct shingles, sorted."""
+        keys = np.sort(self.keys(data, offsets))
+        new = np.ones(len(keys), dtype=bool)
+        new[1:] = keys[1:] != keys[:-1]
+        keys = keys[new]
+        return (keys >> HASH_BITS).astype(np.int64), keys & HASH_MASK
 
 
 def sketch(docs: DataFrame, width: int) -> np.ndarray:
@@ -83,12 +91,16 @@ def sketch(docs: DataFrame, width: int) -> np.ndarray:
     mean.  A table of fixed size, summed over streams of pieces in bounded memory."""
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingles, total = Shingler(width), np.zeros(BUCKETS, dtype=np.uint8)
+        shingles, total, held = Shingler(width), np.zeros(BUCKETS, dtype=np.int64), []
         for batch in batches:
             for _, _, data, offsets in K.utf8_chunks(batch.column(0)):
-                _, h = shingles(data, offsets)
-                b, n = np.unique((h & np.uint64(BUCKETS - 1)).astype(np.int64), return_counts=True)
-                total[b] = np.minimum(total[b].astype(np.int64) + n, 255)
+                held.append((shingles.keys(data, offsets) & np.uint64(BUCKETS - 1)).astype(np.int32))
+                if sum(map(len, held)) > BUCKETS:
+                    total += np.bincount(np.concatenate(held), minlength=BUCKETS)
+                    held = []
+        if held:
+            total += np.bincount(np.concatenate(held), minlength=BUCKETS)
+        total = np.minimum(total, 255).astype(np.uint8)
         pieces = [p for p in range(BUCKETS // PIECE) if total[p * PIECE : (p + 1) * PIECE].any()]
         yield pa.RecordBatch.from_arrays([pa.array(pieces, pa.int32()), pa.array([zlib.compress(total[p * PIECE : (p + 1) * PIECE].tobytes(), 1) for p in pieces], pa.binary())], names=["piece", "counts"])
 
@@ -132,11 +144,14 @@ def set_keys(row: np.ndarray, h: np.ndarray, n: np.ndarray) -> tuple[np.ndarray,
     return out[0], out[1]
 
 
-def parity(row: np.ndarray, h: np.ndarray, rows: int) -> np.ndarray:
-    """BITS parity bits of each row's set, as bytes."""
-    bit = ((h >> np.uint64(40)) % np.uint64(BITS)).astype(np.int64)
-    odd = (np.bincount(row * BITS + bit, minlength=rows * BITS) & 1).astype(np.uint8)
-    return np.packbits(odd.reshape(rows, BITS), axis=1)
+def parity(row: np.ndarray, h: np.ndarray, n: np.ndarray) -> pa.Array:
+    """Parity bits of each row's set, as bytes: a power of two of them that is no less than
+    the set's size, from 256 to 8192.  Half as many are the halves XORed."""
+    width = 1 << np.clip(np.ceil(np.log2(np.maximum(n, 1))).astype(np.int64), 8, 13)
+    base = np.concatenate([[0], np.cumsum(width)])
+    at = base[row] + ((h >> np.uint64(22)).astype(np.int64) & (width[row] - 1))
+    odd = (np.bincount(at, minlength=base[-1]) & 1).astype(np.uint8)
+    return pa.Array.from_buffers(pa.binary(), len(n), [None, pa.py_buffer((base // 8).astype(np.int32).tobytes()), pa.py_buffer(np.packbits(odd).tobytes())])
 
 
 SET_FIELDS = "k1 bigint, k2 bigint, n bigint"
@@ -154,14 +169,15 @@ def describe(docs: DataFrame, levels: np.ndarray, width: int, percent: int) -> D
                 row, h = shingles(data, offsets)
                 n = np.bincount(row, minlength=hi - lo)
                 k1, k2 = set_keys(row, h, n)
-                order = np.lexsort((h, levels[(h & np.uint64(BUCKETS - 1)).astype(np.int64)], row))
+                # row, level and as much of the hash as fits make one integer to sort by
+                level = levels[(h & np.uint64(BUCKETS - 1)).astype(np.int64)].astype(np.uint64)
+                ranked = np.sort((row.astype(np.uint64) << HASH_BITS) | (level << TOKEN_BITS) | (h >> (HASH_BITS - TOKEN_BITS)))
                 at = np.cumsum(n) - n
                 short = np.where(n > 0, n - required(n, percent) + 1, 0)
                 pick = np.arange(short.sum()) - np.repeat(np.cumsum(short) - short, short) + np.repeat(at, short)
-                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(short)]).astype(np.int32)), pa.array(K.signed(h[order][pick])))
-                bits = parity(row, h, hi - lo)
+                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(short)]).astype(np.int32)), pa.array(K.signed(ranked[pick] & HASH_MASK)))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(lo, hi - lo), pa.array(k1), pa.array(k2), pa.array(n.astype(np.int64)), pa.array([b.tobytes() for b in bits], pa.binary()), lists],
+                    [batch.column(0).slice(lo, hi - lo), pa.array(k1), pa.array(k2), pa.array(n.astype(np.int64)), parity(row, h, n), lists],
                     names=["doc_id", "k1", "k2", "n", "bits", "rare"],
                 )
 
@@ -170,53 +186,93 @@ def describe(docs: DataFrame, levels: np.ndarray, width: int, percent: int) -> D
 
 # ---------------------------------------------------------------- pairs within lists
 
-def passing(n: np.ndarray, bits: np.ndarray, percent: int) -> np.ndarray:
-    """Bits in which each two sets differ; beyond what the threshold allows, a large number."""
-    words = bits.view(np.uint64)
-    apart = np.zeros((len(n), len(n)), dtype=np.int32)
-    for k in range(words.shape[1]):
-        apart += np.bitwise_count(words[:, k][:, None] ^ words[:, k][None])
-    total = n[:, None] + n[None]
-    share = -(-percent * total // (100 + percent))  # members that both must have
-    least = np.minimum(n[:, None], n[None])
-    apart[(apart > total - 2 * share) | (share > least)] = 1 << 30
-    np.fill_diagonal(apart, 1 << 30)
-    return apart
+class Bits:
+    """Parity bits of rows, at their own width and at half of it."""
+
+    def __init__(self, column: pa.Array):
+        self.width = np.diff(np.frombuffer(column.buffers()[1], dtype=np.int32)[column.offset : column.offset + len(column) + 1])
+        raw = column.to_pylist()
+        self.at: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        own = {int(w): np.flatnonzero(self.width == w) for w in np.unique(self.width)}
+        full = {w: np.frombuffer(b"".join([raw[i] for i in rows]), dtype=np.uint64).reshape(len(rows), -1) for w, rows in own.items()}
+        for w in own:
+            place, parts = np.zeros(len(column), dtype=np.int64), [full[w]]
+            place[own[w]] = np.arange(len(own[w]))
+            if 2 * w in own:
+                half = w // 8
+                parts.append(full[2 * w][:, :half] ^ full[2 * w][:, half:])
+                place[own[2 * w]] = len(own[w]) + np.arange(len(own[2 * w]))
+            self.at[w] = place, np.concatenate(parts)
+
+    def apart(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Bits in which rows i and j (of sizes within a factor of two) differ."""
+        out, least = np.zeros(len(i), dtype=np.int64), np.minimum(self.width[i], self.width[j])
+        for w in np.unique(least):
+            place, rows = self.at[int(w)]
+            some = np.flatnonzero(least == w)
+            step = max(1, (1 << 24) // int(w))
+            for lo in range(0, len(some), step):
+                k = some[lo : lo + step]
+                out[k] = np.bitwise_count(rows[place[i[k]]] ^ rows[place[j[k]]]).sum(1)
+        return out
+
+
+def later_pairs(sizes: np.ndarray, most: int = 1 << 20) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """All pairs i < j within consecutive groups of these sizes, some at a time."""
+    total = int(sizes.sum())
+    end = np.repeat(np.cumsum(sizes), sizes)
+    count = end - np.arange(total) - 1
+    done = np.concatenate([[0], np.cumsum(count)])
+    lo = 0
+    while lo < total:
+        hi = max(lo + 1, int(np.searchsorted(done, done[lo] + most, side="right")) - 1)
+        c = count[lo:hi]
+        i = np.repeat(np.arange(lo, hi), c)
+        yield i, np.arange(len(i)) - np.repeat(np.cumsum(c) - c, c) + i + 1
+        lo = hi
+
+
+def passing_pairs(table: pa.Table, percent: int, apart_only: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(sid, sid, bits apart) of the pairs within a list that may reach the threshold, each
+    once; apart_only: of different components."""
+    key, sid, n, comp = (table.column(c).to_numpy() for c in ("cell", "sid", "n", "comp"))
+    bits = Bits(table.column("bits").combine_chunks())
+    edge = np.flatnonzero(np.r_[True, key[1:] != key[:-1], True])
+    out = []
+    for i, j in later_pairs(np.diff(edge)):
+        total = n[i] + n[j]
+        share = -(-percent * total // (100 + percent))  # members that both must have
+        fine = share <= np.minimum(n[i], n[j])
+        if apart_only:
+            fine &= comp[i] != comp[j]
+        i, j, room = i[fine], j[fine], (total - 2 * share)[fine]
+        apart = bits.apart(i, j)
+        fine = apart <= room
+        out.append((sid[i[fine]], sid[j[fine]], apart[fine]))
+    a, b, d = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.zeros(0, np.int64),) * 3
+    return np.minimum(a, b), np.maximum(a, b), d
 
 
 def tries(percent: int, mode: str):
-    """A mapInArrow function over the lists, sorted by (list, block): pairs worth verifying."""
+    """A mapInArrow function over the lists, sorted by cell.  mode all: every passing pair of
+    different components; nearest: of these, for each sid its nearest of the task; first: the
+    nearest whatever the component."""
 
-    def pairs(sid, n, bits, comp):
-        apart = passing(n, bits, percent)
-        if mode != "first":
-            apart[comp[:, None] == comp[None]] = 1 << 30
-        fine = apart < 1 << 30
+    def reduced(parts: list) -> tuple:
+        a, b, d = (np.concatenate(x) for x in zip(*parts, strict=True))
         if mode == "all":
-            a, b = np.nonzero(np.triu(fine | fine.T))
-        else:
-            near = apart.argmin(1)
-            a = np.flatnonzero(fine[np.arange(len(sid)), near])
-            b = near[a]
-            if mode == "first" and len(sid):
-                lead = int(sid.argmin())
-                c = np.flatnonzero(fine[lead])
-                a, b = np.concatenate([a, np.full(len(c), lead)]), np.concatenate([b, c])
-        x, y = sid[a], sid[b]
-        return np.minimum(x, y), np.maximum(x, y)
-
-    def emit(table: pa.Table) -> pa.RecordBatch:
-        key = table.column(0).to_numpy()
-        sid, n, comp = (table.column(c).to_numpy() for c in ("sid", "n", "comp"))
-        bits = np.frombuffer(b"".join(table.column("bits").to_pylist()), dtype=np.uint8).reshape(-1, BITS // 8)
-        edge = np.flatnonzero(np.r_[True, key[1:] != key[:-1], True])
-        out = [pairs(sid[a:b], n[a:b], bits[a:b], comp[a:b]) for a, b in zip(edge[:-1], edge[1:], strict=True) if b - a > 1]
-        a, b = (np.concatenate(x) for x in zip(*out, strict=True)) if out else (np.zeros(0, np.int64),) * 2
-        got = np.unique(np.stack([a, b], 1), axis=0) if len(a) else np.zeros((0, 2), np.int64)
-        return pa.RecordBatch.from_arrays([pa.array(got[:, 0]), pa.array(got[:, 1])], names=["a", "b"])
+            order = np.lexsort((b, a))
+            a, b, d = a[order], b[order], d[order]
+            new = np.r_[True, (a[1:] != a[:-1]) | (b[1:] != b[:-1])] if len(a) else np.zeros(0, bool)
+            return a[new], b[new], d[new]
+        sid, other, d = np.concatenate([a, b]), np.concatenate([b, a]), np.concatenate([d, d])
+        order = np.lexsort((other, d, sid))
+        sid, other, d = sid[order], other[order], d[order]
+        new = np.r_[True, sid[1:] != sid[:-1]] if len(sid) else np.zeros(0, bool)
+        return np.minimum(sid, other)[new], np.maximum(sid, other)[new], d[new]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest = None
+        rest, found, size = None, [], 0
         for batch in batches:
             if not batch.num_rows:
                 continue
@@ -225,10 +281,19 @@ def tries(percent: int, mode: str):
             key = table.column(0).to_numpy()
             cut = int(np.flatnonzero(key != key[-1])[-1]) + 1 if key[0] != key[-1] else 0
             if cut:
-                yield emit(table.slice(0, cut))
+                found.append(passing_pairs(table.slice(0, cut), percent, mode != "first"))
+                size += len(found[-1][0])
+                if size > 1 << 20:
+                    found = [reduced(found)]
+                    if mode == "all":
+                        yield pa.RecordBatch.from_arrays([pa.array(x) for x in found[0]], names=["a", "b", "apart"])
+                        found = []
+                    size = sum(len(x[0]) for x in found)
             rest = table.slice(cut)
         if rest is not None:
-            yield emit(rest)
+            found.append(passing_pairs(rest, percent, mode != "first"))
+        if found:
+            yield pa.RecordBatch.from_arrays([pa.array(x) for x in reduced(found)], names=["a", "b", "apart"])
 
     return run
 
@@ -239,7 +304,11 @@ def candidate_pairs(lists: DataFrame, percent: int, mode: str) -> DataFrame:
     mine = F.pmod(F.xxhash64("sid"), blocks).cast("int")
     cells = F.transform(F.sequence(F.lit(0), blocks - 1), lambda j: F.struct(F.least(mine, j).alias("i"), F.greatest(mine, j).alias("j")))
     rows = lists.select("token", "sid", "n", "bits", "comp", F.explode(cells).alias("cell")).select(F.xxhash64("token", "cell.i", "cell.j").alias("cell"), "sid", "n", "bits", "comp")
-    return rows.repartition("cell").sortWithinPartitions("cell", "sid").mapInArrow(tries(percent, mode), "a bigint, b bigint").dropDuplicates()
+    found = rows.repartition("cell").sortWithinPartitions("cell", "sid").mapInArrow(tries(percent, mode), "a bigint, b bigint, apart bigint")
+    if mode == "all":
+        return found.select("a", "b").dropDuplicates()
+    each = found.select(F.col("a").alias("sid"), F.struct("apart", "a", "b").alias("p")).unionAll(found.select(F.col("b").alias("sid"), F.struct("apart", "a", "b").alias("p")))
+    return each.groupBy("sid").agg(F.min("p").alias("p")).select("p.a", "p.b").dropDuplicates()
 
 
 # ---------------------------------------------------------------- verification
@@ -321,8 +390,7 @@ def whole_sets(docs: DataFrame, sets: DataFrame, wanted: DataFrame, width: int)
                 row, h = shingles(data, offsets)
                 n = np.bincount(row, minlength=rows)
                 k1, k2 = set_keys(row, h, n)
-                order = np.lexsort((K.signed(h), row))
-                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32)), pa.array(K.signed(h[order])))
+                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]).astype(np.int32)), pa.array(K.signed(h)))
                 yield pa.RecordBatch.from_arrays([pa.array(k1), pa.array(k2), pa.array(n.astype(np.int64)), lists], names=["k1", "k2", "n", "members"])
 
     need = sets.join(wanted, "sid").select("sid", "k1", "k2", "n", F.col("rep").alias("r_id"))
@@ -370,15 +438,12 @@ def components(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     # only classes with a passing partner are left; their lists once more, with components
     lists = rare.join(near, "sid").select("token", "sid", "n")
     lists = stored(lists.join(lists.groupBy("token").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "token"), "lists")
-    for step in range(NEAREST_ROUNDS + 1):
+    for mode in ("nearest", "all"):
         named = lists.join(labels.select(F.col("v").alias("sid"), "label"), "sid", "left").withColumn("comp", F.coalesce("label", "sid")).drop("label")
         split = named.groupBy("token").agg((F.min("comp") < F.max("comp")).alias("split")).where("split").select("token")
         open_ = named.join(split, "token").join(sets.select("sid", "bits"), "sid")
-        mode = "nearest" if step < NEAREST_ROUNDS else "all"
         pairs = stored(candidate_pairs(open_, percent, mode).join(tried, ["a", "b"], "left_anti"), "pairs")
         if pairs.isEmpty():
-            if mode == "all":
-                break
             continue
         tried = tried.unionAll(pairs)
         more = stored(verify(pairs, members, percent), "links")

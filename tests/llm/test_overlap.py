@@ -94,8 +94,16 @@ def test_divide_skip_against_counting():
 def test_bits_never_exceed_the_difference():
     rng = np.random.default_rng(2)
     for _ in range(50):
-        x, y = (np.unique(rng.integers(0, 2**63, 200, dtype=np.uint64)) for _ in range(2))
-        y = np.unique(np.concatenate([x[: rng.integers(0, 200)], y[:20]]))
-        bits = np.concatenate([O.parity(np.zeros(len(s), np.int64), s, 1) for s in (x, y)])
-        apart = int(np.bitwise_count(bits[0] ^ bits[1]).sum())
-        assert apart <= len(np.setxor1d(x, y))
+        x = np.unique(rng.integers(0, 2**52, rng.integers(1, 900), dtype=np.uint64))
+        y = np.unique(np.concatenate([x[: rng.integers(len(x) // 2, len(x) + 1)], rng.integers(0, 2**52, 20, dtype=np.uint64)]))
+        n = np.array([len(x), len(y)])
+        if n.max() >= 2 * n.min():
+            continue
+        bits = O.Bits(O.parity(np.repeat([0, 1], n), np.concatenate([x, y]), n))
+        got = bits.apart(np.array([0]), np.array([1]))[0]
+        assert got <= len(np.setxor1d(x, y)) and (got - len(np.setxor1d(x, y))) % 2 == 0
+
+
+def test_later_pairs():
+    got = [(int(a), int(b)) for i, j in O.later_pairs(np.array([3, 1, 2, 0, 4]), 2) for a, b in zip(i, j)]
+    assert got == [(0, 1), (0, 2), (1, 2), (4, 5), (6, 7), (6, 8), (6, 9), (7, 8), (7, 9), (8, 9)]
