@@ -15,7 +15,7 @@ partner appears in one of them; so only these lists are ever materialised:
    over the threshold is lost.  What passes is verified on the whole sets, again by
    T-occurrence over the inverted lists of the candidates of one class.
 4. First each class is tried with its nearest by those bits, then with its nearest of another
-   component, and last every passing pair of different components is verified.  So the
+   component as long as that finds links, and last every passing pair of different components is verified.  So the
    components are exact, though pairs inside one are not all listed.
 
 A list over ``BLOCK`` is compared block by block; candidates of one class are verified in
@@ -38,6 +38,8 @@ from .scratch import stored
 
 BUCKETS, PIECE = 1 << 22, 1 << 16
 BLOCK, VERIFY_BLOCK = 1024, 512
+#: Rounds with the nearest of another component, as long as they find links.
+NEAREST_ROUNDS = 8
 #: Of 64 bits, 12 hold the row of a chunk and 52 a shingle's hash; a list is named by its
 #: level and 47 bits of it (lists that fall together are only compared in vain).
 ROW_BITS, HASH_BITS, TOKEN_BITS = np.uint64(12), np.uint64(52), np.uint64(47)
@@ -438,18 +440,20 @@ def components(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     # only classes with a passing partner are left; their lists once more, with components
     lists = rare.join(near, "sid").select("token", "sid", "n")
     lists = stored(lists.join(lists.groupBy("token").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "token"), "lists")
-    for mode in ("nearest", "all"):
+    mode, left = "nearest", NEAREST_ROUNDS
+    while mode:
         named = lists.join(labels.select(F.col("v").alias("sid"), "label"), "sid", "left").withColumn("comp", F.coalesce("label", "sid")).drop("label")
         split = named.groupBy("token").agg((F.min("comp") < F.max("comp")).alias("split")).where("split").select("token")
         open_ = named.join(split, "token").join(sets.select("sid", "bits"), "sid")
         pairs = stored(candidate_pairs(open_, percent, mode).join(tried, ["a", "b"], "left_anti"), "pairs")
-        if pairs.isEmpty():
-            continue
+        more = None if pairs.isEmpty() else stored(verify(pairs, members, percent), "links")
         tried = tried.unionAll(pairs)
-        more = stored(verify(pairs, members, percent), "links")
-        if not more.isEmpty():
+        found = more is not None and not more.isEmpty()
+        if found:
             links = links.unionAll(more)
             labels = least_labels(links)
+        left -= 1
+        mode = None if mode == "all" else "nearest" if found and left else "all"
     least = sets.join(labels.select(F.col("v").alias("sid"), "label"), "sid").select("k1", "k2", "n", "rep", "label")
     least = least.join(least.groupBy("label").agg(F.min("rep").alias("component")), "label").select("k1", "k2", "n", "component")
     own = sets.select("k1", "k2", "n", "rep").join(least, ["k1", "k2", "n"], "left").select("k1", "k2", "n", F.coalesce("component", "rep").alias("component"))
