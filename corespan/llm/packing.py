@@ -19,7 +19,7 @@ END_ID = 1
 #: Documents that one packer sees, in order.  Each packer leaves a few windows unfilled.
 SHARD_DOCS = 32768
 #: Words whose ids a worker remembers.
-CACHE_WORDS = 1_500_000
+CACHE_WORDS = 600_000
 #: Punctuation that may be encoded apart from the letters before it (an apostrophe may not).
 TAIL = "!\"#$%&()*+,-./:;<=>?@[\\]^_`{|}~"
 #: Up to here letters are the same in every version of Unicode, and composed already.
