@@ -13,6 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from . import kernels as K
+from .scratch import small_batches
 
 #: Rows to learn from, over all languages (1000 of each at most), bytes of each (at a place
 #: chosen by its hash) and languages told apart.
@@ -160,7 +161,7 @@ def identify(docs: DataFrame, model: LanguageModel | None = None) -> DataFrame:
     A text that is null or has no letter gets ``und`` and score 0, as does every text when
     there is nothing to learn from.  Repeated rows get equal results; a null doc_id may be
     learned from; further columns are ignored."""
-    model = model or fit(learning_rows(docs))
+    model = model or fit(learning_rows(small_batches(docs)))
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .scratch import stored
+from .scratch import small_batches, stored
 from .vectors import matrix, usable
 
 #: Neighbours of a node, members introduced in a round, rounds, hyperplane tables and nodes
@@ -193,7 +193,7 @@ def approximate_neighbours(rows: DataFrame, every: int = 100, k: int = 10, id_co
     Rows without an id, and vectors that are null, empty, zero or hold null, NaN or infinity,
     take no part; vectors of fewer components count as filled up with zeros; equal rows
     count once; fewer candidates than k give fewer rows; empty tables give none."""
-    usable_rows = usable(rows, id_col, vector, zero=False)
+    usable_rows = usable(small_batches(rows), id_col, vector, zero=False)
     width = usable_rows.agg(F.max(F.size("vec"))).first()[0]
     if not width:
         return rows.sparkSession.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")

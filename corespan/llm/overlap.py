@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from . import kernels as K
 from .components import least_labels
-from .scratch import stored
+from .scratch import small_batches, stored
 
 BUCKETS, PIECE = 1 << 22, 1 << 16
 BLOCK, VERIFY_BLOCK = 1024, 512
@@ -422,7 +422,7 @@ def components(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     doc_id of the component (rows without one don't count; null where no row has one).
     Repeated rows and ties are in one component; very long texts are read whole; an empty
     table gives no rows; further columns are ignored."""
-    levels = sketch(docs, width)
+    levels = sketch(small_batches(docs), width)
     described = stored(describe(docs, levels, width, percent), "described")
     sets = described.where("n > 0").groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.first("bits").alias("bits"), F.first("rare").alias("rare"))
     sets = stored(sets.withColumn("sid", F.monotonically_increasing_id()), "sets")

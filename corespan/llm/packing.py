@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .scratch import stored
+from .scratch import small_batches, stored
 
 WINDOW = 2048
 END_ID = 1
@@ -170,6 +170,7 @@ def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, end_id:
     a window are cut; repeated rows are packed each; an empty table gives no rows; further
     columns are ignored."""
     path = path or tokenizer_path()
+    small_batches(docs)
     if by_file_order and docs.inputFiles():
         rows = docs.select("doc_id", "text", F.col("_metadata.file_name").alias("file"), F.col("_metadata.row_index").alias("place"))
         rows = rows.withColumn("shard", F.concat_ws("/", "file", F.format_string("%012d", F.floor(F.col("place") / shard_docs))))

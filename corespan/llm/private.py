@@ -21,6 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .quality import logistic
+from .scratch import small_batches
 
 BASE_KINDS = ("email", "ip", "card", "phone")
 ADDED_KINDS = ("secret", "account")
@@ -204,7 +205,7 @@ def find(docs: DataFrame, model: SpanModel | None = None) -> DataFrame:
     Offsets count code points, ends are exclusive.  Null and empty texts have no spans; very
     long texts and long runs of one kind of character are scanned in linear time; repeated
     rows get equal results; further columns are ignored."""
-    model = model or fit(docs)
+    model = model or fit(small_batches(docs))
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -224,7 +225,7 @@ def mask(docs: DataFrame, model: SpanModel | None = None) -> DataFrame:
     """docs with each span of its texts replaced by its kind in angle brackets, where spans
     overlap by that of the first; ``n_chars``, where it exists, is counted anew for texts
     that change.  All rows and columns stay."""
-    model = model or fit(docs)
+    model = model or fit(small_batches(docs))
     names, at = docs.columns, docs.columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -12,6 +12,8 @@ import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .scratch import small_batches
+
 #: Labelled rows of each class that a fit uses at most: half build the dictionaries, half
 #: calibrate the score.  The rows with the smallest hashes of doc_id are taken.
 FIT_ROWS = 5000
@@ -98,6 +100,7 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Quality
     """docs: doc_id, text; labels: doc_id, quality (the rows to learn from).
 
     With labels of one class only, or none, the share of label 1 (0.5 for none) is the model."""
+    small_batches(docs)
     labels = labels.where("doc_id is not null and quality in (0, 1)").select("doc_id", F.col("quality").cast("int").alias("quality"))
     counts = {r.quality: r["count"] for r in labels.groupBy("quality").count().collect()}
     place = F.row_number().over(Window.partitionBy("quality").orderBy("order", "doc_id"))

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import kernels as K
-from .scratch import stored
+from .scratch import small_batches, stored
 
 #: Distinct slices of one key that a task holds at once; beyond it the group is split.
 GROUP_SLICES = 4000
@@ -416,7 +416,7 @@ def finish(docs: DataFrame, found: DataFrame, run: Callable, fields: str) -> Dat
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    return docs.select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("tk"), F.coalesce("text", F.lit("")).alias("text"))
+    return small_batches(docs).select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("tk"), F.coalesce("text", F.lit("")).alias("text"))
 
 
 def strip_byte_repeats(docs: DataFrame, window: int = 400, gram: int = 40) -> DataFrame:

@@ -21,6 +21,21 @@ def shared_dir(spark: SparkSession) -> str:
     return where.rstrip("/")
 
 
+#: Rows and bytes of an Arrow batch at most: batches of long texts and large sets then stay
+#: small, in the executor as in its Python workers.
+BATCH_ROWS, BATCH_BYTES = 2048, 16 << 20
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """df, in a session whose Arrow batches are small (settings of a running session)."""
+    conf = df.sparkSession.conf
+    for key, most in (("maxRecordsPerBatch", BATCH_ROWS), ("maxBytesPerBatch", BATCH_BYTES)):
+        now = int(str(conf.get(f"spark.sql.execution.arrow.{key}")).rstrip("bB"))
+        if now <= 0 or now > most:
+            conf.set(f"spark.sql.execution.arrow.{key}", str(most))
+    return df
+
+
 def stored(df: DataFrame, what: str) -> DataFrame:
     """Write ``df`` as Parquet in the shared folder and read it back: lineage ends here,
     a lost executor costs nothing already written, and later uses don't recompute it."""

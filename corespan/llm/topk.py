@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window
 
-from .scratch import stored
+from .scratch import small_batches, stored
 from .vectors import matrix, squares, usable
 
 #: Queries of a block (broadcast), longest vectors that give the first thresholds, vectors
@@ -118,7 +118,7 @@ def top_products(vectors: DataFrame, queries: DataFrame, k: int = 5, query_block
 
     Integer components; vectors of fewer components count as filled up with zeros.  Equal
     rows count once; fewer candidates than k give fewer rows; empty tables give none."""
-    spark = vectors.sparkSession
+    spark = small_batches(vectors).sparkSession
     empty = spark.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score bigint")
     width = max(vectors.agg(F.max(F.size("vec"))).first()[0] or 0, queries.agg(F.max(F.size("vec"))).first()[0] or 0)
     if not width:
