@@ -37,9 +37,9 @@ from .components import least_labels
 from .scratch import small_batches, stored
 
 BUCKETS, PIECE = 1 << 22, 1 << 16
-BLOCK, VERIFY_BLOCK = 1024, 512
+BLOCK, VERIFY_BLOCK = 4096, 512
 #: Rounds with the nearest of another component, as long as they find links.
-NEAREST_ROUNDS = 8
+NEAREST_ROUNDS = 2
 #: Of 64 bits, 12 hold the row of a chunk and 52 a shingle's hash; a list is named by its
 #: level and 47 bits of it (lists that fall together are only compared in vain).
 ROW_BITS, HASH_BITS, TOKEN_BITS = np.uint64(12), np.uint64(52), np.uint64(47)
@@ -236,15 +236,16 @@ def later_pairs(sizes: np.ndarray, most: int = 1 << 20) -> Iterator[tuple[np.nda
 
 def passing_pairs(table: pa.Table, percent: int, apart_only: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(sid, sid, bits apart) of the pairs within a list that may reach the threshold, each
-    once; apart_only: of different components."""
-    key, sid, n, comp = (table.column(c).to_numpy() for c in ("cell", "sid", "n", "comp"))
+    once; apart_only: of different components.  Where a cell holds two blocks of a long list,
+    the rows of each have a side, and only pairs across count."""
+    key, sid, n, comp, side = (table.column(c).to_numpy() for c in ("cell", "sid", "n", "comp", "side"))
     bits = Bits(table.column("bits").combine_chunks())
     edge = np.flatnonzero(np.r_[True, key[1:] != key[:-1], True])
     out = []
     for i, j in later_pairs(np.diff(edge)):
         total = n[i] + n[j]
         share = -(-percent * total // (100 + percent))  # members that both must have
-        fine = share <= np.minimum(n[i], n[j])
+        fine = (share <= np.minimum(n[i], n[j])) & ((side[i] == 0) | (side[i] != side[j]))
         if apart_only:
             fine &= comp[i] != comp[j]
         i, j, room = i[fine], j[fine], (total - 2 * share)[fine]
@@ -305,7 +306,9 @@ def candidate_pairs(lists: DataFrame, percent: int, mode: str) -> DataFrame:
     blocks = F.ceil(F.col("members") / BLOCK).cast("int")
     mine = F.pmod(F.xxhash64("sid"), blocks).cast("int")
     cells = F.transform(F.sequence(F.lit(0), blocks - 1), lambda j: F.struct(F.least(mine, j).alias("i"), F.greatest(mine, j).alias("j")))
-    rows = lists.select("token", "sid", "n", "bits", "comp", F.explode(cells).alias("cell")).select(F.xxhash64("token", "cell.i", "cell.j").alias("cell"), "sid", "n", "bits", "comp")
+    rows = lists.select("token", "sid", "n", "bits", "comp", mine.alias("mine"), F.explode(cells).alias("cell"))
+    side = F.when(F.col("cell.i") == F.col("cell.j"), 0).when(F.col("mine") == F.col("cell.i"), 1).otherwise(2)
+    rows = rows.select(F.xxhash64("token", "cell.i", "cell.j").alias("cell"), "sid", "n", "bits", "comp", side.alias("side"))
     found = rows.repartition("cell").sortWithinPartitions("cell", "sid").mapInArrow(tries(percent, mode), "a bigint, b bigint, apart bigint")
     if mode == "all":
         return found.select("a", "b").dropDuplicates()
