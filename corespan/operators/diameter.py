@@ -189,8 +189,12 @@ def solve_components(g: EdgeGraph, comps: DataFrame, method: str = "core_first",
     """A row a component with its largest eccentricity, solved in a task of its own.
 
     comps: v, comp.  Components with edges only; each must fit a task."""
+    return solve_groups(g.half_edges.join(comps.withColumnRenamed("v", "src"), "src").select("comp", "src", "dst"), method, options)
+
+
+def solve_groups(rows: DataFrame, method: str = "core_first", options: local.Options | None = None) -> DataFrame:
+    """rows: comp, src, dst, the half-edges of many graphs.  A row a graph, as above."""
     o = asdict(options or local.Options())
-    rows = g.half_edges.join(comps.withColumnRenamed("v", "src"), "src").select("comp", "src", "dst")
     names = [f.split()[0] for f in LOCAL_FIELDS.split(", ")]
 
     def run(key, table):
