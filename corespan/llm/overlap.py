@@ -10,7 +10,8 @@ partner appears in one of them; so only these lists are ever materialised:
    rough frequency and then hash; the result does not depend on it.
 2. Equal sets become one class.  Each class lists its rarest shingles (so many that a partner
    must share one); lists of one class go.
-3. Within each list, pairs are compared by size and by parity bits of their shingles: the
+3. Within each list, pairs are compared by size, by their places in the list's order (what
+   comes before the first shared list is not shared), and by parity bits of their shingles: the
    bits in which two sets differ are at most the shingles in which they differ, so no pair
    over the threshold is lost.  What passes is verified on the whole sets, again by
    T-occurrence over the inverted lists of the candidates of one class.
@@ -238,14 +239,16 @@ def passing_pairs(table: pa.Table, percent: int, apart_only: bool) -> tuple[np.n
     """(sid, sid, bits apart) of the pairs within a list that may reach the threshold, each
     once; apart_only: of different components.  Where a cell holds two blocks of a long list,
     the rows of each have a side, and only pairs across count."""
-    key, sid, n, comp, side = (table.column(c).to_numpy() for c in ("cell", "sid", "n", "comp", "side"))
+    key, sid, n, pos, comp, side = (table.column(c).to_numpy() for c in ("cell", "sid", "n", "pos", "comp", "side"))
+    after = n - pos  # members from the list's own on, in the order of lists
     bits = Bits(table.column("bits").combine_chunks())
     edge = np.flatnonzero(np.r_[True, key[1:] != key[:-1], True])
     out = []
     for i, j in later_pairs(np.diff(edge)):
         total = n[i] + n[j]
         share = -(-percent * total // (100 + percent))  # members that both must have
-        fine = (share <= np.minimum(n[i], n[j])) & ((side[i] == 0) | (side[i] != side[j]))
+        # if this list is the first that both are in, they share nothing before it
+        fine = (share <= np.minimum(after[i], after[j])) & ((side[i] == 0) | (side[i] != side[j]))
         if apart_only:
             fine &= comp[i] != comp[j]
         i, j, room = i[fine], j[fine], (total - 2 * share)[fine]
@@ -302,13 +305,13 @@ def tries(percent: int, mode: str):
 
 
 def candidate_pairs(lists: DataFrame, percent: int, mode: str) -> DataFrame:
-    """lists: token, sid, n, bits, comp, members (of the list)."""
+    """lists: token, sid, pos, n, bits, comp, members (of the list)."""
     blocks = F.ceil(F.col("members") / BLOCK).cast("int")
     mine = F.pmod(F.xxhash64("sid"), blocks).cast("int")
     cells = F.transform(F.sequence(F.lit(0), blocks - 1), lambda j: F.struct(F.least(mine, j).alias("i"), F.greatest(mine, j).alias("j")))
-    rows = lists.select("token", "sid", "n", "bits", "comp", mine.alias("mine"), F.explode(cells).alias("cell"))
+    rows = lists.select("token", "sid", "pos", "n", "bits", "comp", mine.alias("mine"), F.explode(cells).alias("cell"))
     side = F.when(F.col("cell.i") == F.col("cell.j"), 0).when(F.col("mine") == F.col("cell.i"), 1).otherwise(2)
-    rows = rows.select(F.xxhash64("token", "cell.i", "cell.j").alias("cell"), "sid", "n", "bits", "comp", side.alias("side"))
+    rows = rows.select(F.xxhash64("token", "cell.i", "cell.j").alias("cell"), "sid", "pos", "n", "bits", "comp", side.alias("side"))
     found = rows.repartition("cell").sortWithinPartitions("cell", "sid").mapInArrow(tries(percent, mode), "a bigint, b bigint, apart bigint")
     if mode == "all":
         return found.select("a", "b").dropDuplicates()
@@ -428,12 +431,16 @@ def components(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     levels = sketch(small_batches(docs), width)
     described = stored(describe(docs, levels, width, percent), "described")
     sets = described.where("n > 0").groupBy("k1", "k2", "n").agg(F.min("doc_id").alias("rep"), F.first("bits").alias("bits"), F.first("rare").alias("rare"))
-    sets = stored(sets.withColumn("sid", F.monotonically_increasing_id()), "sets")
+    # ids of 48 bits, as they share a number with the place in a list: 20 bits of partition,
+    # 28 of row
+    wide = F.monotonically_increasing_id()
+    sets = stored(sets.withColumn("wide", wide).withColumn("sid", F.shiftleft(F.shiftright("wide", 33), 28).bitwiseOR(F.col("wide").bitwiseAND((1 << 28) - 1))).drop("wide"), "sets")
 
-    rare = sets.select("sid", "n", F.explode("rare").alias("token"))
+    rare = sets.select("sid", F.posexplode("rare").alias("pos", "token")).select("token", F.shiftleft("sid", 16).bitwiseOR(F.least("pos", F.lit(65535)).cast("bigint")).alias("entry"))
+    entry = [F.shiftrightunsigned("entry", 16).alias("sid"), F.col("entry").bitwiseAND(65535).alias("pos")]
     shared = rare.groupBy("token").agg(F.count(F.lit(1)).alias("members")).where("members > 1")
-    lists = rare.join(shared, "token").select("token", "sid", "n", "members")
-    lists = lists.join(sets.select("sid", "bits"), "sid").withColumn("comp", F.col("sid"))
+    lists = rare.join(shared, "token").select("token", *entry, "members")
+    lists = lists.join(sets.select("sid", "n", "bits"), "sid").withColumn("comp", F.col("sid"))
     first = stored(candidate_pairs(lists, percent, "first"), "pairs")
 
     near = stored(first.select(F.col("a").alias("sid")).unionAll(first.select(F.col("b").alias("sid"))).distinct(), "near")
@@ -441,13 +448,13 @@ def components(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     links = stored(verify(first, members, percent), "links")
     labels, tried = least_labels(links), first
     # only classes with a passing partner are left; their lists once more, with components
-    lists = rare.join(near, "sid").select("token", "sid", "n")
+    lists = rare.select("token", *entry).join(near, "sid").select("token", "sid", "pos")
     lists = stored(lists.join(lists.groupBy("token").agg(F.count(F.lit(1)).alias("members")).where("members > 1"), "token"), "lists")
     mode, left = "nearest", NEAREST_ROUNDS
     while mode:
         named = lists.join(labels.select(F.col("v").alias("sid"), "label"), "sid", "left").withColumn("comp", F.coalesce("label", "sid")).drop("label")
         split = named.groupBy("token").agg((F.min("comp") < F.max("comp")).alias("split")).where("split").select("token")
-        open_ = named.join(split, "token").join(sets.select("sid", "bits"), "sid")
+        open_ = named.join(split, "token").join(sets.select("sid", "n", "bits"), "sid")
         pairs = stored(candidate_pairs(open_, percent, mode).join(tried, ["a", "b"], "left_anti"), "pairs")
         more = None if pairs.isEmpty() else stored(verify(pairs, members, percent), "links")
         tried = tried.unionAll(pairs)
