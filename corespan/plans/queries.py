@@ -359,7 +359,7 @@ def _asof(s, d):
 def _interval(s, d):
     """Events of a user within an hour of each other: an equi-join on user and on the hour or
     the next one, then the exact range; no user-wide cross product."""
-    e = load_table(s, d, "events", "event_id", "ts", "user_id").withColumn("h", F.floor(F.unix_micros("ts") / 3_600_000_000))
+    e = load_table(s, d, "events", "event_id", "ts", "user_id").withColumn("h", F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / 3_600_000_000))
     y = e.select(F.col("event_id").alias("b"), F.col("ts").alias("bt"), "user_id", F.explode(F.array(F.col("h"), F.col("h") - 1)).alias("h"))
     return e.join(y, ["user_id", "h"]).where((F.col("bt") > F.col("ts")) & (F.col("bt") <= F.col("ts") + F.expr("interval 1 hour"))).select(F.col("event_id").alias("a"), "b")
 

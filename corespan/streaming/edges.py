@@ -86,7 +86,7 @@ def window_diameters(edges: DataFrame, size: str = "1 day") -> DataFrame:
     each window a task, so windows must be of a size that a task holds."""
     rows = edges.select(F.window("ts", size).start.alias("w"), "a", "b").where("a <> b")
     both = rows.select("w", F.col("a").alias("src"), F.col("b").alias("dst")).unionAll(rows.select("w", F.col("b"), F.col("a"))).distinct()
-    solved = solve_groups(both.select(F.unix_seconds("w").alias("comp"), "src", "dst"))
+    solved = solve_groups(both.select(F.unix_seconds(F.col("w").cast("timestamp")).alias("comp"), "src", "dst"))
     return solved.select(F.timestamp_seconds("comp").alias("w_start"), F.col("size").alias("vertices"), "edges", F.col("diam").alias("diameter"))
 
 
