@@ -254,12 +254,17 @@ def summarise(g: EdgeGraph, comps: DataFrame, bound: int, largest: int | None, e
 def exact_diameter(g: EdgeGraph, *, center: str = "max_degree", core_ball: bool = True, chains: bool = True, bound_ball: bool = True, order: str = "random", seed: int = 42, batch: int = 64, engine: str = "auto", method: str = "core_first", **frame_options) -> tuple[DataFrame, Run]:
     """The result row and the run.
 
-    engine: frame (tables, any size), local (a task a component) or auto (local where the
-    whole graph is below LOCAL_HALF_EDGES, else frame).  method: of the local engine."""
+    engine: frame (tables, any size), local (a task a component), whole (one task), or auto
+    (whole where all half-edges are no more than LOCAL_HALF_EDGES, else frame).  method: of
+    the local engine."""
     o = local.Options(center, core_ball, chains, bound_ball, order, seed, batch)
     began = time.perf_counter()
+    if engine == "auto" and method != "core_first":
+        engine = "local"
+    if engine == "whole" or engine == "auto" and 2 * g.m <= LOCAL_HALF_EDGES:
+        return solve_whole(g, o, began)
     comps = settled(connected_components(g), "comps")
-    if engine == "local" or engine == "auto" and 2 * g.m <= LOCAL_HALF_EDGES:
+    if engine == "local":
         rows = settled(solve_components(g, comps, method, o), "solved")
         total = rows.agg(
             F.max(F.struct("diam", -F.col("comp"), "endpoint_a", "endpoint_b")).alias("best"),
@@ -287,6 +292,32 @@ def exact_diameter(g: EdgeGraph, *, center: str = "max_degree", core_ball: bool
     return summarise(g, comps, run.bound, largest, run.ends), run
 
 
+def solve_whole(g: EdgeGraph, o: local.Options, began: float) -> tuple[DataFrame, Run]:
+    """A graph of a checked size in one task: one job, no rounds."""
+    if 2 * g.m > LOCAL_HALF_EDGES:
+        raise ValueError("too many half-edges for one task")
+    options = asdict(o)
+    causes = ("degree_0", "core_ball", "chain", "bound_ball", "component", "tree", "evaluated")
+
+    def run(table):
+        src, dst, lone = (table.column(c).to_numpy() for c in ("src", "dst", "lone"))
+        lg = local.LocalGraph(src[~lone], dst[~lone], src[lone])
+        best, ends, c, parts, largest = local.core_first_parts(lg, local.Options(**options))
+        row = [best, *ends, parts, largest, c.full_bfs, c.ball_calls, c.supersteps, *(c.causes.get(k, 0) for k in causes)]
+        return pa.Table.from_arrays([pa.array([x], pa.int64()) for x in row], names=names)
+
+    names = ["best", "a", "b", "parts", "largest", "full_bfs", "ball_calls", "supersteps", *(f"c_{k}" for k in causes)]
+    rows = g.half_edges.select("src", "dst", F.lit(False).alias("lone")).unionAll(g.vertices.where("deg = 0").select("v", "v", F.lit(True)))
+    r = rows.withColumn("one", F.lit(0)).groupBy("one").applyInArrow(run, ", ".join(f"{n} bigint" for n in names)).first()
+    done = Run(g.name, g.n, r.best if r else 0, (r.a, r.b) if r else (None, None), r.full_bfs if r else 0, r.ball_calls if r else 0, r.supersteps if r else 0)
+    done.seconds = time.perf_counter() - began
+    if r:
+        done.shares = g.spark.createDataFrame([(k, r[f"c_{k}"], 100.0 * r[f"c_{k}"] / g.n) for k in causes if r[f"c_{k}"]], "cause string, vertices bigint, percent double")
+    count = r.parts if r else 0
+    row = (g.name, g.n, g.m, count, count <= 1, float("inf") if count > 1 else float(done.bound) if g.n else None, done.bound if g.n else None, r.largest if r else None, *done.ends)
+    return g.spark.createDataFrame([row], RESULT), done
+
+
 def metrics_row(g: EdgeGraph, method: str, run: Run) -> DataFrame:
     seconds = None if run.timed_out else run.seconds
     return g.spark.createDataFrame([(g.name, method, run.full_bfs, run.core_ball_calls, run.traversals, run.supersteps, seconds, g.n / run.seconds if seconds else None, run.timed_out)], METRICS)

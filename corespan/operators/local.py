@@ -93,12 +93,38 @@ class LocalGraph:
         return int(some[0]) if rule == "first_id" else int(some[self.deg[some].argmax()])
 
     def component_labels(self) -> np.ndarray:
-        label = np.full(self.n, -1, dtype=np.int64)
-        for v in range(self.n):
-            if label[v] < 0:
-                label[self.distances([v]) != UNSEEN] = v
+        """The first vertex of each vertex's component, by least labels and jumping."""
+        label = np.arange(self.n)
+        src = np.repeat(np.arange(self.n), self.deg)
+        while len(src):
+            low = label.copy()
+            np.minimum.at(low, label[src], label[self.to])  # hook each root to the least near it
+            np.minimum.at(low, src, label[self.to])
+            while (low != (low := low[low])).any():
+                pass
+            if (low == label).all():
+                break
+            label = low
         return label
 
+    def components(self) -> list["LocalGraph"]:
+        """Each component with edges as a graph of its own, the largest first."""
+        label = self.component_labels()
+        order = np.argsort(label, kind="stable")
+        place = np.empty(self.n, dtype=np.int64)
+        place[order] = np.arange(self.n)
+        deg = self.deg[order]
+        to = place[self.around(order)[0]]
+        at = np.concatenate([[0], np.cumsum(deg)])
+        edge = np.flatnonzero(np.r_[True, np.diff(label[order]) != 0, True]) if self.n else np.zeros(1, int)
+        out = []
+        for a, b in zip(edge[:-1], edge[1:], strict=True):
+            if b - a > 1:
+                part = object.__new__(LocalGraph)
+                part.ids, part.n, part.deg, part.at, part.to, part.some = self.ids[order[a:b]], int(b - a), deg[a:b], at[a : b + 1] - at[a], to[at[a] : at[b]] - a, np.arange(b - a)
+                out.append(part)
+        return sorted(out, key=lambda x: -x.n)
+
     def spread(self, ub: np.ndarray, seeds: np.ndarray, bound: int) -> np.ndarray:
         """Upper bounds spread outward from the seeds, in place, within the bound."""
         front = seeds[ub[seeds] < bound]
@@ -249,6 +275,39 @@ def core_first(g: LocalGraph, o: Options | None = None) -> tuple[int, tuple[int,
     return bound, (int(g.ids[end]), int(g.ids[other])), c
 
 
+def core_first_parts(g: LocalGraph, o: Options | None = None) -> tuple[int, tuple[int, int], Counts, int, int]:
+    """The same, component by component, the largest first: one too small to hold a longer
+    path ends it, and on a tree the double sweep is exact.  Also gives the number of
+    components and the diameter of the one with most vertices."""
+    best, ends, largest, c = -1, (-1, -1), 0, Counts(causes={})
+    parts, lone = g.components(), int((g.deg == 0).sum())
+    if lone:
+        c.causes["degree_0"] = lone
+        best, ends = 0, (int(g.ids[np.flatnonzero(g.deg == 0)[0]]),) * 2
+    for i, part in enumerate(parts):
+        if part.n - 1 <= best:
+            c.causes["component"] = c.causes.get("component", 0) + sum(p.n for p in parts[i:])
+            break
+        if len(part.to) == 2 * (part.n - 1):
+            d = part.distances([part.center()])
+            a = int(d.argmax())
+            far = part.distances([a])
+            value, pair = int(far.max()), (int(part.ids[a]), int(part.ids[int(far.argmax())]))
+            c.full_bfs += 2
+            c.supersteps += value + int(d.max())
+            c.causes["evaluated"] = c.causes.get("evaluated", 0) + min(2, part.n)
+            c.causes["tree"] = c.causes.get("tree", 0) + max(0, part.n - 2)
+        else:
+            value, pair, one = core_first(part, o)
+            c.full_bfs, c.ball_calls, c.supersteps = c.full_bfs + one.full_bfs, c.ball_calls + one.ball_calls, c.supersteps + one.supersteps
+            for k, v in one.causes.items():
+                c.causes[k] = c.causes.get(k, 0) + v
+        if value > best:
+            best, ends = value, pair
+        largest = value if i == 0 else max(largest, value) if part.n == parts[0].n else largest
+    return max(best, 0), ends, c, len(parts) + lone, largest
+
+
 def all_pairs(g: LocalGraph) -> tuple[int, Counts]:
     return int(g.all_ecc().max(initial=0)), Counts(full_bfs=g.n)
 

@@ -123,7 +123,7 @@ def test_edge_cases(spark):
     none = frame(spark, [])[0]
     assert diameter.exact_diameter(none)[0].first().diameter is None
     lone, _ = frame(spark, [], [7])
-    for engine in ("frame", "local"):
+    for engine in ("frame", "local", "whole"):
         r = diameter.exact_diameter(lone, engine=engine)[0].first()
         assert (r.diameter, r.endpoint_a, r.is_connected) == (0.0, 7, True)
 

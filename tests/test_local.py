@@ -4,7 +4,7 @@ import itertools
 
 import numpy as np
 import pytest
-from graphs import FIGURES, adjacency, all_ecc, random_graph
+from graphs import FIGURES, adjacency, all_ecc, distances, random_graph
 
 from corespan.operators import local as L
 
@@ -75,6 +75,20 @@ def test_chain_rule_matches_its_definition():
             assert max((ecc[int(g.ids[k])] for k in comp if kept[k]), default=-1) >= ecc[int(g.ids[v])]
 
 
+def test_component_by_component():
+    for seed in range(200):
+        g, adj = graph(random_graph(seed) + [(100, 101), (102, 103), (103, 104)], [200])
+        want = all_ecc(adj)
+        value, ends, c, parts, largest = L.core_first_parts(g)
+        comps = {}
+        for v in adj:
+            comps.setdefault(min(distances(adj, v)), []).append(v)
+        assert value == max(want.values()) == want[ends[0]] == want[ends[1]] and parts == len(comps)
+        most = max(map(len, comps.values()))
+        assert largest == max(max(want[v] for v in vs) for vs in comps.values() if len(vs) == most)
+        assert sum(c.causes.values()) == g.n
+
+
 def test_isolated_vertices_only():
     g, _ = graph([], [3, 4])
     value, ends, c = L.core_first(g)
