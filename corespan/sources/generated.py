@@ -5,45 +5,42 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-I = F.col("id")  # noqa: E741
-
-
 def edges(df: DataFrame, a, b) -> DataFrame:
     return df.select(a.cast("bigint").alias("a"), b.cast("bigint").alias("b"))
 
 
 def path(spark: SparkSession, n: int) -> DataFrame:
-    return edges(spark.range(n - 1), I, I + 1)
+    return edges(spark.range(n - 1), F.col("id"), F.col("id") + 1)
 
 
 def cycle(spark: SparkSession, n: int) -> DataFrame:
-    return edges(spark.range(n), I, (I + 1) % n)
+    return edges(spark.range(n), F.col("id"), (F.col("id") + 1) % n)
 
 
 def star(spark: SparkSession, leaves: int) -> DataFrame:
-    return edges(spark.range(1, leaves + 1), F.lit(0), I)
+    return edges(spark.range(1, leaves + 1), F.lit(0), F.col("id"))
 
 
 def complete(spark: SparkSession, n: int) -> DataFrame:
-    return edges(spark.range(n * n), F.floor(I / n), I % n).where("a < b")
+    return edges(spark.range(n * n), F.floor(F.col("id") / n), F.col("id") % n).where("a < b")
 
 
 def lattice(spark: SparkSession, rows: int, cols: int) -> DataFrame:
     cells = spark.range(rows * cols)
-    return edges(cells.where((I % cols) < cols - 1), I, I + 1).unionAll(edges(cells.where(I < (rows - 1) * cols), I, I + cols))
+    return edges(cells.where((F.col("id") % cols) < cols - 1), F.col("id"), F.col("id") + 1).unionAll(edges(cells.where(F.col("id") < (rows - 1) * cols), F.col("id"), F.col("id") + cols))
 
 
 def torus(spark: SparkSession, rows: int, cols: int) -> DataFrame:
-    cells, r, c = spark.range(rows * cols), F.floor(I / cols), I % cols
-    return edges(cells, I, r * cols + (c + 1) % cols).unionAll(edges(cells, I, ((r + 1) % rows) * cols + c))
+    cells, r, c = spark.range(rows * cols), F.floor(F.col("id") / cols), F.col("id") % cols
+    return edges(cells, F.col("id"), r * cols + (c + 1) % cols).unionAll(edges(cells, F.col("id"), ((r + 1) % rows) * cols + c))
 
 
 def comb(spark: SparkSession, n: int) -> DataFrame:
-    return path(spark, n).unionAll(edges(spark.range(n), I, I + n))
+    return path(spark, n).unionAll(edges(spark.range(n), F.col("id"), F.col("id") + n))
 
 
 def binary_tree(spark: SparkSession, depth: int) -> DataFrame:
-    return edges(spark.range(2, 2 ** (depth + 1)), F.floor(I / 2), I)
+    return edges(spark.range(2, 2 ** (depth + 1)), F.floor(F.col("id") / 2), F.col("id"))
 
 
 def random_pairs(spark: SparkSession, n: int, m: int, seed: int = 1) -> DataFrame:
