@@ -12,6 +12,7 @@ from ..baselines import frames as B
 from ..functions import metrics as M
 from ..graph import induced_subgraph, is_symmetric
 from ..operators import bfs, prune, state, sweep, theory
+from ..operators.blockwise import block_distances, blocks_by_range
 from ..operators.components import component_sizes, connected_components
 from ..operators.diameter import eccentricities, exact_diameter, metrics_row, solve_components
 from ..operators.local import Options
@@ -94,6 +95,12 @@ def _nearest(s, d):
     return bfs.level_bfs(g, g.vertices.orderBy("v").limit(3)).dist
 
 
+@query("bfs_blockwise", O.graph("part_grid", O.bfs("du", "SELECT min(v) FROM vs")) + "SELECT v, dist FROM du")
+def _blockwise(s, d):
+    g = load(s, d, "part_grid")
+    return block_distances(g, g.vertices.agg(F.min("v")).first()[0], blocks_by_range(g, 8))[0]
+
+
 @query("multi_root_ecc", O.graph("user_key", O.PAIRS) + "SELECT r AS v, max(d) AS ecc FROM ap WHERE r IN (SELECT v FROM vs ORDER BY v LIMIT 100) GROUP BY r")
 def _multi(s, d):
     g = load(s, d, "user_key")
