@@ -25,10 +25,10 @@ from .vectors import matrix, usable
 
 #: Neighbours of a node, members introduced in a round, rounds, hyperplane tables and nodes
 #: of a starting group; best nodes kept by a search, nodes looked at a round, rounds.
-DEGREE, MEMBERS, ROUNDS, TABLES, LEAF = 40, 80, 6, 6, 400
-BEAM, LOOK, SEARCH_ROUNDS = 48, 24, 12
+DEGREE, MEMBERS, ROUNDS, TABLES, LEAF = 46, 92, 7, 6, 400
+BEAM, LOOK, SEARCH_ROUNDS = 44, 24, 12
 #: A round that changes fewer than this share of all neighbours is the last.
-SETTLED = 0.02
+SETTLED = 0.01
 
 
 def quantise(v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
