@@ -426,7 +426,7 @@ def _active(s, d):
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The flagship: the exact diameter of the lattice graph, by tables."""
-    return exact_diameter(load(spark, sf_dir, "part_grid"), engine="frame")[0]
+    """The flagship: the exact diameter of the lattice graph."""
+    return exact_diameter(load(spark, sf_dir, "part_grid"))[0]
 
 
