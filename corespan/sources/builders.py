@@ -171,8 +171,9 @@ SELECT {sid("doc", "doc_id")} AS a, {sid("string", "id")} AS b FROM documents JO
 UNION ALL SELECT DISTINCT {sid("string", "x.id")}, {sid("string", "y.id")} FROM documents JOIN k x ON x.value = 's:' || source JOIN k y ON y.value = 'l:' || lang"""
 
 
-def knn_graph(s, d, k: int = 5, block: int = 256):
-    """The k nearest by cosine (ties by id), symmetrised: blocks of queries against all."""
+def knn_graph(s, d, k: int = 5):
+    """The k nearest by cosine (ties by id), symmetrised.  Brute force over all pairs: a test
+    input for a few thousand vectors, not for large tables."""
     e = load_table(s, d, "embeddings", "vec_id", "embedding").where("embedding is not null")
     unit = e.select("vec_id", F.expr("transform(embedding, x -> cast(x as double))").alias("v"))
     norm = F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x))
