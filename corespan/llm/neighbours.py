@@ -4,8 +4,9 @@ Equal vectors form one class, a node of the graph; each class keeps as many of i
 ids as an answer can need, so that a very common vector is one node.  The graph starts from
 brute force in small groups of nodes that lie on the same sides of random hyperplanes.  Each
 round then introduces the neighbours (in both directions) of every node to each other, and a
-node takes over those that are nearer than what it has.  For this, vectors travel as 8-bit
-integers with a scale; answers are ranked on the original vectors.
+node takes over those that are nearer than what it has.  Vectors travel as the floating-point
+numbers that they are, and distances are taken in double precision about the middle of each
+group, so that close vectors are told apart however far from the origin they lie.
 
 A search starts at the query's own node and repeatedly looks at the neighbours of the best
 nodes not looked at yet, keeping a fixed number of best nodes, until nothing new is found.
@@ -19,6 +20,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import FloatType
 
 from .scratch import small_batches, stored
 from .vectors import matrix, usable
@@ -31,15 +33,11 @@ BEAM, LOOK, SEARCH_ROUNDS = 44, 24, 12
 SETTLED = 0.01
 
 
-def quantise(v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    scale = np.abs(v).max(1) / 127
-    return np.rint(v / scale[:, None]).astype(np.int8), scale.astype(np.float32)
-
-
-def unpack(code: pa.Array, scale: pa.Array, width: int) -> np.ndarray:
-    """Vectors as float32 from their 8-bit form."""
-    raw = np.frombuffer(b"".join(code.to_pylist()), dtype=np.int8).reshape(-1, width)
-    return raw.astype(np.float32) * scale.to_numpy(zero_copy_only=False).astype(np.float32)[:, None]
+def unpack(code: pa.Array, width: int) -> np.ndarray:
+    """Vectors in double precision from their bytes (of four or eight a component)."""
+    raw = b"".join(code.to_pylist())
+    size = len(raw) // (max(1, len(code)) * width) or 8
+    return np.frombuffer(raw, dtype=f"f{size}").reshape(-1, width).astype(np.float64)
 
 
 def classes(rows: DataFrame, keep: int) -> DataFrame:
@@ -49,29 +47,30 @@ def classes(rows: DataFrame, keep: int) -> DataFrame:
     return few.groupBy("vec").agg(F.array_sort(F.collect_list("id")).alias("ids")).select(F.col("ids")[0].alias("node"), "vec", "ids")
 
 
-def coded(nodes: DataFrame, width: int, tables: int, bits: int, seed: int = 3) -> DataFrame:
-    """node, code, scale and, for each table, the side of each hyperplane as bits of a key."""
+def coded(nodes: DataFrame, width: int, tables: int, bits: int, single: bool, seed: int = 3) -> DataFrame:
+    """node, code (the bytes of its vector; single: as 32-bit floats) and, for each table, the side of each hyperplane as bits of a key."""
     planes = np.random.default_rng(seed).standard_normal((tables, width, max(bits, 1)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             v = matrix(batch.column(1), width)
-            code, scale = quantise(v)
+            code = v.astype(np.float32 if single else np.float64)
             sides = ((np.einsum("nd,tdb->ntb", v, planes) > 0) @ (1 << np.arange(max(bits, 1), dtype=np.int64))) * (bits > 0)
             flat = pa.array(sides.astype(np.int64).ravel())
             lists = pa.ListArray.from_arrays(pa.array(np.arange(len(v) + 1, dtype=np.int32) * tables), flat)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([c.tobytes() for c in code], pa.binary()), pa.array(scale), lists], names=["node", "code", "scale", "keys"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([c.tobytes() for c in code], pa.binary()), lists], names=["node", "code", "keys"])
 
-    return nodes.select("node", "vec").mapInArrow(run, "node bigint, code binary, scale float, keys array<bigint>")
+    return nodes.select("node", "vec").mapInArrow(run, "node bigint, code binary, keys array<bigint>")
 
 
 def distances(v: np.ndarray) -> np.ndarray:
+    v = v - v.mean(0)
     sq = (v * v).sum(1)
     return np.maximum(sq[:, None] + sq[None] - 2 * (v @ v.T), 0)
 
 
 def introduce(groups: Iterator[pa.RecordBatch], width: int, most: int) -> Iterator[pa.RecordBatch]:
-    """Rows (group..., node, code, scale, kth), sorted by group.  Gives (node, other, d) for the
+    """Rows (group..., node, code, kth), sorted by group.  Gives (node, other, d) for the
     pairs of each group in which the other is nearer to the node than its kth; at most
     ``most`` for a node and group."""
     held: list[pa.Table] = []
@@ -79,7 +78,7 @@ def introduce(groups: Iterator[pa.RecordBatch], width: int, most: int) -> Iterat
     def emit(table: pa.Table) -> pa.RecordBatch:
         group = table.column(0).to_numpy()
         node, kth = table.column("node").to_numpy(), table.column("kth").to_numpy()
-        v = unpack(table.column("code").combine_chunks(), table.column("scale").combine_chunks(), width)
+        v = unpack(table.column("code").combine_chunks(), width)
         edge = np.flatnonzero(np.r_[True, group[1:] != group[:-1], True])
         out = []
         for a, b in zip(edge[:-1], edge[1:], strict=True):
@@ -95,8 +94,8 @@ def introduce(groups: Iterator[pa.RecordBatch], width: int, most: int) -> Iterat
                 near = d < kth[a:b][:, None]
             r, c = np.nonzero(near)
             out.append((ids[r], ids[c], d[r, c]))
-        cols = [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.float32)]
-        return pa.RecordBatch.from_arrays([pa.array(cols[0]), pa.array(cols[1]), pa.array(cols[2].astype(np.float32))], names=["node", "other", "d"])
+        cols = [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)]
+        return pa.RecordBatch.from_arrays([pa.array(cols[0]), pa.array(cols[1]), pa.array(cols[2])], names=["node", "other", "d"])
 
     rest = None
     for batch in groups:
@@ -118,20 +117,20 @@ def nearest(pairs: DataFrame, k: int) -> DataFrame:
     return pairs.groupBy("node", "other").agg(F.min("d").alias("d")).withColumn("place", place).where(F.col("place") <= k).drop("place")
 
 
-def build(nodes: DataFrame, width: int, count: int, degree: int = DEGREE, rounds: int = ROUNDS) -> tuple[DataFrame, DataFrame]:
-    """The graph (node, other, d) and the coded vectors (node, code, scale).
+def build(nodes: DataFrame, width: int, count: int, degree: int = DEGREE, rounds: int = ROUNDS, single: bool = False) -> tuple[DataFrame, DataFrame]:
+    """The graph (node, other, d) and the coded vectors (node, code).
 
     nodes: node, vec.  Every node is indexed."""
     bits = max(0, int(np.ceil(np.log2(max(1, count) / LEAF))))
-    codes = stored(coded(nodes, width, TABLES, bits), "codes")
-    fields = "node bigint, other bigint, d float"
+    codes = stored(coded(nodes, width, TABLES, bits, single), "codes")
+    fields = "node bigint, other bigint, d double"
 
     # starting groups; a group beyond the size of a leaf is dealt into several by a hash
-    keyed = codes.select("node", "code", "scale", F.posexplode("keys").alias("t", "key"))
+    keyed = codes.select("node", "code", F.posexplode("keys").alias("t", "key"))
     sizes = keyed.groupBy("t", "key").agg(F.ceil(F.count(F.lit(1)) / LEAF).cast("int").alias("pieces"))
     dealt = keyed.join(sizes, ["t", "key"])
     group = F.xxhash64("t", "key", F.pmod(F.xxhash64("node", "t"), F.col("pieces")))
-    dealt = dealt.select(group.alias("g"), "node", "code", "scale", F.lit(float("inf")).cast("float").alias("kth"))
+    dealt = dealt.select(group.alias("g"), "node", "code", F.lit(float("inf")).alias("kth"))
     first = dealt.repartition("g").sortWithinPartitions("g").mapInArrow(lambda b: introduce(b, width, degree), fields)
     graph = stored(nearest(first, degree), "graph")
 
@@ -139,16 +138,16 @@ def build(nodes: DataFrame, width: int, count: int, degree: int = DEGREE, rounds
         both = graph.select(F.col("node").alias("center"), F.col("other").alias("node")).unionAll(graph.select(F.col("other").alias("center"), "node"))
         pick = F.row_number().over(Window.partitionBy("center").orderBy(F.xxhash64("center", "node", F.lit(r)), "node"))
         members = both.dropDuplicates().withColumn("pick", pick).where(F.col("pick") <= MEMBERS).drop("pick")
-        kth = graph.groupBy("node").agg(F.when(F.count(F.lit(1)) >= degree, F.max("d")).otherwise(F.lit(float("inf"))).cast("float").alias("kth"))
-        known = codes.select("node", "code", "scale").join(kth, "node", "left").withColumn("kth", F.coalesce("kth", F.lit(float("inf")).cast("float")))
-        met = members.join(known, "node").select("center", "node", "code", "scale", "kth")
+        kth = graph.groupBy("node").agg(F.when(F.count(F.lit(1)) >= degree, F.max("d")).otherwise(F.lit(float("inf"))).alias("kth"))
+        known = codes.select("node", "code").join(kth, "node", "left").withColumn("kth", F.coalesce("kth", F.lit(float("inf"))))
+        met = members.join(known, "node").select("center", "node", "code", "kth")
         new = met.repartition("center").sortWithinPartitions("center").mapInArrow(lambda b: introduce(b, width, degree), fields)
         better = stored(nearest(graph.unionAll(new), degree), "graph")
         changed = better.join(graph, ["node", "other"], "left_anti").count()
         graph = better
         if changed <= SETTLED * degree * count:
             break
-    return graph, codes.select("node", "code", "scale")
+    return graph, codes.select("node", "code")
 
 
 def search(graph: DataFrame, codes: DataFrame, asked: DataFrame, width: int, beam: int = BEAM, look: int = LOOK, rounds: int = SEARCH_ROUNDS) -> DataFrame:
@@ -158,16 +157,15 @@ def search(graph: DataFrame, codes: DataFrame, asked: DataFrame, width: int, bea
     nodes not looked at yet are compared with the query."""
     links = graph.select("node", "other").unionAll(graph.select(F.col("other").alias("node"), F.col("node").alias("other"))).dropDuplicates()
     links = stored(links, "links")
-    mine = codes.select(F.col("node").alias("query"), F.col("code").alias("q_code"), F.col("scale").alias("q_scale"))
+    mine = codes.select(F.col("node").alias("query"), F.col("code").alias("q_code"))
     mine = stored(asked.join(mine, "query"), "asked")
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            q = unpack(batch.column(2), batch.column(3), width)
-            v = unpack(batch.column(4), batch.column(5), width)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(((q - v) ** 2).sum(1).astype(np.float32))], names=["query", "node", "d"])
+            q, v = unpack(batch.column(2), width), unpack(batch.column(3), width)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(((q - v) ** 2).sum(1))], names=["query", "node", "d"])
 
-    best = mine.select("query", F.col("query").alias("node"), F.lit(0.0).cast("float").alias("d"), F.lit(False).alias("looked"))
+    best = mine.select("query", F.col("query").alias("node"), F.lit(0.0).alias("d"), F.lit(False).alias("looked"))
     seen = best.select("query", "node")
     place = F.row_number().over(Window.partitionBy("query").orderBy("d", "node"))
     turn = F.row_number().over(Window.partitionBy("query").orderBy("looked", "d", "node"))
@@ -176,7 +174,7 @@ def search(graph: DataFrame, codes: DataFrame, asked: DataFrame, width: int, bea
         now = best.withColumn("turn", turn).withColumn("go", ~F.col("looked") & (F.col("turn") <= look))
         found = now.where("go").select("query", F.col("node").alias("at")).join(links.withColumnRenamed("node", "at"), "at").select("query", F.col("other").alias("node")).dropDuplicates()
         fresh = stored(found.join(seen, ["query", "node"], "left_anti"), "fresh")
-        pairs = fresh.join(mine, "query").join(codes, "node").select("query", "node", "q_code", "q_scale", "code", "scale").mapInArrow(compare, "query bigint, node bigint, d float")
+        pairs = fresh.join(mine, "query").join(codes, "node").select("query", "node", "q_code", "code").mapInArrow(compare, "query bigint, node bigint, d double")
         old = now.select("query", "node", "d", (F.col("looked") | F.col("go")).alias("looked"))
         all_ = old.unionAll(pairs.withColumn("looked", F.lit(False)))
         best = stored(all_.withColumn("place", place).where(F.col("place") <= beam).drop("place"), "beam")
@@ -200,7 +198,7 @@ def approximate_neighbours(rows: DataFrame, every: int = 100, k: int = 10, id_co
     usable_rows = usable_rows.select("id", F.transform(F.concat("vec", F.array_repeat(F.lit(0.0), F.lit(width) - F.size("vec"))), lambda x: x + 0.0).alias("vec"))
     nodes = stored(classes(usable_rows, k + 1), "classes")
     count = nodes.count()
-    graph, codes = build(nodes.select("node", "vec"), width, count)
+    graph, codes = build(nodes.select("node", "vec"), width, count, single=isinstance(rows.schema[vector].dataType.elementType, FloatType))
     queries = usable_rows.where(F.pmod("id", F.lit(every)) == 0).dropDuplicates(["id", "vec"]).withColumnRenamed("id", "query_id")
     queries = stored(queries.join(nodes.select("vec", "node"), "vec").select("query_id", F.col("node").alias("query")), "queries")
     found = search(graph, codes, queries.select("query").distinct(), width)

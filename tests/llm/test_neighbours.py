@@ -38,3 +38,20 @@ def test_odd_rows(spark):
     few = N.approximate_neighbours(table.where("vec_id in (100, 60)")).collect()
     assert [tuple(r) for r in few] == [(100, 1, 60, 5.0)]
     assert N.approximate_neighbours(table.where("false")).count() == 0
+
+
+@pytest.mark.parametrize("kind", ["float", "double"])
+def test_recall_in_a_tight_group(spark, kind):
+    """Near copies far from the origin, closer to each other than a step of 8 bits (for
+    doubles: than the precision of 32-bit floats)."""
+    rng = np.random.default_rng(8)
+    x = rng.standard_normal(64) + rng.standard_normal((1200, 64)) * (1e-4 if kind == "float" else 1e-9)
+    x = x.astype(np.float32).astype(float) if kind == "float" else x
+    rows = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], f"vec_id bigint, embedding array<{kind}>")
+    got = {}
+    for r in N.approximate_neighbours(rows).collect():
+        got.setdefault(r.query_id, set()).add(r.vec_id)
+    ids = list(range(1200))
+    recall = sum(len(found & set(brute(x, ids, q, 10))) for q, found in got.items()) / (10 * len(got))
+    print("recall", kind, recall)
+    assert len(got) == 12 and recall >= 0.9
