@@ -1,8 +1,13 @@
+import math
 from collections import Counter
+from fractions import Fraction
 
 import duckdb
+import numpy as np
 import pytest
 
+from pyspark.sql import functions as F
+
 from corespan.llm import mixing as M
 
 SCHEMA = "doc_id bigint, text string, source string, n bigint, number int"
@@ -21,6 +26,98 @@ def test_every_prefix_is_within_one_block(spark):
         assert all(abs(seen[s] - w * t) < 1 for s, w in shares.items())
 
 
+def one_by_one(rows, weights, block):
+    """Earliest deadline first, slot by slot, in fractions: (source, block number) -> slot."""
+    total = sum(weights.values())
+    share = {s: Fraction(w) / total for s, w in weights.items() if w > 0}
+    left = {s: -(-rows.get(s, 0) // block) for s in share}
+    done, t, out = dict.fromkeys(share, 0), 0, {}
+    while some := [s for s in share if done[s] < left[s]]:
+        t = max(t, min(math.floor(done[s] / share[s]) for s in some))  # slots without a block
+        due, s = min((math.ceil((done[s] + 1) / share[s]), s) for s in some if math.floor(done[s] / share[s]) <= t)
+        assert t < due
+        out[s, done[s]] = t
+        done[s], t = done[s] + 1, t + 1
+    return out
+
+
+@pytest.mark.parametrize("seed", range(6))
+def test_stretches_side_by_side_agree_with_one_queue(spark, seed):
+    rng = np.random.default_rng(seed)
+    k, block, stretch = int(rng.integers(1, 14)), int(rng.integers(1, 4)), int(rng.integers(2, 40))
+    rows = {f"s{i:02}": int(rng.integers(1, 10 ** rng.integers(1, 4))) for i in range(k)}
+    weights = {s: int(rng.integers(1, 10 ** rng.integers(1, 9))) for s in rows}
+    weights["nobody"] = 5
+    docs = spark.createDataFrame([(i, s) for s, n in rows.items() for i in range(n)], "doc_id bigint, source string")
+    got = M.mix(docs, spark.createDataFrame(list(weights.items()), "source string, weight bigint"), block, stretch).collect()
+    assert sorted(r.position for r in got) == list(range(sum(rows.values())))
+    assert [r.slot for r in sorted(got, key=lambda r: r.position)] == sorted(r.slot for r in got)
+    slots = {}
+    for r in got:
+        assert r.released <= r.slot < r.due
+        slots.setdefault(r.source, set()).add(r.slot)
+    want = {}
+    for (s, _), t in one_by_one(rows, weights, block).items():
+        want.setdefault(s, set()).add(t)
+    assert slots == want
+
+
+def deviation(order, share, upto):
+    """The largest distance from the target after any number of slots, of any source."""
+    order, worst = np.asarray(order[:upto]), 0.0
+    for s, w in share.items():
+        at = np.flatnonzero(order == s)
+        j = np.arange(len(at))
+        worst = max(worst, np.abs(j - w * at).max(initial=0), np.abs(j + 1 - w * (at + 1)).max(initial=0), abs(len(at) - w * len(order)))
+    return worst
+
+
+def test_no_drift_from_irrational_weights(spark):
+    """One source holds a third of the rows, others a long tail; shares are square roots."""
+    rows = [100_000, *(int(200_000 / (i + 8)) for i in range(40))]
+    docs = spark.range(1).select(F.explode(F.array(*[F.struct(F.lit(i).alias("s"), F.lit(n).alias("n")) for i, n in enumerate(rows)])).alias("x")).select(F.explode(F.sequence(F.lit(1), F.col("x.n"))).alias("doc_id"), F.col("x.s").alias("source"))
+    got = M.mix(docs.repartition(8)).select("position", "source", "slot").toPandas().sort_values("position")
+    root = np.sqrt(rows)
+    share = dict(enumerate(root / root.sum()))
+    upto = int(min(n / share[i] for i, n in enumerate(rows)))  # until the first runs out
+    assert upto > 20_000 and (got.slot.values[:upto] == np.arange(upto)).all()
+    assert deviation(got.source.values, share, upto) < 1
+    # others go on in their ratio: by slots, each is within a block of its target to its end
+    for i, n in enumerate(rows):
+        at = got.slot.values[got.source.values == i]
+        j = np.arange(n)
+        assert (np.abs(j - share[i] * at) < 1 + 1e-6).all() and (np.abs(j + 1 - share[i] * (at + 1)) < 1 + 1e-6).all()
+
+
+def test_uneven_weights_and_many_sources(spark):
+    """Shares of 0.6004, 0.3994 and 0.0002; and a thousand sources, no two alike."""
+    share = {0: 0.6004, 1: 0.3994, 2: 0.0002}
+    docs = spark.range(60_000).select(F.col("id").alias("doc_id"), (F.when(F.col("id") < 30_000, 0).when(F.col("id") < 55_000, 1).otherwise(2)).alias("source"))
+    got = M.mix(docs, spark.createDataFrame(list(share.items()), "source int, weight double")).select("position", "source").toPandas().sort_values("position")
+    assert deviation(got.source.values, share, 49_000) < 1
+    many = {i: 1000.0 + i * math.pi for i in range(1000)}
+    docs = spark.range(60_000).select(F.col("id").alias("doc_id"), (F.col("id") % 1000).cast("int").alias("source"))
+    got = M.mix(docs, spark.createDataFrame(list(many.items()), "source int, weight double")).select("position", "source").toPandas().sort_values("position")
+    total = sum(many.values())
+    many = {i: w / total for i, w in many.items()}
+    assert deviation(got.source.values, many, int(min(60 / w for w in many.values()))) < 1
+
+
+def test_clashing_names_and_unweighted_sources(spark):
+    names = "doc_id bigint, source string, position int, slot string, nth int, turn int, code string, range int, row int, i int, j int, `a.b` int, late int"
+    rows = [(k, s, -k, f"x{k}", 7, 7, "c", 3, 1, 2, 3, 4, 5) for k, s in enumerate(["a", "a", "b", None, "c", "c", "b"])]
+    docs = spark.createDataFrame(rows, names)
+    weights = spark.createDataFrame([("a", 2), ("b", 1), ("c", 0)], "source string, weight int")
+    got = M.mix(docs, weights)
+    assert got.columns == [*["doc_id", "source", "input_position", "input_slot"], *docs.columns[4:], "slot", "released", "due", "position"]
+    got = sorted(got.collect(), key=lambda r: r.position)
+    assert [r.position for r in got] == list(range(7))
+    assert [r.source for r in got] == ["a", "a", "b", "b", None, "c", "c"] and [r.slot for r in got[4:]] == [None] * 3
+    assert all(r.input_position == -r.doc_id and r.input_slot == f"x{r.doc_id}" for r in got)
+    assert M.ordered(docs).columns == docs.columns
+    assert sorted(map(str, M.ordered(docs).collect())) == sorted(map(str, docs.collect()))
+
+
 def test_blocks_stay_together_and_rows_run_out(spark):
     rows = [(i, "t", s, 0, 0) for s, n in (("a", 10), ("b", 33)) for i in range(n)]
     weights = spark.createDataFrame([("a", 0.5), ("b", 0.5)], "source string, weight double")
