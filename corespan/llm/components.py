@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .scratch import stored
+from .scratch import dropped, stored
 
 
 def least_labels(edges: DataFrame) -> DataFrame:
@@ -18,6 +18,7 @@ def least_labels(edges: DataFrame) -> DataFrame:
     both = edges.select(F.col("a").alias("v"), F.col("b").alias("u")).unionAll(edges.select(F.col("b").alias("v"), F.col("a").alias("u"))).dropDuplicates()
     both = stored(both, "links")
     labels = stored(both.groupBy("v").agg(F.least(F.col("v"), F.min("u")).alias("label")), "labels")
+    written = labels
     while True:
         near = both.join(labels.select(F.col("v").alias("u"), F.col("label").alias("theirs")), "u").groupBy("v").agg(F.min("theirs").alias("theirs"))
         near = labels.join(near, "v").where("theirs < label")
@@ -25,6 +26,8 @@ def least_labels(edges: DataFrame) -> DataFrame:
         step = stored(labels.join(heard, "v", "left").select("v", F.col("label").alias("was"), F.least("label", F.coalesce("theirs", "label")).alias("label")), "labels")
         jump = step.select(F.col("v").alias("label"), F.col("label").alias("beyond"))
         new = stored(step.join(jump, "label", "left").select("v", "was", F.least("label", F.coalesce("beyond", "label")).alias("label")), "labels")
-        labels = new.select("v", "label")
+        dropped(written, step)
+        labels, written = new.select("v", "label"), new
         if new.where("was <> label").isEmpty():
+            dropped(both)
             return labels

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import FloatType
 
-from .scratch import small_batches, stored
+from .scratch import dropped, small_batches, stored
 from .vectors import matrix, usable
 
 #: Neighbours of a node, members introduced in a round, rounds, hyperplane tables and nodes

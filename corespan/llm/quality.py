@@ -11,19 +11,18 @@ import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
 
-from .scratch import small_batches
+from .scratch import free_name, small_batches
 
 #: Labelled rows of each class that a fit uses at most: half build the dictionaries, half
-#: calibrate the score.  The rows with the smallest hashes of doc_id are taken.
+#: calibrate the score.  The rows with the smallest hashes of doc_id are taken, their texts
+#: whole; ``SAMPLE_BYTES`` of a text make one sample of the dictionaries.
 FIT_ROWS = 5000
-#: Bytes of each row that go into a dictionary, at a place chosen by the row's hash.
-PIECE_BYTES = 2000
+SAMPLE_BYTES = 2000
 DICTIONARY_BYTES = 65536
 LEVEL = 3
 RIDGE = 1e-4
-#: Name of the texts where other columns travel with them.
-TEXT = "_measured_text"
 
 
 @dataclass
@@ -78,22 +77,26 @@ def train(pieces: list[bytes]) -> tuple[bytes, bool]:
         return b"".join(pieces)[-DICTIONARY_BYTES:] or b"\0" * 8, True
 
 
-def measured(rows: DataFrame, bad: bytes, good: bytes, raw: bool) -> DataFrame:
-    """rows: columns to keep and, as TEXT, the texts.  Adds f0 to f3 of each whole text."""
-    names = [c for c in rows.columns if c != TEXT]
-    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in rows.schema if f.name != TEXT)
+def measured(rows: DataFrame, text: str, bad: bytes, good: bytes, raw: bool) -> tuple[DataFrame, list[str]]:
+    """rows with four features of each whole text (null: empty), under names of their own."""
+    names = rows.columns
+    added = []
+    for i in range(4):
+        added.append(free_name([*names, *added], f"f{i}"))
+    at = names.index(text)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tools = compressor(bad, raw), compressor(good, raw)
         for batch in batches:
             out = []
-            for text in batch.column(TEXT):
+            for text in batch.column(at):
                 body = (text.as_py() or "").encode()
                 out.append(sizes_to_features(len(body), *[len(c.compress(body)) for c in tools]))
             f = np.array(out, dtype=np.float64).reshape(-1, 4)
-            yield pa.RecordBatch.from_arrays([batch.column(c) for c in names] + [pa.array(f[:, i]) for i in range(4)], names=[*names, "f0", "f1", "f2", "f3"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(f[:, i]) for i in range(4))], names=[*names, *added])
 
-    return rows.mapInArrow(run, f"{fields}, f0 double, f1 double, f2 double, f3 double")
+    fields = StructType([*rows.schema.fields, *(StructField(c, DoubleType()) for c in added)])
+    return rows.mapInArrow(run, fields), added
 
 
 def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> QualityModel | float:
@@ -112,14 +115,15 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Quality
     total = sum(counts.values())
     if len(counts) < 2:
         return counts.get(1, 0) / total if total else 0.5
-    body = F.encode("text", "utf-8")
-    at = F.pmod(F.col("order"), F.greatest(F.lit(1), F.length(body) - PIECE_BYTES + 1)).cast("int")
-    pieces = rows.where("half = 1").select("quality", F.substring(body, at + 1, F.lit(PIECE_BYTES)).alias("piece")).orderBy("order", "doc_id").collect()
-    (bad, raw_bad), (good, raw_good) = (train([bytes(r.piece) for r in pieces if r.quality == q]) for q in (0, 1))
+    texts: dict[int, list[bytes]] = {0: [], 1: []}
+    for r in rows.where("half = 1").select("quality", F.encode("text", "utf-8").alias("body")).orderBy("order", "doc_id", "body").toLocalIterator():
+        body = bytes(r.body)
+        texts[r.quality] += [body[i : i + SAMPLE_BYTES] for i in range(0, len(body), SAMPLE_BYTES)]
+    (bad, raw_bad), (good, raw_good) = (train(texts[q]) for q in (0, 1))
     if raw_bad != raw_good:
-        bad, good = (b"".join(bytes(r.piece) for r in pieces if r.quality == q)[-DICTIONARY_BYTES:] or b"\0" * 8 for q in (0, 1))
+        bad, good = (b"".join(texts[q])[-DICTIONARY_BYTES:] or b"\0" * 8 for q in (0, 1))
     raw = raw_bad or raw_good
-    held = measured(rows.select("doc_id", "quality", "half", F.col("text").alias(TEXT)), bad, good, raw)
+    held = measured(rows.select("doc_id", "quality", "half", "text"), "text", bad, good, raw)[0].drop("text")
     # text that is in a dictionary looks too good; only with few labels is it used again
     got = held.where("half = 0").orderBy("doc_id").collect()
     if len({r.quality for r in got}) < 2:
@@ -129,21 +133,21 @@ def fit(docs: DataFrame, labels: DataFrame, fit_rows: int = FIT_ROWS) -> Quality
         return counts[1] / total
     share = {q: counts[q] / total / max(1, (y == q).sum()) * len(y) for q in (0, 1)}
     centre, scale = x.mean(0), x.std(0) + 1e-9
-    beta = logistic(expand(x, centre, scale), y.astype(float), np.where(y == 1, share[1], share[0]), RIDGE if len(y) > 500 else 1e-2)
+    beta = logistic(expand(x, centre, scale), y.astype(float), np.where(y == 1, share[1], share[0]), RIDGE * max(1.0, 1000 / len(y)))
     return QualityModel(bad, good, raw, centre, scale, beta)
 
 
-def score(docs: DataFrame, model: QualityModel | float, keep: list[str]) -> DataFrame:
-    """Columns ``keep`` of docs and a score from 0 to 1 of each whole text (null: empty)."""
+def score(docs: DataFrame, model: QualityModel | float, name: str = "score") -> DataFrame:
+    """docs and a score from 0 to 1 of each whole text (null: empty), as column ``name``."""
     if isinstance(model, float):
-        return docs.select(*keep).withColumn("score", F.lit(model))
-    x = measured(docs.select(*keep, F.col("text").alias(TEXT)), model.bad, model.good, model.raw)
-    z = [F.least(F.lit(4.0), F.greatest(F.lit(-4.0), (F.col(f"f{i}") - F.lit(float(model.centre[i]))) / F.lit(float(model.scale[i])))) for i in range(4)]
+        return docs.withColumn(name, F.lit(model))
+    x, f = measured(docs, "text", model.bad, model.good, model.raw)
+    z = [F.least(F.lit(4.0), F.greatest(F.lit(-4.0), (F.col(f[i]) - F.lit(float(model.centre[i]))) / F.lit(float(model.scale[i])))) for i in range(4)]
     terms = z + [z[i] * z[j] for i in range(4) for j in range(i + 1)]
     total = F.lit(float(model.weights[0]))
     for w, t in zip(model.weights[1:], terms, strict=True):
         total = total + F.lit(float(w)) * t
-    return x.select(*keep, (1 / (1 + F.exp(-total))).alias("score"))
+    return x.select(*[F.col(f"`{c}`") for c in docs.columns], (1 / (1 + F.exp(-total))).alias(name))
 
 
 def learning_rows(labels: DataFrame) -> DataFrame:
@@ -159,5 +163,13 @@ def classify(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> Data
     are ignored; with no documents there are no rows."""
     model = fit(docs, learning_rows(labels))
     held = F.coalesce(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, F.lit(False))
-    scored = score(docs, model, ["doc_id"])
+    scored = score(docs.select("doc_id", "text"), model)
     return scored.select("doc_id", held.alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+
+
+def good_only(docs: DataFrame, labels: DataFrame, threshold: float = 0.3) -> DataFrame:
+    """The rows of docs whose score reaches the threshold, with all their columns, whatever
+    their names.  Nulls, empty and very long texts and repeated rows as in ``classify``."""
+    name = free_name(docs.columns, "score")
+    scored = score(docs, fit(docs, learning_rows(labels)), name)
+    return scored.where(F.col(f"`{name}`") >= threshold).drop(name)

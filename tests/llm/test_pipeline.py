@@ -103,6 +103,7 @@ def test_odd_rows(spark):
     schema = "doc_id bigint, text string, lang string, source string, n_chars bigint"
     rows = [(1, None, None, None, None), (2, "", "en", "a", 0), (None, "one two three", "en", "a", 13), (4, "long " * 50_000, "en", "a", 250_000), (5, "same words here and there a@b.co", "en", "b", 32), (5, "same words here and there a@b.co", "en", "b", 32), (6, "same words here and there a@b.co", "en", "b", 32)]
     docs = spark.createDataFrame(rows, schema)
+    assert stored(C.quality_classifier(spark, docs, SF), "quality").columns == docs.columns
     for name, stage in C.STAGES[1:]:
         docs = stored(stage(spark, docs, SF), name)
         if name == "near_duplicates":
@@ -112,3 +113,22 @@ def test_odd_rows(spark):
     for name, stage in C.STAGES:
         none = stored(stage(spark, none, SF), name)
         assert none.count() == 0
+
+
+def test_clashing_names_and_ties(spark):
+    """Columns named as the operators' own, and rows that differ in such a column alone."""
+    names = ["score", "f0", "position", "slot", "nth", "turn", "code", "range", "place", "component_id", "n", "kept_id", "row", "i", "file", "shard", "spans", "sid", "tk"]
+    schema = "doc_id bigint, text string, lang string, source string, n_chars bigint, " + ", ".join(f"{c} int" for c in names)
+    rows = [(k // 2, f"word{k // 2} " * (k // 2 + 7), "en", "ab"[k % 2], 3, *range(100 - k, 100 - k + len(names))) for k in range(20)]
+    rows += [(None, None, None, None, None, *[None] * len(names))] * 2
+    docs = spark.createDataFrame(rows, schema)
+    for name, stage in C.STAGES:
+        columns, docs = docs.columns, stored(stage(spark, docs, SF), name)
+        if name == "quality_classifier":
+            docs = spark.createDataFrame(rows, schema)  # whatever it keeps of such texts
+        if name != C.STAGES[-1][0]:
+            assert docs.columns == columns
+        if name == "near_duplicates":  # of two equal texts that with the smaller lang, source, ...
+            assert sorted((r.doc_id, r.source, r.score) for r in docs.where("doc_id is not null").collect()) == [(k, "a", 100 - 2 * k) for k in range(10)]
+            assert docs.where("doc_id is null").count() == 2
+    assert {r.doc_id for r in docs.collect()} == {*range(10), None}

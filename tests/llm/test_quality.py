@@ -45,3 +45,51 @@ def test_labels_held_out_do_not_matter(spark):
 def test_sizes():
     assert Q.sizes_to_features(0, 9, 9)[0] == 0
     assert Q.sizes_to_features(100, 80, 40)[0] == pytest.approx(40 / 41)
+
+
+def test_against_one_row_at_a_time(spark):
+    """Scores from scratch: labels, dictionaries, sizes and calibration without the module's
+    own functions; the calibration is checked by its optimality conditions."""
+    import numpy as np
+    import zstandard
+
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    labels = spark.read.parquet("/root/testdata/sf0.01/labels.parquet")
+    model = Q.fit(docs, Q.learning_rows(labels))
+    text = {r.doc_id: (r.text or "").encode() for r in docs.collect()}
+    hashes = {r.doc_id: r.h for r in labels.selectExpr("doc_id", "xxhash64(doc_id) as h").collect()}
+    learn = {r.doc_id: r.quality for r in labels.collect() if zlib.crc32(str(r.doc_id).encode()) % 5}
+    parts = {}
+    for q in (0, 1):
+        for place, k in enumerate(sorted((k for k in learn if learn[k] == q), key=lambda k: (hashes[k], k)), 1):
+            parts[k] = place % 2  # 1: dictionaries, 0: calibration
+    for q, dictionary in ((0, model.bad), (1, model.good)):
+        samples = [text[k][i : i + 2000] for k in sorted(parts, key=lambda k: (hashes[k], k)) if parts[k] and learn[k] == q for i in range(0, len(text[k]), 2000)]
+        assert dictionary == zstandard.train_dictionary(65536, samples).as_bytes()
+
+    def size(body, content):
+        d = zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_FULLDICT)
+        return len(zstandard.ZstdCompressor(level=3, dict_data=d, write_content_size=False, write_dict_id=False, write_checksum=False).compress(body))
+
+    def features(body):
+        a, b, n = size(body, model.bad), size(body, model.good), len(body)
+        return [(a - b) / (min(a, b) + 1), (a - b) / (n + 20), min(a, b) / (n + 20), np.log1p(n)]
+
+    held = [k for k in parts if not parts[k]]
+    x = np.array([features(text[k]) for k in held])
+    mean, spread = x.mean(0), x.std(0) + 1e-9
+
+    def terms(rows):
+        z = np.clip((rows - mean) / spread, -4, 4)
+        return np.array([[1, *r, *[r[i] * r[j] for i in range(4) for j in range(i + 1)]] for r in z])
+
+    t, y = terms(x), np.array([learn[k] for k in held])
+    weight = np.array([sum(v == learn[k] for v in learn.values()) / len(learn) / (y == learn[k]).sum() * len(y) for k in held])
+    slack = t.T @ (weight * (y - 1 / (1 + np.exp(-t @ model.weights))))
+    ridge = 1e-4 * max(1, 1000 / len(y)) * weight.sum()
+    assert np.abs(slack[1:] - ridge * model.weights[1:]).max() < 1e-4 and abs(slack[0]) < 1e-4
+    got = {r.doc_id: r for r in Q.classify(docs, labels).collect()}
+    for k, body in text.items():
+        want = 1 / (1 + np.exp(-(terms(np.array([features(body)])) @ model.weights)[0]))
+        assert got[k].score == pytest.approx(want, abs=1e-9) and got[k].held_out == (zlib.crc32(str(k).encode()) % 5 == 0)
+        assert got[k].predicted == int(got[k].score >= 0.3)
