@@ -15,9 +15,9 @@ from pyspark.sql import functions as F
 from . import kernels as K
 from .scratch import small_batches
 
-#: Rows to learn from, over all languages (1000 of each at most), bytes of each (at a place
-#: chosen by its hash) and languages told apart.
-FIT_ROWS, FIT_BYTES, LANGUAGES = 12_000, 4000, 1000
+#: Different texts to learn from, over all languages (one of each language at least), and of
+#: one language, at most.  They are read whole.
+FIT_ROWS, FIT_EACH = 12_000, 1000
 #: Trigrams share this many counters.
 BUCKETS = 1 << 16
 #: Loss difference of the two nearest codewords below which a text counts as ambiguous.
@@ -95,44 +95,43 @@ def learning_rows(docs: DataFrame) -> DataFrame:
 
 
 def fit(docs: DataFrame, fit_rows: int = FIT_ROWS) -> LanguageModel | None:
-    """docs: text, lang of the rows to learn from.  The sample is bounded: the rows with the
-    smallest hashes, an equal number for each language, a piece of each."""
-    counts = {r.lang: r["count"] for r in docs.groupBy("lang").count().orderBy("lang").limit(LANGUAGES).collect()}
-    names = sorted(counts)
-    if not names:
-        return None
-    each = min(1000, max(1, fit_rows // len(names)))
-    # hashes below this hold more than enough rows; what is sorted for the exact choice is small
-    least = docs.sparkSession.createDataFrame([(k, min(1.0, 8 * each / n)) for k, n in counts.items()], "lang string, share double")
+    """docs: text, lang of the rows to learn from.  The sample is bounded: of the different
+    texts of each language those with the smallest hashes, an equal number for each language.
+    A third of them calibrates; of a language with fewer than three, all serve for both."""
     order = F.xxhash64("text")
-    body = F.encode("text", "utf-8")
-    at = F.pmod(order, F.greatest(F.lit(1), F.length(body) - FIT_BYTES + 1)).cast("int") + 1
-    rows = docs.select("lang", "text").join(F.broadcast(least), "lang").where(F.pmod(F.hash("text"), F.lit(1 << 20)) < F.col("share") * (1 << 20))
-    rows = rows.select("lang", order.alias("order"), F.substring(body, at, F.lit(FIT_BYTES)).alias("piece")).where(F.length("piece") > 0)
-    rank = F.row_number().over(Window.partitionBy("lang").orderBy("order", "piece"))
-    got = rows.withColumn("rank", rank).where(F.col("rank") <= each).orderBy("lang", "rank").collect()
-    if not got:
+    kinds = docs.where("text <> ''").select("lang", order.alias("order")).distinct().groupBy("lang").agg(F.count(F.lit(1)).alias("texts"))
+    texts_of = {r.lang: r.texts for r in kinds.collect()}
+    names = sorted(texts_of)
+    if not names:
         return None
-    label = np.array([names.index(r.lang) for r in got])
-    texts = pa.array([bytes(r.piece).decode("utf-8", "ignore") for r in got])
+    each = min(FIT_EACH, max(1, fit_rows // len(names)))
+    # hashes below this hold more than enough texts; what is sorted for the exact choice is small
+    least = docs.sparkSession.createDataFrame([(k, min(1.0, (8 * each + 100) / n)) for k, n in texts_of.items()], "lang string, share double")
+    rows = docs.where("text <> ''").select("lang", "text", order.alias("order")).join(F.broadcast(least), "lang")
+    rows = rows.where(F.pmod("order", F.lit(1 << 20)) < F.col("share") * (1 << 20)).dropDuplicates(["lang", "text"])
+    rank = F.row_number().over(Window.partitionBy("lang").orderBy("order", "text"))
+    number, label = {k: i for i, k in enumerate(names)}, []
+    counts, calibrating = np.zeros((len(names), BUCKETS), dtype=np.uint32), []
+    for r in rows.withColumn("rank", rank).where(F.col("rank") <= each).select("lang", "rank", "text").orderBy("lang", "rank").toLocalIterator():
+        few = min(each, texts_of[r.lang]) < 3
+        if r.rank % 3 or few:
+            for _, _, data, _ in K.utf8_chunks(lowered(pa.array([r.text]))):
+                counts[number[r.lang]] += np.bincount(trigrams(data), minlength=BUCKETS).astype(np.uint32)
+        if r.rank % 3 == 0 or few:
+            calibrating.append(r.text)
+            label.append(number[r.lang])
     code = codewords(len(names))
-    bits, part = code[label], np.arange(len(got)) % 3  # a third calibrates
-    counts = np.zeros((len(names), BUCKETS))
-    for lo, hi, data, offsets in K.utf8_chunks(lowered(texts)):
-        for i in range(lo, hi):
-            if part[i] or len(got) < 60:
-                counts[label[i]] += np.bincount(trigrams(data[offsets[i - lo] : offsets[i - lo + 1]]), minlength=BUCKETS)
+    bits = code[label]
     weights = []
     for k in range(code.shape[1]):
-        plus, minus = (counts[code[:, k] == s].sum(0) + 0.5 for s in (1, -1))
+        plus, minus = (counts[code[:, k] == s].sum(0, dtype=np.float64) + 0.5 for s in (1, -1))
         weights.append(np.log(plus / plus.sum()) - np.log(minus / minus.sum()))
     weights = np.array(weights, dtype=np.float32)
-    f = margins(texts, weights)
-    held = part == 0 if len(got) >= 60 else np.ones(len(got), bool)
+    f = margins(pa.array(calibrating, pa.string()), weights)
     slope, offset = np.ones(code.shape[1]), np.zeros(code.shape[1])
     for k in range(code.shape[1]):
         a = b = 0.0
-        x, y = f[held, k], (bits[held, k] > 0).astype(float)
+        x, y = f[:, k], (bits[:, k] > 0).astype(float)
         for _ in range(200):  # ridge keeps separable bits finite
             p = 1 / (1 + np.exp(-np.clip(a * x + b, -30, 30)))
             c = np.maximum(p * (1 - p), 1e-6)
