@@ -1,7 +1,7 @@
 """Long repeats across a corpus: byte strings by suffix arrays, word sequences by suffix trees.
 
 Both find every window (a fixed number of consecutive symbols of one document) whose symbol
-sequence also starts anywhere else.  Suffixes are dealt out so that equal windows meet and
+sequence also starts anywhere else; or, keeping the first copy, that starts before.  Suffixes are dealt out so that equal windows meet and
 nothing else travels:
 
 * Each window is keyed by the smallest hash among its short grams.  Neighbouring windows
@@ -14,8 +14,9 @@ nothing else travels:
 * Only where one key has *different* slices does text travel, one representative each, and
   a kernel works on the suffixes of each such group: a suffix array with longest previous
   and next factors for bytes, top-down suffix subtrees for words.
-* A group beyond ``GROUP_SLICES`` is split on a longer prefix: its windows are told apart by
-  their full fixed-length prefix (128 bits of hash), so no task holds an unbounded group.
+* A group of more than ``GROUP_SLICES`` is refined: its slices are cut again by grams twice as
+  long, and so on until groups fit or the grams are as long as windows (then a group holds
+  one window, in runs of different lengths).  So no task holds an unbounded group.
 
 Documents are told apart by doc_id and text hash; equal rows get equal results.
 """
@@ -33,7 +34,7 @@ from pyspark.sql import functions as F
 from . import kernels as K
 from .scratch import small_batches, stored
 
-#: Distinct slices of one key that a task holds at once; beyond it the group is split.
+#: Distinct slices of one key that a task holds at once; beyond it the group is refined.
 GROUP_SLICES = 4000
 #: Windows in a slice at most, so that periodic text cannot make one row unbounded.
 SLICE_WINDOWS = 1024
@@ -44,6 +45,7 @@ PACKED = 7
 
 SLICE_FIELDS = "h bigint, d1 bigint, d2 bigint, start bigint, n int, again boolean"
 KEY = ["h", "d1", "d2", "n"]
+PLACE = ["doc_id", "tk", "start"]
 
 
 # ---------------------------------------------------------------- slices of a buffer
@@ -151,17 +153,49 @@ def slicer(symbols: type, window: int, gram: int) -> Callable:
 
 
 def cutter(symbols: type, window: int) -> Callable:
-    """A mapInArrow function from (text, slices wanted of it) to the symbols of each slice."""
+    """A mapInArrow function from (doc_id, tk, text, slices wanted of it) to the symbols of
+    each slice."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cut = symbols().cut
         for batch in batches:
-            for text, wanted in zip(batch.column(0), batch.column(1), strict=True):
+            for i, (text, wanted) in enumerate(zip(batch.column(2), batch.column(3), strict=True)):
                 wanted = wanted.as_py()
                 got = cut((text.as_py() or "").encode(), [(x["start"], x["start"] + x["n"] - 1 + window) for x in wanted])
+                own = pa.array([i] * len(wanted), pa.int64())
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array([x[k] for x in wanted], t) for k, t in (("h", pa.int64()), ("d1", pa.int64()), ("d2", pa.int64()), ("n", pa.int32()), ("kinds", pa.int64()))] + [pa.array(got, pa.binary())],
-                    names=[*KEY, "kinds", "body"],
+                    [pa.array([x[k] for x in wanted], t) for k, t in (("h", pa.int64()), ("d1", pa.int64()), ("d2", pa.int64()), ("n", pa.int32()), ("kinds", pa.int64()))]
+                    + [batch.column(0).take(own), batch.column(1).take(own), pa.array([x["start"] for x in wanted], pa.int64()), pa.array(got, pa.binary())],
+                    names=[*KEY, "kinds", *PLACE, "body"],
+                )
+
+    return run
+
+
+def refiner(symbols: type, window: int, gram: int) -> Callable:
+    """A mapInArrow function from the slices of oversized groups to slices of longer grams:
+    the key of each slice (p_...), where in it the new one starts (off), its place in the
+    document, key, digests and symbols."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sym, salt = symbols(), K.symbol_codes(13)[:2]
+        for batch in batches:
+            cols = [batch.column(c) for c in KEY]
+            for i, (h, start, body) in enumerate(zip(cols[0].to_pylist(), batch.column("start").to_pylist(), batch.column("body").to_pylist(), strict=True)):
+                symbols_ = sym.decode(body)
+                codes = K.mix(symbols_ + salt[0])
+                tables = sym.power(len(codes))
+                rollers = [K.Roller(c, t) for c, t in zip((codes, codes ^ salt[1]), tables, strict=True)]
+                _, s, n, key, d1, d2, again = slice_runs(rollers, np.array([0, len(codes)]), window, gram)
+                key = K.mix(key ^ np.uint64(h & (2**64 - 1)))  # groups stay apart
+                width = len(body) // len(codes)
+                own = pa.array([i] * len(s), pa.int64())
+                yield pa.RecordBatch.from_arrays(
+                    [c.take(own) for c in cols]
+                    + [pa.array(K.signed(x)) for x in (key, d1, d2)]
+                    + [pa.array(n.astype(np.int32)), pa.array(again), batch.column("doc_id").take(own), batch.column("tk").take(own), pa.array(s + start), pa.array(s)]
+                    + [pa.array([body[a * width : (a + k - 1 + window) * width] for a, k in zip(s.tolist(), n.tolist(), strict=True)], pa.binary())],
+                    names=[*(f"p_{c}" for c in KEY), *KEY, "again", *PLACE, "off", "body"],
                 )
 
     return run
@@ -186,16 +220,17 @@ def whole_groups(batches: Iterator[pa.RecordBatch], decode: Callable) -> Iterato
         yield held
 
 
-def marker(symbols: type, window: int, repeated: Callable) -> Callable:
-    """A mapInArrow function over sorted slices: which of each one's windows repeat in its
-    group, as alternating run starts and ends."""
+def marker(symbols: type, window: int, repeated: Callable, keep_first: bool) -> Callable:
+    """A mapInArrow function over the slices of whole groups, in the order of their places:
+    which of each one's windows repeat in its group (keep_first: were there before), as
+    alternating run starts and ends."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for held in whole_groups(batches, symbols().decode):
             lengths = np.array([len(x[4]) for x in held])
             begin = np.concatenate([[0], np.cumsum(lengths)])
             group = np.cumsum(np.r_[0, [a[0] != b[0] for a, b in zip(held, held[1:], strict=False)]])
-            hit = repeated(np.concatenate([x[4] for x in held]), begin, group, window)
+            hit = repeated(np.concatenate([x[4] for x in held]), begin, group, window, keep_first)
             out = [runs_of(hit[a : a + x[3]]) for a, x in zip(begin, held, strict=False)]
             yield pa.RecordBatch.from_arrays(
                 [pa.array([x[i] for x in held], t) for i, t in enumerate((pa.int64(), pa.int64(), pa.int64(), pa.int32()))] + [pa.array(out, pa.list_(pa.int32()))],
@@ -337,66 +372,82 @@ def deep_nodes(text: np.ndarray, begin: np.ndarray, group: np.ndarray, window: i
     return at, node
 
 
-def repeated_by_tree(text: np.ndarray, begin: np.ndarray, group: np.ndarray, window: int) -> np.ndarray:
+def repeated_by_tree(text: np.ndarray, begin: np.ndarray, group: np.ndarray, window: int, keep_first: bool = False) -> np.ndarray:
     hit = np.zeros(len(text), dtype=bool)
-    hit[deep_nodes(text, begin, group, window)[0]] = True
+    at, node = deep_nodes(text, begin, group, window)
+    if keep_first:  # below each deep node, all but the suffix that starts first
+        order = np.lexsort((at, node))
+        at, node = at[order], node[order]
+        at = at[1:][node[1:] == node[:-1]]
+    hit[at] = True
     return hit
 
 
 # ---------------------------------------------------------------- the distributed part
 
-def window_hasher(symbols: type, window: int) -> Callable:
-    """A mapInArrow function from slices of oversized groups to a row for each window."""
+def kinds_of(slices: DataFrame, *more) -> DataFrame:
+    """A row for each different slice that is or holds a repeat, or may: its copies, its first
+    place, and the number of different slices of its key.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sym, salt = symbols(), K.symbol_codes(13)[:2]
-        for batch in batches:
-            for h, d1, d2, n, body in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                codes = K.mix(sym.decode(body) + salt[0])
-                tables = sym.power(len(codes))
-                w = [K.signed(K.Roller(c, t).grams(window) ^ np.uint64(h & (2**64 - 1))) for c, t in zip((codes, codes ^ salt[1]), tables, strict=True)]
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(np.full(n, x, np.int64)) for x in (h, d1, d2)] + [pa.array(np.full(n, n, np.int32)), pa.array(np.arange(n, dtype=np.int32)), pa.array(w[0]), pa.array(w[1])],
-                    names=[*KEY, "off", "w1", "w2"],
-                )
-
-    return run
-
-
-def hits(docs: DataFrame, symbols: type, window: int, gram: int, repeated: Callable) -> DataFrame:
+    slices: h, d1, d2, n, again, doc_id, tk, start."""
+    kinds = slices.groupBy(*KEY).agg(F.count(F.lit(1)).alias("copies"), F.max("again").alias("again"), F.min(F.struct(*PLACE)).alias("first"), *more)
+    keys = kinds.groupBy("h").agg(F.count(F.lit(1)).alias("kinds"), F.sum("copies").alias("total"), F.max("again").alias("any")).where("total > 1 or any")
+    return kinds.join(keys.select("h", "kinds"), "h")
+
+
+def decided(known: DataFrame, bodies: DataFrame, symbols: type, window: int, gram: int, repeated: Callable, keep_first: bool) -> DataFrame:
+    """h, d1, d2, n, hits: which windows of the slices repeat; keep_first: which of the first
+    copy of each slice were there before (all windows of its other copies were).
+
+    known: what ``kinds_of`` gives.  bodies: h, d1, d2, n, kinds, doc_id, tk, start, body of
+    those that share a key with others, or hold repeats."""
+    fields = "h bigint, d1 bigint, d2 bigint, n int, hits array<int>"
+    last = gram >= window
+    small = bodies if last else bodies.where(F.col("kinds") <= GROUP_SLICES)
+    found = small.select(*KEY, "body", *PLACE).repartition("h").sortWithinPartitions("h", *PLACE, *KEY[1:]).mapInArrow(marker(symbols, window, repeated, keep_first), fields)
+    if not keep_first:
+        found = found.unionByName(known.where("copies > 1").select(*KEY, F.array(F.lit(0), F.col("n")).alias("hits")))
+    large = bodies.where(F.col("kinds") > GROUP_SLICES)
+    if not last and not large.isEmpty():
+        longer = min(window, 2 * gram)
+        kind = bodies.schema["doc_id"].dataType.simpleString()
+        parent = [F.col(f"p_{c}").alias(c) for c in KEY]
+        cut = f"p_h bigint, p_d1 bigint, p_d2 bigint, p_n int, h bigint, d1 bigint, d2 bigint, n int, again boolean, doc_id {kind}, tk bigint, start bigint, off bigint, body binary"
+        parts = stored(large.select(*KEY, *PLACE, "body").dropDuplicates(KEY).mapInArrow(refiner(symbols, window, longer), cut), "refined")
+        finer = stored(kinds_of(parts, F.first("body").alias("body")), "refined-keys")
+        open_ = finer.where("kinds > 1 or again").select(*KEY, "kinds", "first.*", "body")
+        got = decided(finer, open_, symbols, window, longer, repeated, keep_first)
+        found = found.unionByName(on_places(parts, finer, got, keep_first).select(*parent, F.transform("hits", lambda x: x + F.col("off").cast("int")).alias("hits")))
+    found = found.where(F.size("hits") > 0)
+    return found.groupBy(*KEY).agg(F.flatten(F.collect_list("hits")).alias("hits"))
+
+
+def on_places(slices: DataFrame, known: DataFrame, found: DataFrame, keep_first: bool) -> DataFrame:
+    """slices with the hits of each: of its kind, or, keeping the first copy, all windows of
+    other copies than the first."""
+    if not keep_first:
+        return slices.join(found, KEY)
+    kinds = known.select(*KEY, "copies", "first").join(found, KEY, "left").where("copies > 1 or hits is not null")
+    here = F.struct(*PLACE).eqNullSafe(F.col("first"))
+    return slices.join(kinds, KEY).withColumn("hits", F.when(here, F.coalesce("hits", F.array().cast("array<int>"))).otherwise(F.array(F.lit(0), F.col("n")))).where(F.size("hits") > 0)
+
+
+def hits(docs: DataFrame, symbols: type, window: int, gram: int, repeated: Callable, keep_first: bool = False) -> DataFrame:
     """Per (doc_id, tk): the windows that start elsewhere too, as (start, runs) pairs.
 
     docs: doc_id, tk, text."""
-    slices = docs.mapInArrow(slicer(symbols, window, gram), f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, tk bigint, {SLICE_FIELDS}")
-    kinds = slices.groupBy(*KEY).agg(F.count(F.lit(1)).alias("copies"), F.max("again").alias("again"), F.min(F.struct("doc_id", "tk", "start")).alias("first"))
-    keys = kinds.groupBy("h").agg(F.count(F.lit(1)).alias("kinds"), F.sum("copies").alias("total"), F.max("again").alias("any")).where("total > 1 or any")
-    known = stored(kinds.join(keys.select("h", "kinds"), "h"), "repeat-keys")
-
-    whole = known.where("copies > 1").select(*KEY, F.array(F.lit(0), F.col("n")).alias("hits"))
+    kind = docs.schema["doc_id"].dataType.simpleString()
+    slices = stored(docs.mapInArrow(slicer(symbols, window, gram), f"doc_id {kind}, tk bigint, {SLICE_FIELDS}"), "slices")
+    known = stored(kinds_of(slices), "repeat-keys")
     wanted = (
         known.where("kinds > 1 or again")
         .groupBy(F.col("first.doc_id").alias("w_id"), F.col("first.tk").alias("w_tk"))
         .agg(F.collect_list(F.struct(*KEY, "kinds", F.col("first.start").alias("start"))).alias("wanted"))
     )
-    bodies = docs.join(wanted, docs.doc_id.eqNullSafe(wanted.w_id) & (docs.tk == wanted.w_tk)).select("text", "wanted")
-    bodies = stored(bodies.mapInArrow(cutter(symbols, window), "h bigint, d1 bigint, d2 bigint, n int, kinds bigint, body binary"), "repeat-slices")
-
-    fields = "h bigint, d1 bigint, d2 bigint, n int"
-    small = (
-        bodies.where(F.col("kinds") <= GROUP_SLICES).select(*KEY, "body").repartition("h").sortWithinPartitions(*KEY)
-        .mapInArrow(marker(symbols, window, repeated), f"{fields}, hits array<int>")
-    )
-    each = bodies.where(F.col("kinds") > GROUP_SLICES).select(*KEY, "body").dropDuplicates(KEY).mapInArrow(window_hasher(symbols, window), f"{fields}, off int, w1 bigint, w2 bigint")
-    twice = each.groupBy("w1", "w2").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("w1", "w2")
-    split = each.join(twice, ["w1", "w2"]).groupBy(*KEY).agg(F.flatten(F.collect_list(F.array(F.col("off"), F.col("off") + 1))).alias("hits"))
-
-    found = whole.unionByName(small).unionByName(split).where(F.size("hits") > 0)
-    found = found.groupBy(*KEY).agg(F.flatten(F.collect_list("hits")).alias("hits"))
-    return (
-        slices.join(found, KEY)
-        .groupBy("doc_id", "tk")
-        .agg(F.collect_set(F.struct("start", "hits")).alias("found"))
-    )
+    bodies = docs.join(wanted, docs.doc_id.eqNullSafe(wanted.w_id) & (docs.tk == wanted.w_tk)).select("doc_id", "tk", "text", "wanted")
+    bodies = stored(bodies.mapInArrow(cutter(symbols, window), f"h bigint, d1 bigint, d2 bigint, n int, kinds bigint, doc_id {kind}, tk bigint, start bigint, body binary"), "repeat-slices")
+    found = decided(known, bodies, symbols, window, gram, repeated, keep_first)
+    return on_places(slices, known, found, keep_first).groupBy("doc_id", "tk").agg(F.collect_set(F.struct("start", "hits")).alias("found"))
 
 
 def covered(found: list | None, n: int, window: int) -> np.ndarray:
@@ -419,13 +470,16 @@ def keyed(docs: DataFrame) -> DataFrame:
     return small_batches(docs).select("doc_id", F.xxhash64(F.coalesce("text", F.lit(""))).alias("tk"), F.coalesce("text", F.lit("")).alias("text"))
 
 
-def strip_byte_repeats(docs: DataFrame, window: int = 400, gram: int = 40) -> DataFrame:
-    """Removes every byte covered by a ``window``-byte string that also starts anywhere else.
+def strip_byte_repeats(docs: DataFrame, window: int = 400, gram: int = 40, keep_first: bool = False) -> DataFrame:
+    """Removes every byte covered by a ``window``-byte string that also starts anywhere else;
+    keep_first: that also starts before, in the order of doc_id (null first), then of a hash
+    of the text, then of places, so that the first copy stays.
 
     docs: doc_id, text and any further columns, which are ignored.  Gives one row a document:
     doc_id, n_bytes, n_removed, n_spans (maximal removed runs), kept (bytes) and kept_sha256.
     Null and empty texts, and texts shorter than the window, keep all; repeated rows count as
-    occurrences of each other and get equal results; an empty table gives no rows."""
+    occurrences of each other and get equal results (keep_first: as one row); an empty table
+    gives no rows."""
     rows = keyed(docs)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -441,11 +495,12 @@ def strip_byte_repeats(docs: DataFrame, window: int = 400, gram: int = 40) -> Da
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.string())
             yield pa.RecordBatch.from_arrays([batch.column(0)] + [pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept", "kept_sha256"])
 
-    return finish(rows, hits(rows, ByteSymbols, window, gram, repeated_by_array), run, "n_bytes bigint, n_removed bigint, n_spans bigint, kept binary, kept_sha256 string")
+    return finish(rows, hits(rows, ByteSymbols, window, gram, repeated_by_array, keep_first), run, "n_bytes bigint, n_removed bigint, n_spans bigint, kept binary, kept_sha256 string")
 
 
-def strip_word_repeats(docs: DataFrame, window: int = 35, gram: int = 5) -> DataFrame:
-    """Removes every word covered by a sequence of ``window`` words that also starts elsewhere.
+def strip_word_repeats(docs: DataFrame, window: int = 35, gram: int = 5, keep_first: bool = False) -> DataFrame:
+    """Removes every word covered by a sequence of ``window`` words that also starts elsewhere
+    (keep_first: before, in the order of doc_id, a hash of the text, and place).
 
     Words are runs of bytes other than 0x20 and 0x09-0x0D, unchanged.  Gives one row a
     document: doc_id, n_words, n_removed, kept (the words left, joined by one space) and
@@ -465,4 +520,4 @@ def strip_word_repeats(docs: DataFrame, window: int = 35, gram: int = 5) -> Data
             kinds = (pa.int64(), pa.int64(), pa.string(), pa.string())
             yield pa.RecordBatch.from_arrays([batch.column(0)] + [pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["doc_id", "n_words", "n_removed", "kept", "kept_sha256"])
 
-    return finish(rows, hits(rows, WordSymbols, window, gram, repeated_by_tree), run, "n_words bigint, n_removed bigint, kept string, kept_sha256 string")
+    return finish(rows, hits(rows, WordSymbols, window, gram, repeated_by_tree, keep_first), run, "n_words bigint, n_removed bigint, kept string, kept_sha256 string")

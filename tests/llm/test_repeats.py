@@ -71,6 +71,31 @@ def test_words(table, limit, monkeypatch):
     assert got == sorted(want)
 
 
+def first_kept(rows, order, parts, window):
+    """Windows seen before, in the order of rows; rows equal in id and text count as one."""
+    seen, out = {}, {}
+    for key, text in sorted(set(rows), key=lambda r: (r[0] is not None, r[0] or 0, order[r])):
+        p = parts(text or "")
+        gone = [False] * len(p)
+        for i in range(len(p) - window + 1):
+            if seen.setdefault(tuple(p[i : i + window]), (key, text, i)) != (key, text, i):
+                gone[i : i + window] = [True] * window
+        out[key, text] = (len(p), sum(gone), [x for x, g in zip(p, gone, strict=True) if not g])
+    return [(str(r[0]), *out[r]) for r in rows]
+
+
+@pytest.mark.parametrize("limit", [4000, 1])
+def test_the_first_copy_stays(spark, table, limit, monkeypatch):
+    monkeypatch.setattr(R, "GROUP_SLICES", limit)
+    order = {(r.doc_id, r.text): r.tk for r in spark.createDataFrame(cases(), "doc_id bigint, text string").selectExpr("doc_id", "text", "xxhash64(coalesce(text, '')) as tk").collect()}
+    got = sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.kept_sha256) for r in R.strip_byte_repeats(table, 50, 8, keep_first=True).collect())
+    want = [(k, n, g, hashlib.sha256(b"".join(kept)).hexdigest()) for k, n, g, kept in first_kept(cases(), order, as_bytes, 50)]
+    assert got == sorted(want)
+    got = sorted((str(r.doc_id), r.n_words, r.n_removed, r.kept_sha256) for r in R.strip_word_repeats(table, 7, 2, keep_first=True).collect())
+    want = [(k, n, g, hashlib.sha256(b" ".join(kept)).hexdigest()) for k, n, g, kept in first_kept(cases(), order, as_words, 7)]
+    assert got == sorted(want)
+
+
 def test_empty(spark):
     none = spark.createDataFrame([], SCHEMA)
     assert R.strip_byte_repeats(none).count() == 0 and R.strip_word_repeats(none).count() == 0
