@@ -8,7 +8,7 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -35,10 +35,37 @@ def new_path(spark: SparkSession, what: str) -> str:
 def settled(df: DataFrame, what: str, path: str | None = None) -> DataFrame:
     """``df`` written to the shared folder and read back: later uses neither recompute it nor
     carry its plan."""
-    spark = df.sparkSession
-    path = path or new_path(spark, what)
+    return settled_with(df, what, path)[0]
+
+
+def settled_with(df: DataFrame, what: str, path: str | None = None, **facts: Column) -> tuple[DataFrame, dict]:
+    """The same, and aggregates over its rows, seen while they are written: one job, not two."""
+    spark, path = df.sparkSession, path or new_path(df.sparkSession, what)
+    schema, seen = df.schema, None
+    if facts:
+        seen = Observation()
+        df = df.observe(seen, *[c.alias(k) for k, c in facts.items()])
     df.write.mode("overwrite").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    return settled_before(spark, path, schema), seen.get if seen else {}
+
+
+def settled_before(spark: SparkSession, path: str, schema=None) -> DataFrame:
+    """A table that was settled at a path."""
+    table = (spark.read.schema(schema) if schema else spark.read).parquet(path)
+    table.__dict__["settled_at"] = path
+    return table
+
+
+def forget(*tables: DataFrame | None) -> None:
+    """Deletes the files of settled tables that nothing reads any more."""
+    for table in tables:
+        if table is not None and (path := table.__dict__.pop("settled_at", None)):
+            remove(table.sparkSession, path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    path = spark._jvm.org.apache.hadoop.fs.Path(path)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 class Manifest:

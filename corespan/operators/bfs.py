@@ -15,8 +15,8 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..graph import BROADCAST_ROWS, EdgeGraph
-from ..lineage import new_path, settled
+from ..graph import EdgeGraph, around, small
+from ..lineage import forget, new_path, remove, settled, settled_with
 
 
 @dataclass
@@ -29,20 +29,14 @@ class Bfs:
     pulled: list[int]  # levels found by pulling
 
 
-def small(df: DataFrame, rows: int) -> DataFrame:
-    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
-
-
-def expand_frontier(half_edges: DataFrame, frontier: DataFrame, rows: int) -> DataFrame:
+def expand_frontier(g: EdgeGraph, frontier: DataFrame, rows: int) -> DataFrame:
     """Push: the distinct neighbours (v) of the frontier (v)."""
-    met = half_edges.join(small(frontier.select(F.col("v").alias("src")), rows), "src", "left_semi")
-    return met.select(F.col("dst").alias("v")).distinct()
+    return around(g, frontier.select(F.col("v").alias("src")), rows).select(F.col("dst").alias("v")).distinct()
 
 
-def pull_unvisited(half_edges: DataFrame, vertices: DataFrame, seen: DataFrame, frontier: DataFrame, rows: int) -> DataFrame:
-    """Pull: the vertices not seen yet that have a neighbour in the frontier."""
-    left = vertices.where("deg > 0").select("v").join(seen.select("v"), "v", "left_anti")
-    from_left = half_edges.join(left.withColumnRenamed("v", "src"), "src", "left_semi")
+def pull_unvisited(g: EdgeGraph, unvisited: DataFrame, frontier: DataFrame, rows: int) -> DataFrame:
+    """Pull: the vertices not seen yet (v) that have a neighbour in the frontier."""
+    from_left = g.half_edges.join(unvisited.withColumnRenamed("v", "src"), "src", "left_semi")
     return from_left.join(small(frontier.select(F.col("v").alias("dst")), rows), "dst", "left_semi").select(F.col("src").alias("v")).distinct()
 
 
@@ -50,36 +44,42 @@ def level_bfs(g: EdgeGraph, roots: int | list[int] | DataFrame, max_level: int |
     """Distances from one root, or to the nearest of several.
 
     direction: push, pull, or auto (pull above threshold * n).  Levels are kept as partitions
-    of one table by ``dist``, so that a filter on distance reads only the levels it needs."""
+    of one table by ``dist``, so that a filter on distance reads only the levels it needs.
+    A level is one job: it is counted while it is written."""
     spark, path = g.spark, new_path(g.spark, "bfs")
     if not isinstance(roots, DataFrame):
         roots = spark.createDataFrame([(int(r),) for r in ([roots] if isinstance(roots, int) else roots)], "v bigint")
 
-    def level(i: int) -> DataFrame:
-        return spark.read.schema("v bigint").parquet(f"{path}/dist={i}")
-
-    def everything() -> DataFrame:
-        return spark.read.schema("v bigint, dist int").parquet(path)
-
-    roots.select("v").distinct().write.parquet(f"{path}/dist=0")
-    sizes, pulled, i = [level(0).count()], [], 0
-    while sizes[i] and (max_level is None or i < max_level):
-        now = level(i)
-        if direction == "pull" or direction == "auto" and sizes[i] > threshold * g.n:
-            nxt = pull_unvisited(g.half_edges, g.vertices, everything(), now, sizes[i])
-            pulled.append(i + 1)
+    def write(rows: DataFrame, i: int) -> tuple[DataFrame, int, int | None]:
+        table, seen = settled_with(rows, "level", f"{path}/dist={i}", size=F.count(F.lit(1)), first=F.min("v"))
+        return table, seen["size"], seen.get("first")
+
+    now, size, farthest = write(roots.select("v").distinct(), 0)
+    levels, sizes, firsts, pulled, left, left_to = [now], [size], [farthest], [], None, 0
+    while sizes[-1] and (max_level is None or len(sizes) <= max_level):
+        i, now = len(sizes), levels[-1]
+        if direction == "pull" or direction == "auto" and sizes[-1] > threshold * g.n:
+            before = left if left is not None else g.vertices.where("deg > 0").select("v")
+            for seen in levels[left_to:]:  # what was found since the set was last written
+                before = before.join(seen, "v", "left_anti")
+            forgotten, left, left_to = left, settled(before, "unvisited"), i
+            forget(forgotten)
+            nxt = pull_unvisited(g, left, now, sizes[-1])
+            pulled.append(i)
         else:
-            nxt = expand_frontier(g.half_edges, now, sizes[i]).join(small(now, sizes[i]), "v", "left_anti")
-            if i:
-                nxt = nxt.join(small(level(i - 1), sizes[i - 1]), "v", "left_anti")
-        nxt.write.parquet(f"{path}/dist={i + 1}")
-        i += 1
-        sizes.append(level(i).count())
+            nxt = expand_frontier(g, now, sizes[-1]).join(small(now, sizes[-1]), "v", "left_anti")
+            if i > 1:
+                nxt = nxt.join(small(levels[-2], sizes[-2]), "v", "left_anti")
+        table, size, first = write(nxt, i)
+        levels.append(table)
+        sizes.append(size)
+        firsts.append(first)
+    forget(left)
     if sizes[-1] == 0:
         sizes.pop()
     last = len(sizes) - 1
-    farthest = level(last).agg(F.min("v")).first()[0] if sizes else None
-    return Bfs(everything(), max(last, 0), sum(sizes), farthest, sizes, [p for p in pulled if p <= last])
+    dist = spark.read.schema("v bigint, dist int").parquet(path)
+    return Bfs(dist, max(last, 0), sum(sizes), firsts[last] if sizes else None, sizes, [p for p in pulled if p <= last])
 
 
 def bit_rows(g: EdgeGraph, roots: list[int]) -> DataFrame:
@@ -91,49 +91,91 @@ def bit_rows(g: EdgeGraph, roots: list[int]) -> DataFrame:
     return g.spark.createDataFrame(rows, "v bigint, word int, bits bigint")
 
 
+class Wave:
+    """Searches from many roots that advance together, as bits; a superstep ORs the bits of a
+    vertex's neighbours, combined before the shuffle.  Levels are kept until ``close``."""
+
+    def __init__(self, g: EdgeGraph, roots: list[int]):
+        self.g, self.roots = g, list(dict.fromkeys(int(r) for r in roots))
+        self.path = new_path(g.spark, "wave")
+        self.ecc, self.supersteps = dict.fromkeys(self.roots, 0), 0
+        words = range(-(-len(self.roots) // 64))
+        facts = {f"w{w}": F.bit_or(F.when(F.col("word") == w, F.col("bits"))) for w in words} | {"rows": F.count(F.lit(1))}
+        before, now, rows = None, settled(bit_rows(g, self.roots), "bits", f"{self.path}/level=0"), len(self.roots)
+        while rows:
+            got = around(g, now.withColumnRenamed("v", "src"), rows).groupBy(F.col("dst").alias("v"), "word").agg(F.bit_or("bits").alias("bits"))
+            new = got.join(now.withColumnRenamed("bits", "b0"), ["v", "word"], "left")
+            known = F.coalesce("b0", F.lit(0))
+            if before is not None:
+                new = new.join(before.withColumnRenamed("bits", "b1"), ["v", "word"], "left")
+                known = known.bitwiseOR(F.coalesce("b1", F.lit(0)))
+            new = new.select("v", "word", F.col("bits").bitwiseAND(F.bitwise_not(known)).alias("bits")).where("bits <> 0")
+            self.supersteps += 1
+            before, (now, seen) = now, settled_with(new, "bits", f"{self.path}/level={self.supersteps}", **facts)
+            rows = seen["rows"]
+            for w in words if rows else ():
+                bits = (seen[f"w{w}"] or 0) & ((1 << 64) - 1)
+                for i in range(w * 64, min(len(self.roots), w * 64 + 64)):
+                    if bits >> (i % 64) & 1:
+                        self.ecc[self.roots[i]] = self.supersteps
+
+    def bounds(self, radius: dict[int, int] | None = None) -> DataFrame:
+        """(v, ub): the least of ecc + distance over the roots, within a radius of each (none:
+        any).  No search: a filter on the levels kept."""
+        most = max(radius.values(), default=-1) if radius is not None else self.supersteps
+        rows = self.g.spark.read.schema("v bigint, word int, bits bigint, level int").parquet(self.path).where(F.col("level") <= most)
+        near = []
+        for i, r in enumerate(self.roots):
+            has = (F.col("word") == i // 64) & (F.getbit("bits", F.lit(i % 64)) == 1)
+            if radius is not None:
+                has &= F.col("level") <= radius.get(r, -1)
+            near.append(F.when(has, F.lit(self.ecc[r])))
+        least = near[0] if len(near) == 1 else F.least(*near)
+        return rows.select("v", (least + F.col("level")).cast("int").alias("ub")).where("ub is not null").groupBy("v").agg(F.min("ub").alias("ub"))
+
+    def close(self) -> None:
+        remove(self.g.spark, self.path)
+
+
 def multi_root_ecc(g: EdgeGraph, roots: list[int]) -> tuple[dict[int, int], int]:
-    """Eccentricity of each root, in as many supersteps as the largest: all roots advance
-    together, as bits; a superstep ORs the bits of a vertex's neighbours, combined before the
-    shuffle.  Also gives the number of supersteps."""
-    roots = list(dict.fromkeys(int(r) for r in roots))
-    ecc = dict.fromkeys(roots, 0)
-    before, now = None, settled(bit_rows(g, roots), "bits")
-    rows, level = len(roots), 0
-    while True:
-        got = g.half_edges.join(small(now.withColumnRenamed("v", "src"), rows), "src").groupBy(F.col("dst").alias("v"), "word").agg(F.bit_or("bits").alias("bits"))
-        new = got.join(now.withColumnRenamed("bits", "b0"), ["v", "word"], "left")
-        known = F.coalesce("b0", F.lit(0))
-        if before is not None:
-            new = new.join(before.withColumnRenamed("bits", "b1"), ["v", "word"], "left")
-            known = known.bitwiseOR(F.coalesce("b1", F.lit(0)))
-        new = new.select("v", "word", F.col("bits").bitwiseAND(F.bitwise_not(known)).alias("bits")).where("bits <> 0")
-        before, now = now, settled(new, "bits")
-        alive = now.groupBy("word").agg(F.bit_or("bits").alias("bits"), F.count(F.lit(1)).alias("rows")).collect()
-        level += 1
-        if not alive:
-            return ecc, level
-        rows = sum(r.rows for r in alive)
-        for r in alive:
-            bits = r.bits & ((1 << 64) - 1)
-            for i in range(r.word * 64, min(len(roots), r.word * 64 + 64)):
-                if bits >> (i % 64) & 1:
-                    ecc[roots[i]] = level
+    """Eccentricity of each root, in as many supersteps as the largest, and their number."""
+    wave = Wave(g, roots)
+    wave.close()
+    return wave.ecc, wave.supersteps
 
 
 def spread_bounds(g: EdgeGraph, seeds: DataFrame, bound: int) -> tuple[DataFrame, int]:
     """seeds (v, start): upper bounds known at some vertices.  A neighbour's eccentricity is
     one more at most, so bounds spread outward while they are within ``bound``; each vertex
-    keeps the least.  Gives (v, ub), seeds included, and the number of supersteps."""
-    best = settled(seeds.groupBy("v").agg(F.min("start").cast("int").alias("ub")).where(F.col("ub") <= bound), "ub")
-    front, steps = best.where(F.col("ub") < bound), 0
-    while True:
-        rows = front.count()
-        if not rows:
-            return best, steps
-        new = g.half_edges.join(small(front.withColumnRenamed("v", "src"), rows), "src").groupBy(F.col("dst").alias("v")).agg((F.min("ub") + 1).cast("int").alias("new"))
-        better = settled(new.join(best, "v", "left").where("ub is null or new < ub").select("v", F.col("new").alias("ub")), "ub")
-        best = settled(best.unionAll(better).groupBy("v").agg(F.min("ub").alias("ub")), "ub")
-        front, steps = better.where(F.col("ub") < bound), steps + 1
+    keeps the least.  Gives (v, ub), seeds included, and the number of supersteps.
+
+    Vertices settle by increasing bound, each in one round: a round writes its own vertices
+    and looks at the two rounds before, and at the seeds still to come."""
+    path = new_path(g.spark, "ub")
+    waiting, seen = settled_with(seeds.groupBy("v").agg(F.min("start").cast("int").alias("ub")).where(F.col("ub") <= bound), "seeds", low=F.min("ub"), high=F.max("ub"), rows=F.count(F.lit(1)))
+    out = g.spark.read.schema("v bigint, ub int").parquet
+    if not seen["rows"]:
+        settled(waiting.select("v"), "ub", f"{path}/ub=0")
+        return out(path), 0
+    rounds, steps = {}, 0
+    for level in range(seen["low"], bound + 1):
+        before, last = rounds.get(level - 2), rounds.get(level - 1)
+        if not (last and last[1]) and level > seen["high"]:
+            break
+        new = waiting.where(F.col("ub") == level).select("v")
+        for i in range(seen["low"], level - 1):  # a seed that was reached before its turn
+            if level <= seen["high"] and rounds[i][1]:
+                new = new.join(small(*rounds[i]), "v", "left_anti")
+        if last and last[1]:
+            near = around(g, last[0].withColumnRenamed("v", "src"), last[1]).select(F.col("dst").alias("v"))
+            if before and before[1]:
+                near = near.join(small(*before), "v", "left_anti")
+            new = new.unionAll(near).distinct().join(small(*last), "v", "left_anti")
+            steps += 1
+        table, facts = settled_with(new, "ub", f"{path}/ub={level}", rows=F.count(F.lit(1)))
+        rounds[level] = table, facts["rows"]
+    forget(waiting)
+    return out(path), steps
 
 
 def neighbourhood_function(g: EdgeGraph, root: int) -> DataFrame:

@@ -2,7 +2,8 @@
 
 A level-synchronous search needs as many supersteps as there are levels.  Here a task holds
 the half-edges of a block of near-by vertices and corrects distances inside it until nothing
-changes; only offers that cross into other blocks travel.  Rounds follow the number of block
+changes; only offers that cross into other blocks travel (the half-edges are dealt out by
+block once).  Rounds follow the number of block
 borders on shortest paths, not their length.  Blocks without a better offer rest.
 """
 
@@ -10,11 +11,12 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import EdgeGraph
-from ..lineage import settled
+from ..lineage import settled, settled_with
 
 FAR = np.iinfo(np.int32).max
 
@@ -62,33 +64,69 @@ def settle(src: np.ndarray, dst: np.ndarray, at: np.ndarray, d: np.ndarray, know
     return ids[some], dist[some], names, best
 
 
-def block_distances(g: EdgeGraph, root: int, blocks: DataFrame, most: int = 10_000) -> tuple[DataFrame, int]:
-    """(v, dist) from a root, and the number of rounds.  blocks: v, block; every block must
-    fit a task."""
-    edges = settled(g.half_edges.join(blocks.withColumnRenamed("v", "src"), "src").select("block", "src", "dst"), "blocks")
-    dist = g.spark.createDataFrame([], "v bigint, dist int")
-    news = g.spark.createDataFrame([(int(root), 0)], "v bigint, dist int")
-
-    def run(left, right):
-        if not left.num_rows or not right.num_rows:
-            got = [np.zeros(0, np.int64)] * 4
-        else:
-            order = np.argsort(left.column("src").to_numpy(), kind="stable")
-            src, dst = left.column("src").to_numpy()[order], left.column("dst").to_numpy()[order]
-            got = settle(src, dst, right.column("v").to_numpy(), right.column("dist").to_numpy().astype(np.int64), right.column("known").to_numpy())
-        v = np.concatenate([got[0], got[2]])
-        d = np.concatenate([got[1], got[3]]).astype(np.int32)
-        return pa.Table.from_arrays([pa.array(v), pa.array(d), pa.array(np.arange(len(v)) < len(got[0]))], names=["v", "dist", "inside"])
-
-    rounds = 0
-    while rounds < most and not news.isEmpty():
-        rounds += 1
-        there = news.join(blocks, "v").select("block", "v", "dist", F.lit(False).alias("known"))
-        active = there.select("block").distinct()
-        old = dist.join(blocks, "v").join(active, "block", "left_semi").select("block", "v", "dist", F.lit(True).alias("known"))
-        work = edges.join(active, "block", "left_semi")
-        step = settled(work.groupBy("block").cogroup(there.unionAll(old).groupBy("block")).applyInArrow(run, "v bigint, dist int, inside boolean"), "step")
-        dist = settled(dist.unionAll(step.where("inside").select("v", "dist")).groupBy("v").agg(F.min("dist").alias("dist")), "dist")
-        offers = step.where("not inside").groupBy("v").agg(F.min("dist").alias("offer"))
-        news = settled(offers.join(dist, "v", "left").where("dist is null or offer < dist").select("v", F.col("offer").alias("dist")), "news")
-    return dist, rounds
+class Blocks:
+    """The half-edges by block, dealt out once: rounds move offers only."""
+
+    def __init__(self, g: EdgeGraph, blocks: DataFrame):
+        """blocks: v, block; every block must fit a task."""
+        self.g, self.blocks = g, blocks
+        parts = int(g.spark.conf.get("spark.sql.shuffle.partitions"))
+        edges = g.half_edges.select("src", "dst").join(blocks.select(F.col("v").alias("src"), F.col("block").alias("its")), "src").select(F.col("its").alias("block"), "src", "dst")
+        self.edges = edges.repartition(parts, "block").persist(StorageLevel.MEMORY_AND_DISK)
+
+    def close(self) -> None:
+        self.edges.unpersist()
+
+    def distances(self, roots: DataFrame, fold: int = 8) -> tuple[DataFrame, int]:
+        """(root, v, dist) and the number of rounds.  roots: root, v, the vertices that the
+        search called ``root`` starts from.  All searches go on together, until no block has a
+        better offer.  A round writes what it changed; every ``fold`` rounds that is put
+        together."""
+        spark, fields = self.g.spark, "root bigint, v bigint, dist int"
+
+        def run(left, right):
+            out = []
+            if left.num_rows and right.num_rows:
+                order = np.argsort(left.column("src").to_numpy(), kind="stable")
+                src, dst = left.column("src").to_numpy()[order], left.column("dst").to_numpy()[order]
+                root, v, d, known = (right.column(c).to_numpy() for c in ("root", "v", "dist", "known"))
+                for r in np.unique(root[~known]):
+                    some = root == r
+                    got = settle(src, dst, v[some], d[some].astype(np.int64), known[some])
+                    out.append((np.full(len(got[0]) + len(got[2]), r), np.concatenate([got[0], got[2]]), np.concatenate([got[1], got[3]]).astype(np.int32), np.arange(len(got[0]) + len(got[2])) < len(got[0])))
+            cols = [np.concatenate(c) for c in zip(*out, strict=True)] if out else [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int32), np.zeros(0, bool)]
+            return pa.Table.from_arrays([pa.array(c) for c in cols], names=["root", "v", "dist", "inside"])
+
+        parts: list[DataFrame] = []
+        news, rows, rounds = roots.select("root", "v", F.lit(0).alias("dist")), 1, 0
+        while rows:
+            rounds += 1
+            there = news.join(self.blocks, "v").select("block", "root", "v", "dist", F.lit(False).alias("known"))
+            if parts:
+                active = there.select("block", "root").distinct()
+                old = together(parts).join(self.blocks, "v").join(active, ["block", "root"], "left_semi")
+                there = there.unionAll(old.select("block", "root", "v", "dist", F.lit(True).alias("known")))
+            step = settled(self.edges.groupBy("block").cogroup(there.groupBy("block")).applyInArrow(run, f"{fields}, inside boolean"), "step")
+            offers = step.where("not inside").groupBy("root", "v").agg(F.min("dist").alias("offer"))
+            parts.append(step.where("inside").select("root", "v", "dist"))
+            if len(parts) > fold:
+                parts = [settled(together(parts), "dist")]
+            news, seen = settled_with(offers.join(together(parts), ["root", "v"], "left").where("dist is null or offer < dist").select("root", "v", F.col("offer").alias("dist")), "news", rows=F.count(F.lit(1)))
+            rows = seen["rows"]
+        # isolated vertices reach themselves
+        return settled(together([*parts, roots.select("root", "v", F.lit(0).alias("dist"))]), "dist"), rounds
+
+
+def together(parts: list[DataFrame]) -> DataFrame:
+    rows = parts[0]
+    for p in parts[1:]:
+        rows = rows.unionAll(p)
+    return rows.groupBy("root", "v").agg(F.min("dist").alias("dist"))
+
+
+def block_distances(g: EdgeGraph, root: int, blocks: DataFrame) -> tuple[DataFrame, int]:
+    """(v, dist) from a root, and the number of rounds."""
+    held = Blocks(g, blocks)
+    dist, rounds = held.distances(g.spark.createDataFrame([(0, int(root))], "root bigint, v bigint"))
+    held.close()
+    return dist.select("v", "dist"), rounds

@@ -6,25 +6,26 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import EdgeGraph
-from ..lineage import settled
+from ..lineage import forget, settled, settled_with
 
 
-def connected_components(g: EdgeGraph, rounds: int = 200) -> DataFrame:
-    """(v, comp): the smallest vertex of each vertex's component; an isolated vertex's own."""
+def connected_components(g: EdgeGraph) -> DataFrame:
+    """(v, comp): the smallest vertex of each vertex's component; an isolated vertex's own.
+    Rounds go on until no label changes."""
     labels = settled(g.half_edges.groupBy(F.col("src").alias("v")).agg(F.least(F.col("src"), F.min("dst")).alias("comp")), "labels")
-    for _ in range(rounds):
+    past = labels
+    while True:
         near = g.half_edges.join(labels.select(F.col("v").alias("dst"), F.col("comp").alias("theirs")), "dst").groupBy(F.col("src").alias("v")).agg(F.min("theirs").alias("theirs"))
         # the least label near a vertex also serves the vertex's present root
         step = labels.join(near, "v").select("v", "comp", F.least("comp", "theirs").alias("new"))
         roots = step.groupBy(F.col("comp").alias("v")).agg(F.min("new").alias("hooked"))
-        step = step.join(roots, "v", "left").select("v", "comp", F.least("new", F.coalesce("hooked", "new")).alias("new"))
-        step = settled(step, "labels")
+        step = settled(step.join(roots, "v", "left").select("v", "comp", F.least("new", F.coalesce("hooked", "new")).alias("new")), "labels")
         jump = step.select(F.col("v").alias("new"), F.col("new").alias("beyond"))
-        done = settled(step.join(jump, "new", "left").select("v", "comp", F.least("new", F.coalesce("beyond", "new")).alias("new")), "labels")
-        labels = done.select("v", F.col("new").alias("comp"))
-        if done.where("comp <> new").isEmpty():
+        done, seen = settled_with(step.join(jump, "new", "left").select("v", "comp", F.least("new", F.coalesce("beyond", "new")).alias("new")), "labels", changed=F.count(F.when(F.col("comp") != F.col("new"), 1)))
+        forget(past, step)
+        labels, past = done.select("v", F.col("new").alias("comp")), done
+        if not seen["changed"]:
             return labels.unionAll(g.vertices.where("deg = 0").select("v", F.col("v").alias("comp")))
-    raise RuntimeError("components did not settle")
 
 
 def component_sizes(g: EdgeGraph, comps: DataFrame) -> DataFrame:

@@ -8,20 +8,23 @@ from dataclasses import asdict, dataclass, field
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..graph import EdgeGraph
-from ..lineage import Manifest, new_path, settled
+from ..lineage import Manifest, forget, new_path, settled, settled_before, settled_with
 from . import local
-from .bfs import level_bfs, multi_root_ecc, spread_bounds
+from .bfs import Wave, level_bfs, multi_root_ecc, spread_bounds
+from .blockwise import Blocks, blocks_by_range
 from .components import component_sizes, connected_components
-from .prune import core_ball_by_search, core_radius, find_chains, prune_chains, small_components
-from .state import initial_state, next_roots, pruning_shares
-from .sweep import double_sweep, pick_center
+from .prune import component_balls, core_radius, find_chains, prune_chains, small_components
+from .state import first_in_order, initial_state, outside_ball, pruning_shares
+from .sweep import component_centers, pick_center
 
 #: Half-edges of a component up to which one task solves it (about 100 bytes each).
 LOCAL_HALF_EDGES = 4_000_000
+#: Half-edges of a block, about, where blocks are made here.
+BLOCK_HALF_EDGES = 2_000_000
 RESULT = "graph string, n bigint, m bigint, components bigint, is_connected boolean, diameter double, max_component_diameter bigint, largest_component_diameter bigint, endpoint_a bigint, endpoint_b bigint"
 METRICS = "graph string, method string, full_bfs bigint, core_ball_calls bigint, traversals bigint, supersteps bigint, seconds double, throughput_vps double, timed_out boolean"
 
@@ -41,6 +44,8 @@ class Run:
     shares: DataFrame | None = None
     seconds: float = 0.0
     timed_out: bool = False
+    components: int = 0
+    top: int | None = None  # largest eccentricity of the components with most vertices
 
     @property
     def traversals(self) -> int:
@@ -68,116 +73,234 @@ class _Stage:
         self.spent[self.name] = self.spent.get(self.name, 0.0) + time.perf_counter() - self.began
 
 
-def core_first_frames(g: EdgeGraph, o: local.Options, *, direction: str = "auto", threshold: float = 0.10, ball: str = "filter", bound_mode: str = "ball", component_cutoff: bool = True, budget: float | None = None, resume: str | None = None) -> Run:
-    """The method on tables of any size.
+class Bounds:
+    """The best eccentricity found: of any component, and of those with most vertices."""
 
-    ball: filter (on kept distances) or search.  bound_mode: ball, or full (each search lowers
-    the bounds of its whole component).  component_cutoff: components too small to hold a
-    longer path go.  budget: seconds after which the run gives up.  resume: a folder where
-    progress is kept; a run that finds some there goes on from it."""
-    began, stages = time.perf_counter(), Stages()
+    def __init__(self, all_: int, top: int):
+        self.all, self.top = all_, top
+
+    def of(self, top: bool) -> int:
+        return self.top if top else self.all
+
+    def column(self) -> Column:
+        return F.when(F.col("top"), F.lit(self.top)).otherwise(F.lit(self.all))
+
+    def raised(self, found: list[tuple[int, bool]]) -> Bounds:
+        return Bounds(max([self.all, *(e for e, _ in found)]), max([self.top, *(e for e, top in found if top)]))
+
+
+class BlockWave:
+    """Searches from many roots by blocks; gives what ``bfs.Wave`` gives."""
+
+    def __init__(self, blocks: Blocks, roots: list[int]):
+        spark = blocks.g.spark
+        self.roots = list(dict.fromkeys(int(r) for r in roots))
+        self.dist, self.supersteps = blocks.distances(spark.createDataFrame([(r, r) for r in self.roots], "root bigint, v bigint"))
+        self.ecc = {r.root: r.ecc for r in self.dist.groupBy("root").agg(F.max("dist").alias("ecc")).collect()}
+
+    def bounds(self, radius: dict[int, int] | None = None) -> DataFrame:
+        near = [(r, self.ecc[r], 2**31 - 1 if radius is None else radius.get(r, -1)) for r in self.roots]
+        near = F.broadcast(self.dist.sparkSession.createDataFrame(near, "root bigint, e int, most int"))
+        return self.dist.join(near, "root").where("dist <= most").groupBy("v").agg(F.min(F.col("dist") + F.col("e")).cast("int").alias("ub"))
+
+    def close(self) -> None:
+        forget(self.dist)
+
+
+class Search:
+    """How distances are found: by levels, or by blocks of vertices."""
+
+    def __init__(self, g: EdgeGraph, blocks: DataFrame | None, direction: str, threshold: float):
+        self.g, self.direction, self.threshold = g, direction, threshold
+        self.blocks = Blocks(g, blocks) if blocks is not None else None
+
+    def nearest(self, roots: DataFrame) -> tuple[DataFrame, int]:
+        """(v, dist) to the nearest of the roots (v), and the number of supersteps."""
+        if self.blocks is None:
+            found = level_bfs(self.g, roots, direction=self.direction, threshold=self.threshold)
+            return found.dist, len(found.sizes)
+        dist, rounds = self.blocks.distances(roots.select(F.lit(0).cast("bigint").alias("root"), "v"))
+        return dist.select("v", "dist"), rounds
+
+    def wave(self, roots: list[int]) -> Wave | BlockWave:
+        return Wave(self.g, roots) if self.blocks is None else BlockWave(self.blocks, roots)
+
+    def close(self) -> None:
+        if self.blocks is not None:
+            self.blocks.close()
+
+
+class Found:
+    """What a run has learned: a folder of steps, each with the eccentricities (v, ecc, top)
+    and the bounds (v, ub, top) that it added.  Nothing known is written again."""
+
+    def __init__(self, spark: SparkSession, path: str):
+        self.spark, self.path = spark, path
+
+    def eccentricities(self, after: int = -1) -> DataFrame:
+        return self.spark.read.schema("v bigint, ecc int, top boolean, step int").parquet(f"{self.path}/ecc").where(F.col("step") > after)
+
+    def bounds(self, after: int = -1) -> DataFrame:
+        return self.spark.read.schema("v bigint, ub int, top boolean, step int").parquet(f"{self.path}/ub").where(F.col("step") > after)
+
+    def add(self, step: int, ecc: DataFrame, ub: DataFrame | None) -> int:
+        """Gives the number of bounds added."""
+        settled(ecc.select("v", F.col("ecc").cast("int").alias("ecc"), "top"), "ecc", f"{self.path}/ecc/step={step}")
+        ub = self.spark.createDataFrame([], "v bigint, ub int, top boolean") if ub is None else ub.select("v", F.col("ub").cast("int").alias("ub"), "top")
+        return settled_with(ub, "ub", f"{self.path}/ub/step={step}", rows=F.count(F.lit(1)))[1]["rows"]
+
+
+#: Steps after which the vertices still open are written anew.
+FOLD = 8
+
+
+def core_first_frames(g: EdgeGraph, o: local.Options, comps: DataFrame | None = None, *, blocks: DataFrame | None = None, direction: str = "auto", threshold: float = 0.10, ball: str = "filter", bound_mode: str = "ball", component_cutoff: bool = True, budget: float | None = None, resume: str | None = None) -> Run:
+    """The method on tables of any size, for all components at once: each has a centre, a core
+    ball and a double sweep of its own, and two searches serve all of them.
+
+    comps: v, comp, where they are known.  blocks: (v, block) to search by blocks instead of
+    levels, for graphs of large diameter.  ball: filter (on kept distances) or search.
+    bound_mode: ball, or full (each search lowers the bounds of its whole component).
+    component_cutoff: components too small to hold a longer path go.  budget: seconds after
+    which the run gives up.  resume: a folder where progress is kept; a run that finds some
+    there goes on from it."""
+    began, stages, spark = time.perf_counter(), Stages(), g.spark
     run = Run(g.name, g.n, 0, (None, None))
     if g.m == 0:
-        run.shares = pruning_shares(initial_state(g, g.spark.createDataFrame([], "v bigint, dist int"), None, None), 0)
+        run.shares = pruning_shares(initial_state(g, spark.createDataFrame([], "v bigint, dist int"), None, None), 0)
         run.ends = (first, first) if (first := g.vertices.agg(F.min("v")).first()[0]) is not None else (None, None)
+        run.components = g.n
         return run
-    manifest = Manifest(g.spark, resume) if resume else None
+    manifest = Manifest(spark, resume) if resume else None
     past = manifest.last() if manifest else None
-    step, batch = 0, min(4, o.batch)
+    search, balls = Search(g, blocks, direction, threshold), o.bound_ball and bound_mode == "ball"
     if past:
         step, facts = past
-        state = g.spark.read.parquet(facts["state"])
-        bound, batch, run.ends = facts["bound"], facts["batch"], tuple(facts["ends"])
-        run.full_bfs, run.core_ball_calls, run.supersteps = facts["counts"]
+        state, open_, folded = settled_before(spark, facts["state"]), settled_before(spark, facts["open"]), facts["folded"]
+        found, bounds, batch, run.ends = Found(spark, facts["found"]), Bounds(*facts["bounds"]), facts["batch"], tuple(facts["ends"])
+        run.components, run.full_bfs, run.core_ball_calls, run.supersteps = facts["counts"]
     else:
+        found, step, batch, folded = Found(spark, new_path(spark, "found")), 0, min(4, o.batch), 0
+        with stages("other"):
+            comps = settled(connected_components(g), "comps") if comps is None else comps
+            sizes, seen = settled_with(component_sizes(g, comps), "sizes", many=F.count(F.lit(1)), most=F.max("size"), edged=F.count(F.when(F.col("edges") > 0, 1)))
+            run.components = seen["many"]
+            centers = component_centers(comps, g, o.center) if seen["edged"] > 1 else spark.createDataFrame([(pick_center(g, o.center),)], "v bigint").join(comps, "v")
+            large = sizes.where("edges > 0").select("comp", (F.col("size") == seen["most"]).alias("top"))
+            centers = settled(centers.join(large, "comp"), "centers")
         with stages("ecc_bfs"):
-            sweep = double_sweep(g, pick_center(g, o.center), direction, threshold)
-        run.full_bfs, run.supersteps = 2 if sweep.center != sweep.far else 1, sweep.from_center.ecc + sweep.bound
-        bound = max(sweep.bound, sweep.from_center.ecc)
-        run.ends = (sweep.far, sweep.from_far.farthest)
+            dist_u, first = search.nearest(centers)
+            placed = dist_u.join(comps, "v")
+            far = placed.groupBy("comp").agg(F.max("dist").alias("ecc"), F.max_by("v", F.struct("dist", -F.col("v"))).alias("far"))
+            far = settled(centers.join(far, "comp"), "far")  # comp, v, top, ecc, far
+            dist_w, second = search.nearest(far.select(F.col("far").alias("v")))
+            back = dist_w.join(comps, "v").groupBy("comp").agg(F.max("dist").alias("back"), F.max_by("v", F.struct("dist", -F.col("v"))).alias("other"))
+            ends = settled(far.join(back, "comp").withColumn("best", F.greatest("ecc", "back")), "ends")
+            pair = F.struct("best", -F.col("comp"), "far", F.when(F.col("back") >= F.col("ecc"), F.col("other")).otherwise(F.col("v")).alias("other"))
+            seen = ends.agg(F.max(F.when(F.col("top"), F.col("best"))).alias("top"), F.max(pair).alias("pair"), F.count(F.when(F.col("v") == F.col("far"), 1)).alias("lone"), F.count(F.lit(1)).alias("many")).first()
+        run.full_bfs, run.supersteps = 2 * seen.many - seen.lone, first + second
+        bounds, run.ends = Bounds(seen.pair.best, seen.top), (seen.pair.far, seen.pair.other)
         with stages("core_ball"):
-            dist_u = sweep.from_center.dist
             if ball == "search" and o.core_ball:
-                dist_u = core_ball_by_search(g, sweep.center, bound).withColumn("dist", F.lit(0))
-            run.core_ball_calls += o.core_ball
+                dist_u = component_balls(g, centers, bounds.all).withColumn("dist", F.lit(0))
+            run.core_ball_calls += o.core_ball * seen.many
         with stages("chains"):
             pruned, kept = prune_chains(g, find_chains(g)) if o.chains else (None, None)
-        dropped = None
         with stages("other"):
-            if component_cutoff and sweep.from_center.reached < g.n:
-                comps = settled(connected_components(g), "comps")
-                few = small_components(component_sizes(g, comps), bound)
-                dropped = comps.join(few, "comp", "left_semi").select("v")
-            state = initial_state(g, dist_u, pruned, kept, dropped)
-            done = g.spark.createDataFrame([(sweep.center, sweep.from_center.ecc), (sweep.far, sweep.bound)], "v bigint, e int").groupBy("v").agg(F.max("e").alias("e"))
-            state = settled(state.join(F.broadcast(done), "v", "left").withColumn("ecc", F.coalesce("ecc", "e")).drop("e"), "state")
-        if o.bound_ball:
-            with stages("bound_ball"):
-                state, steps = learn(g, state, [(sweep.center, sweep.from_center.ecc), (sweep.far, sweep.bound)], bound, bound, bound_mode)
+            few = small_components(sizes, bounds.all).join(large.where("not top"), "comp", "left_semi")
+            dropped = comps.join(few, "comp", "left_semi").select("v") if component_cutoff else None
+            state = initial_state(g, dist_u, pruned, kept, dropped).drop("ub", "ecc")
+            state = settled(state.join(comps.join(large.where("top"), "comp", "left_semi").select("v", F.lit(True).alias("top")), "v", "left").withColumn("top", F.coalesce("top", F.lit(False))), "state")
+            known = ends.select("v", "ecc", "top").unionAll(ends.select(F.col("far").alias("v"), F.col("back").alias("ecc"), "top")).groupBy("v", "top").agg(F.max("ecc").alias("ecc"))
+            known = settled(known, "known")
+        with stages("bound_ball"):
+            ub = None
+            if balls:
+                ub, steps = spread(g, known.select("v", F.col("ecc").alias("start"), "top"), bounds, state)
                 run.supersteps += steps
+            found.add(step, known, ub)
+        open_ = settled(without(state.where("deg > 0 and not chain_pruned and not dropped"), found, -1, balls).select("v", "deg", "dist_u", "is_kept_tip", "top", F.lit(None).cast("int").alias("ub")), "open")
+        if manifest:
+            save(manifest, step, run, state, open_, folded, found, bounds, batch)
     while True:
         with stages("other"):
-            roots = next_roots(state, bound, batch, o.order, o.seed, o.core_ball)
+            if step - folded >= FOLD or manifest and step > folded:
+                old, open_, folded = open_, settled(without(open_, found, folded, balls), "open"), step
+                if not manifest:
+                    forget(old)
+            active = without(open_, found, folded, balls) if step > folded else open_
+            if o.core_ball:
+                active = active.where(outside_ball(bounds.column()))
+            active = active.where(F.coalesce("ub", F.lit(2**31 - 1)) > bounds.column())
+            roots = {r.v: r.top for r in first_in_order(active, batch, o.order, o.seed)}
         if not roots:
             break
         if budget is not None and time.perf_counter() - began > budget:
             run.timed_out = True
             break
         with stages("ecc_bfs"):
-            got, steps = multi_root_ecc(g, roots)
-        run.full_bfs += len(roots)
-        run.supersteps += steps
-        old, best = bound, max(got.values())
-        if best > bound:
-            bound = best
-            run.ends = (min(v for v, e in got.items() if e == best), None)
-            if core_radius(bound) > core_radius(old):
-                run.core_ball_calls += o.core_ball
-                if ball == "search" and o.core_ball:
-                    with stages("core_ball"):
-                        inside = core_ball_by_search(g, pick_center(g, o.center), bound)
-                        state = state.drop("dist_u").join(inside.withColumn("dist_u", F.lit(0)), "v", "left")
+            wave = search.wave(list(roots))
+        run.full_bfs, run.supersteps, step = run.full_bfs + len(roots), run.supersteps + wave.supersteps, step + 1
+        got = [(wave.ecc[v], top) for v, top in roots.items()]
+        old, bounds = bounds, bounds.raised(got)
+        if bounds.all > old.all:
+            run.ends = (min(v for v, e in wave.ecc.items() if e == bounds.all), None)
+        if core_radius(bounds.all) > core_radius(old.all):
+            run.core_ball_calls += o.core_ball
+            if ball == "search" and o.core_ball:
+                with stages("core_ball"):
+                    inside = component_balls(g, component_centers(settled(connected_components(g), "comps"), g, o.center), bounds.all)
+                    open_ = settled(open_.drop("dist_u").join(inside.withColumn("dist_u", F.lit(0)), "v", "left").select(open_.columns), "open")
         with stages("bound_ball"):
-            state, steps = learn(g, state, list(got.items()), old, bound, bound_mode if o.bound_ball else "none")
-            run.supersteps += steps
-        batch, step = min(o.batch, batch * 2), step + 1
+            exact = spark.createDataFrame([(v, wave.ecc[v], top) for v, top in roots.items()], "v bigint, ecc int, top boolean")
+            ub = None
+            if o.bound_ball and bound_mode == "full":
+                ub = settled(wave.bounds().join(state.select("v", "top"), "v"), "full")
+                open_ = settled(open_.join(ub.select("v", F.col("ub").alias("new")), "v", "left").withColumn("ub", F.least("ub", "new").cast("int")).drop("new"), "open")
+            elif o.bound_ball:
+                for top in {*roots.values()}:
+                    near = wave.bounds({v: bounds.of(top) - wave.ecc[v] for v, t in roots.items() if t == top}).withColumn("top", F.lit(top))
+                    ub = near if ub is None else ub.unionAll(near)
+                for top in (True, False):
+                    if bounds.of(top) > old.of(top):  # all balls that reached the old bound grow, by one search
+                        rim = found.bounds().where((F.col("ub") == old.of(top)) & (F.col("top") == top)).select("v", F.col("ub").alias("start"))
+                        rim = rim.unionAll(found.eccentricities().where((F.col("ecc") == old.of(top)) & (F.col("top") == top)).select("v", F.col("ecc").alias("start")))
+                        more, steps = spread_bounds(g, rim, bounds.of(top))
+                        ub, run.supersteps = ub.unionAll(more.withColumn("top", F.lit(top))), run.supersteps + steps
+            gone = found.add(step, exact, ub)
+            wave.close()
+        # while balls take out more than is searched, small batches waste fewer searches
+        batch = batch if balls and gone > 4 * len(roots) else min(o.batch, batch * 2)
         if manifest:
-            path = new_path(g.spark, "state")
-            state = settled(state, "state", path)
-            manifest.write(step, state=path, bound=bound, batch=batch, ends=run.ends, counts=(run.full_bfs, run.core_ball_calls, run.supersteps))
+            save(manifest, step, run, state, open_, folded, found, bounds, batch)
+    search.close()
     if run.ends[1] is None:
         with stages("ecc_bfs"):
             run.ends = (run.ends[0], level_bfs(g, run.ends[0]).farthest)
-    run.bound, run.stages, run.seconds = bound, stages.spent, time.perf_counter() - began
-    run.shares = pruning_shares(state, bound, o.core_ball)
+    run.bound, run.top, run.stages, run.seconds = bounds.all, bounds.top, stages.spent, time.perf_counter() - began
+    last = state.join(found.eccentricities().groupBy("v").agg(F.max("ecc").alias("ecc")), "v", "left").join(found.bounds().groupBy("v").agg(F.min("ub").alias("ub")), "v", "left")
+    run.shares = pruning_shares(last, bounds.column(), o.core_ball)
     return run
 
 
-def learn(g: EdgeGraph, state: DataFrame, found: list[tuple[int, int]], old: int, bound: int, mode: str) -> tuple[DataFrame, int]:
-    """The state with the eccentricities found and what they imply for others.
-
-    If the bound has risen, the balls of all vertices known at the old bound grow with one
-    joint search; the rest is known already."""
-    exact = g.spark.createDataFrame([(int(v), int(e)) for v, e in found], "v bigint, e int")
-    steps, more = 0, None
-    if mode == "full":
-        for v, e in found:
-            d = level_bfs(g, v)
-            steps += d.ecc
-            one = d.dist.select("v", (F.col("dist") + e).cast("int").alias("new"))
-            more = one if more is None else more.unionAll(one)
-        more = more.groupBy("v").agg(F.min("new").alias("new"))
-    elif mode == "ball":
-        seeds = exact.where(F.col("e") < bound).select("v", F.col("e").alias("start"))
-        if bound > old:
-            at_old = state.where((F.coalesce("ecc", "ub") == old) & (F.col("deg") > 0)).select("v", F.lit(old).alias("start"))
-            seeds = seeds.unionAll(at_old)
-        spread, steps = spread_bounds(g, seeds, bound)
-        more = spread.select("v", F.col("ub").alias("new"))
-    out = state.join(F.broadcast(exact), "v", "left").withColumn("ecc", F.coalesce("ecc", "e")).drop("e")
-    if more is not None:
-        out = out.join(more, "v", "left").withColumn("ub", F.least("ub", "new").cast("int")).drop("new")
-    return settled(out.select(*state.columns), "state"), steps
+def without(rows: DataFrame, found: Found, after: int, balls: bool) -> DataFrame:
+    """rows (v, ...) that the steps after one neither searched nor, by balls, bounded."""
+    rows = rows.join(found.eccentricities(after).select("v"), "v", "left_anti")
+    return rows.join(found.bounds(after).select("v"), "v", "left_anti") if balls else rows
+
+
+def spread(g: EdgeGraph, seeds: DataFrame, bounds: Bounds, state: DataFrame) -> tuple[DataFrame, int]:
+    """(v, ub, top) from seeds (v, start, top), each within the bound of its component."""
+    if bounds.all == bounds.top:
+        ub, steps = spread_bounds(g, seeds, bounds.all)
+        return ub.join(state.select("v", "top"), "v"), steps
+    parts = [spread_bounds(g, seeds.where(F.col("top") == top), bounds.of(top)) for top in (True, False)]
+    return parts[0][0].withColumn("top", F.lit(True)).unionAll(parts[1][0].withColumn("top", F.lit(False))), parts[0][1] + parts[1][1]
+
+
+def save(manifest: Manifest, step: int, run: Run, state: DataFrame, open_: DataFrame, folded: int, found: Found, bounds: Bounds, batch: int) -> None:
+    facts = {"state": state.__dict__["settled_at"], "open": open_.__dict__["settled_at"], "folded": folded, "found": found.path, "bounds": (bounds.all, bounds.top)}
+    manifest.write(step, **facts, batch=batch, ends=run.ends, counts=(run.components, run.full_bfs, run.core_ball_calls, run.supersteps))
 
 
 # ---------------------------------------------------------------- components in tasks
@@ -211,26 +334,41 @@ def solve_groups(rows: DataFrame, method: str = "core_first", options: local.Opt
     return rows.groupBy("comp").applyInArrow(run, LOCAL_FIELDS)
 
 
-def ecc_in_tasks(g: EdgeGraph, comps: DataFrame) -> DataFrame:
-    """(v, ecc) of every vertex, each component in a task of its own; isolated ones 0."""
-    rows = g.half_edges.join(comps.withColumnRenamed("v", "src"), "src").select("comp", "src", "dst")
+#: Half-edges times roots that one task searches, about: a task's lane of roots.
+LANE_WORK = 200_000_000
+
+
+def ecc_in_tasks(g: EdgeGraph, comps: DataFrame, lanes: int | None = None) -> DataFrame:
+    """(v, ecc) of every vertex; isolated ones 0.  A component's roots are dealt out over
+    ``lanes`` tasks (none: as its size asks), each with the component's half-edges."""
+    sizes = component_sizes(g, comps).where("edges > 0").withColumn("lanes", F.lit(lanes) if lanes else F.ceil(F.col("size") * F.col("edges") * 2 / 64 / (LANE_WORK / 64)).cast("int"))
+    sizes = sizes.select("comp", F.explode(F.sequence(F.lit(0), F.greatest(F.lit(1), "lanes") - 1)).alias("lane"), F.greatest(F.lit(1), "lanes").cast("int").alias("lanes"))
+    rows = g.half_edges.join(comps.withColumnRenamed("v", "src"), "src").join(sizes, "comp").select("comp", "lane", "lanes", "src", "dst")
 
     def run(key, table):
+        lane, lanes = key[1].as_py(), key[2].as_py()
         lg = local.LocalGraph(table.column("src").to_numpy(), table.column("dst").to_numpy())
-        return pa.Table.from_arrays([pa.array(lg.ids), pa.array(lg.all_ecc().astype(np.int32))], names=["v", "ecc"])
+        mine = np.arange(lane, lg.n, lanes)
+        return pa.Table.from_arrays([pa.array(lg.ids[mine]), pa.array(lg.all_ecc(mine).astype(np.int32))], names=["v", "ecc"])
 
-    found = rows.groupBy("comp").applyInArrow(run, "v bigint, ecc int")
+    found = rows.groupBy("comp", "lane", "lanes").applyInArrow(run, "v bigint, ecc int")
     return found.unionAll(g.vertices.where("deg = 0").select("v", F.lit(0).alias("ecc")))
 
 
-def eccentricities(g: EdgeGraph, roots: list[int] | None = None, engine: str = "auto", wave: int = 1024) -> DataFrame:
-    """(v, ecc) of the given vertices, or of all."""
-    if roots is None and (engine == "local" or engine == "auto" and 2 * g.m <= LOCAL_HALF_EDGES):
-        return ecc_in_tasks(g, connected_components(g))
-    ids = roots if roots is not None else None
-    if ids is not None:
-        got, _ = multi_root_ecc(g, ids)
-        return g.spark.createDataFrame(list(got.items()), "v bigint, ecc int")
+def fits_tasks(g: EdgeGraph, comps: DataFrame) -> bool:
+    """Whether every component's half-edges fit a task."""
+    return 2 * (component_sizes(g, comps).agg(F.max("edges")).first()[0] or 0) <= LOCAL_HALF_EDGES
+
+
+def eccentricities(g: EdgeGraph, roots: list[int] | None = None, engine: str = "auto", wave: int = 1024, lanes: int | None = None) -> DataFrame:
+    """(v, ecc) of the given vertices, or of all.  engine: frame, local (tasks), or auto (local
+    where every component fits a task)."""
+    if roots is not None:
+        return g.spark.createDataFrame(list(multi_root_ecc(g, roots)[0].items()), "v bigint, ecc int")
+    if engine != "frame":
+        comps = settled(connected_components(g), "comps")
+        if engine == "local" or fits_tasks(g, comps):
+            return ecc_in_tasks(g, comps, lanes)
     path, last, first = new_path(g.spark, "ecc"), None, True
     while True:  # waves of roots in the order of their ids: the driver holds one wave
         rest = g.vertices if last is None else g.vertices.where(F.col("v") > last)
@@ -243,56 +381,51 @@ def eccentricities(g: EdgeGraph, roots: list[int] | None = None, engine: str = "
     return g.spark.createDataFrame([], "v bigint, ecc int") if first else g.spark.read.parquet(path)
 
 
-def summarise(g: EdgeGraph, comps: DataFrame, bound: int, largest: int | None, ends: tuple) -> DataFrame:
+def summarise(g: EdgeGraph, count: int, bound: int, largest: int | None, ends: tuple) -> DataFrame:
     """The result row.  A disconnected graph's diameter is infinite; the largest eccentricity
-    of any component, and that of the component with most vertices, are finite."""
-    count = comps.select("comp").distinct().count()
+    of any component, and that of the components with most vertices, are finite."""
     row = (g.name, g.n, g.m, count, count <= 1, float("inf") if count > 1 else float(bound) if g.n else None, bound if g.n else None, (bound if count == 1 else largest) if g.n else None, *ends)
     return g.spark.createDataFrame([row], RESULT)
 
 
-def exact_diameter(g: EdgeGraph, *, center: str = "max_degree", core_ball: bool = True, chains: bool = True, bound_ball: bool = True, order: str = "random", seed: int = 42, batch: int = 64, engine: str = "auto", method: str = "core_first", **frame_options) -> tuple[DataFrame, Run]:
+def exact_diameter(g: EdgeGraph, *, center: str = "max_degree", core_ball: bool = True, chains: bool = True, bound_ball: bool = True, order: str = "random", seed: int = 42, batch: int = 64, engine: str = "auto", method: str = "core_first", blocks: DataFrame | None = None, **frame_options) -> tuple[DataFrame, Run]:
     """The result row and the run.
 
-    engine: frame (tables, any size), local (a task a component), whole (one task), or auto
-    (whole where all half-edges are no more than LOCAL_HALF_EDGES, else frame).  method: of
-    the local engine."""
+    engine: frame (tables, any size), block (the same, searches by blocks of vertices, for
+    large diameters; blocks: v, block, equal ranges of ids where none are given), local (a task
+    a component), whole (one task for all), or auto (local where every component fits a task,
+    else frame).  method: of the local and whole engines."""
     o = local.Options(center, core_ball, chains, bound_ball, order, seed, batch)
     began = time.perf_counter()
-    if engine == "auto" and method != "core_first":
-        engine = "local"
-    if engine == "whole" or engine == "auto" and 2 * g.m <= LOCAL_HALF_EDGES:
-        return solve_whole(g, o, began)
+    if engine == "whole":
+        return solve_whole(g, o, began, method)
     comps = settled(connected_components(g), "comps")
+    if engine == "auto":
+        engine = "local" if method != "core_first" or fits_tasks(g, comps) else "frame"
     if engine == "local":
         rows = settled(solve_components(g, comps, method, o), "solved")
         total = rows.agg(
             F.max(F.struct("diam", -F.col("comp"), "endpoint_a", "endpoint_b")).alias("best"),
             F.max(F.struct("size", "diam")).alias("largest"),
+            F.count(F.lit(1)).alias("parts"),
             *[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("full_bfs", "core_ball_calls", "supersteps", "c_core_ball", "c_chain", "c_bound_ball", "c_evaluated")],
         ).first()
-        lone = g.vertices.where("deg = 0").agg(F.min("v")).first()[0]
-        ends = (total.best.endpoint_a, total.best.endpoint_b) if total.best else (lone, lone)
+        alone = g.vertices.where("deg = 0").agg(F.min("v").alias("first"), F.count(F.lit(1)).alias("many")).first()
+        ends = (total.best.endpoint_a, total.best.endpoint_b) if total.best else (alone.first, alone.first)
         run = Run(g.name, g.n, total.best.diam if total.best else 0, ends, total.full_bfs, total.core_ball_calls, total.supersteps)
+        run.components, run.top = total.parts + alone.many, total.largest.diam if total.largest else 0
         run.seconds = time.perf_counter() - began
         zero = g.n - sum(total[c] for c in ("c_core_ball", "c_chain", "c_bound_ball", "c_evaluated"))
         if method == "core_first" and g.n:
             run.shares = g.spark.createDataFrame([(k, v, 100.0 * v / g.n) for k, v in (("degree_0", zero), *((c, total[f"c_{c}"]) for c in ("core_ball", "chain", "bound_ball", "evaluated"))) if v], "cause string, vertices bigint, percent double")
-        return summarise(g, comps, run.bound, total.largest.diam if total.largest else 0, run.ends), run
-    run = core_first_frames(g, o, **frame_options)
-    largest = None
-    if comps.select("comp").distinct().limit(2).count() > 1:
-        top = component_sizes(g, comps).orderBy(F.desc("size"), "comp").first()
-        part = g if top.edges == 0 else None
-        if part is None:
-            from ..graph import induced_subgraph
-
-            part = induced_subgraph(g, comps.where(F.col("comp") == top.comp))
-        largest = core_first_frames(part, o).bound
-    return summarise(g, comps, run.bound, largest, run.ends), run
+        return summarise(g, run.components, run.bound, run.top, run.ends), run
+    if engine == "block" and blocks is None:
+        blocks = blocks_by_range(g, max(g.spark.sparkContext.defaultParallelism, -(-2 * g.m // BLOCK_HALF_EDGES)))
+    run = core_first_frames(g, o, comps, blocks=blocks if engine == "block" else None, **frame_options)
+    return summarise(g, run.components, run.bound, run.top, run.ends), run
 
 
-def solve_whole(g: EdgeGraph, o: local.Options, began: float) -> tuple[DataFrame, Run]:
+def solve_whole(g: EdgeGraph, o: local.Options, began: float, method: str = "core_first") -> tuple[DataFrame, Run]:
     """A graph of a checked size in one task: one job, no rounds."""
     if 2 * g.m > LOCAL_HALF_EDGES:
         raise ValueError("too many half-edges for one task")
@@ -302,7 +435,10 @@ def solve_whole(g: EdgeGraph, o: local.Options, began: float) -> tuple[DataFrame
     def run(table):
         src, dst, lone = (table.column(c).to_numpy() for c in ("src", "dst", "lone"))
         lg = local.LocalGraph(src[~lone], dst[~lone], src[lone])
-        best, ends, c, parts, largest = local.core_first_parts(lg, local.Options(**options))
+        if method == "core_first":
+            best, ends, c, parts, largest = local.core_first_parts(lg, local.Options(**options))
+        else:
+            best, ends, c, parts, largest = local.method_parts(lg, method)
         row = [best, *ends, parts, largest, c.full_bfs, c.ball_calls, c.supersteps, *(c.causes.get(k, 0) for k in causes)]
         return pa.Table.from_arrays([pa.array([x], pa.int64()) for x in row], names=names)
 
@@ -311,6 +447,7 @@ def solve_whole(g: EdgeGraph, o: local.Options, began: float) -> tuple[DataFrame
     r = rows.withColumn("one", F.lit(0)).groupBy("one").applyInArrow(run, ", ".join(f"{n} bigint" for n in names)).first()
     done = Run(g.name, g.n, r.best if r else 0, (r.a, r.b) if r else (None, None), r.full_bfs if r else 0, r.ball_calls if r else 0, r.supersteps if r else 0)
     done.seconds = time.perf_counter() - began
+    done.components, done.top = (r.parts, r.largest) if r else (0, None)
     if r:
         done.shares = g.spark.createDataFrame([(k, r[f"c_{k}"], 100.0 * r[f"c_{k}"] / g.n) for k in causes if r[f"c_{k}"]], "cause string, vertices bigint, percent double")
     count = r.parts if r else 0

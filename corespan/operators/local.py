@@ -81,11 +81,12 @@ class LocalGraph:
                 if alive >> i & 1:
                     ecc[i] = level
 
-    def all_ecc(self) -> np.ndarray:
-        out = np.zeros(self.n, dtype=np.int64)
-        for lo in range(0, self.n, 64):
-            some = list(range(lo, min(self.n, lo + 64)))
-            out[some] = self.many_ecc(some)[0]
+    def all_ecc(self, roots: np.ndarray | None = None) -> np.ndarray:
+        """Eccentricities of the roots (none: of all vertices), 64 at a time."""
+        roots = np.arange(self.n) if roots is None else roots
+        out = np.zeros(len(roots), dtype=np.int64)
+        for lo in range(0, len(roots), 64):
+            out[lo : lo + 64] = self.many_ecc(roots[lo : lo + 64].tolist())[0]
         return out
 
     def center(self, rule: str = "max_degree") -> int:
@@ -261,9 +262,13 @@ def core_first(g: LocalGraph, o: Options | None = None) -> tuple[int, tuple[int,
         if best > bound:
             bound, end = best, int(roots[int(got.argmax())])
             c.ball_calls += o.core_ball and bound // 2 > old // 2
+        open_ = len(active) - len(roots)
         if o.bound_ball:
             learn(np.array(roots), old)
-        batch = min(o.batch, batch * 2)
+            open_ = int(((ecc < 0) & ~gone & ~in_ball() & (ub > bound)).sum())
+        # while balls take out more than is searched, small batches waste fewer searches
+        if len(active) - len(roots) - open_ <= 4 * len(roots):
+            batch = min(o.batch, batch * 2)
     searched = (ecc >= 0) & (g.deg > 0)
     c.causes = {"degree_0": int((g.deg == 0).sum()), "evaluated": int(searched.sum())}
     left = ~searched & (g.deg > 0)
@@ -308,6 +313,24 @@ def core_first_parts(g: LocalGraph, o: Options | None = None) -> tuple[int, tupl
     return max(best, 0), ends, c, len(parts) + lone, largest
 
 
+def method_parts(g: LocalGraph, method: str) -> tuple[int, tuple[int, int], Counts, int, int]:
+    """A baseline, component by component; the same figures, but no ends."""
+    best, largest, c = 0, 0, Counts()
+    parts = g.components()
+    for part in parts:
+        value, one = globals()[method](part)
+        c.full_bfs, c.supersteps, best = c.full_bfs + one.full_bfs, c.supersteps + one.supersteps, max(best, value)
+        largest = max(largest, value) if part.n == parts[0].n else largest
+    return best, (-1, -1), c, len(parts) + int((g.deg == 0).sum()), largest
+
+
+def bound_balls_only(g: LocalGraph) -> tuple[int, Counts]:
+    """The method without a centre of its own: a sweep from the first vertex, then bound balls
+    alone.  What the core and the chains add is what it lacks."""
+    value, _, c = core_first(g, Options(center="first_id", core_ball=False, chains=False))
+    return value, c
+
+
 def all_pairs(g: LocalGraph) -> tuple[int, Counts]:
     return int(g.all_ecc().max(initial=0)), Counts(full_bfs=g.n)
 

@@ -18,12 +18,12 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..graph import EdgeGraph
-from ..lineage import settled
-from .bfs import level_bfs, small, spread_bounds
+from ..lineage import forget, settled, settled_with
+from .bfs import level_bfs, spread_bounds
 
 
-def core_radius(bound: int) -> int:
-    return bound // 2
+def core_radius(bound: int | Column) -> int | Column:
+    return F.floor(bound / 2) if isinstance(bound, Column) else bound // 2
 
 
 def in_core_ball(bound: int) -> Column:
@@ -58,12 +58,15 @@ def find_chains(g: EdgeGraph) -> DataFrame:
     walk = settled(g.half_edges.join(tips.withColumnRenamed("v", "src"), "src", "left_semi").select(F.col("src").alias("tip"), F.col("src").alias("a"), F.col("dst").alias("b"), F.lit(1).alias("hops")), "walk")
     for _ in range(max(1, math.ceil(math.log2(max(2, g.n)))) + 1):
         jump = follow.select("a", "b", "na", "nb", F.col("hops").alias("more"))
-        new = settled(walk.join(jump, ["a", "b"], "left").select("tip", F.coalesce("na", "a").alias("a"), F.coalesce("nb", "b").alias("b"), (F.col("hops") + F.coalesce("more", F.lit(0))).alias("hops"), F.col("more").isNotNull().alias("moved")), "walk")
+        new = walk.join(jump, ["a", "b"], "left").select("tip", F.coalesce("na", "a").alias("a"), F.coalesce("nb", "b").alias("b"), (F.col("hops") + F.coalesce("more", F.lit(0))).alias("hops"), F.col("more").isNotNull().alias("moved"))
+        past, (new, seen) = walk, settled_with(new, "walk", moved=F.count(F.when(F.col("moved"), 1)))
+        forget(past)
         walk = new.drop("moved")
-        if new.where("moved").isEmpty():
+        if not seen["moved"]:
             break
         far = follow.select(F.col("a").alias("na"), F.col("b").alias("nb"), F.col("na").alias("fa"), F.col("nb").alias("fb"), F.col("hops").alias("more"))
-        follow = settled(follow.join(far, ["na", "nb"], "left").select("a", "b", F.coalesce("fa", "na").alias("na"), F.coalesce("fb", "nb").alias("nb"), (F.col("hops") + F.coalesce("more", F.lit(0))).alias("hops")), "follow")
+        past, follow = follow, settled(follow.join(far, ["na", "nb"], "left").select("a", "b", F.coalesce("fa", "na").alias("na"), F.coalesce("fb", "nb").alias("nb"), (F.col("hops") + F.coalesce("more", F.lit(0))).alias("hops")), "follow")
+        forget(past)
     return walk.join(tips.select(F.col("v").alias("b"), F.lit(True).alias("t")), "b", "left").select("tip", F.col("b").alias("end"), "hops", F.coalesce("t", F.lit(False)).alias("end_is_tip"))
 
 
@@ -71,32 +74,19 @@ def prune_chains(g: EdgeGraph, chains: DataFrame) -> tuple[DataFrame, DataFrame]
     """Vertices (v) that a chain's tip stands for, and the tips that are kept.
 
     Budgets spread from the ends: an end has as many steps as its longest chain, a neighbour
-    one less, and a vertex keeps the most it gets.  A tip goes if a longer chain (or as long
-    a one, with a smaller tip) shares its end, or if another end's budget covers its own."""
+    one less, and a vertex keeps the most it gets.  What is missing from the longest chain of
+    all grows by one a step, so this is a spread of bounds.  A tip goes if a longer chain (or
+    as long a one, with a smaller tip) shares its end, or if another end's budget covers its
+    own: a neighbour of its end then has one step less than the end, or more."""
     proper = chains.where("not end_is_tip")
     best = proper.groupBy("end").agg(F.max_by(F.struct("tip", "hops"), F.struct("hops", -F.col("tip"))).alias("w"))
-    ends = settled(best.select(F.col("end").alias("v"), F.col("w.hops").alias("res"), F.col("w.tip").alias("winner")), "ends")
-    reach = settled(ends.select("v", "res"), "budget")
-    inbound = None
-    front = reach
-    while True:
-        rows = front.count()
-        if not rows:
-            break
-        sent = g.half_edges.join(small(front.where("res > 0").withColumnRenamed("v", "src"), rows), "src").groupBy(F.col("dst").alias("v")).agg((F.max("res") - 1).alias("got"))
-        sent = settled(sent, "sent")
-        at_ends = sent.join(ends.select("v"), "v", "left_semi")
-        inbound = at_ends if inbound is None else inbound.unionAll(at_ends)
-        front = settled(sent.join(reach, "v", "left").where("res is null or got > res").select("v", F.col("got").alias("res")), "budget")
-        reach = settled(reach.unionAll(front).groupBy("v").agg(F.max("res").alias("res")), "budget")
-    empty = g.spark.createDataFrame([], "v bigint")
-    if inbound is None:
-        covered = empty
-        kept = empty
-    else:
-        over = inbound.groupBy("v").agg(F.max("got").alias("got")).join(ends, "v").where("got >= res")
-        kept = ends.join(over.select("v"), "v", "left_anti").select(F.col("winner").alias("v"))
-        covered = reach.select("v").unionAll(proper.select(F.col("tip").alias("v"))).distinct().join(kept, "v", "left_anti")
+    ends, seen = settled_with(best.select(F.col("end").alias("v"), F.col("w.hops").alias("res"), F.col("w.tip").alias("winner")), "ends", most=F.max("res"))
+    most = seen.get("most") or 0
+    reach = spread_bounds(g, ends.select("v", (F.lit(most) - F.col("res")).alias("start")), most)[0]
+    near = g.half_edges.join(ends.withColumnRenamed("v", "src"), "src").select("src", "dst", "res").join(reach.withColumnRenamed("v", "dst"), "dst")
+    over = near.where(F.lit(most) - F.col("ub") - 1 >= F.col("res")).select(F.col("src").alias("v")).distinct()
+    kept = ends.join(over, "v", "left_anti").select(F.col("winner").alias("v"))
+    covered = reach.select("v").unionAll(proper.select(F.col("tip").alias("v"))).distinct().join(kept, "v", "left_anti")
     # a path on its own: both ends are tips, the smaller one stays
     paths = chains.where("end_is_tip")
     kept_paths = paths.where("tip < end").select(F.col("tip").alias("v"))

@@ -12,7 +12,9 @@ CAUSES = ("degree_0", "core_ball", "chain", "bound_ball", "component", "evaluate
 
 
 def initial_state(g: EdgeGraph, dist_u: DataFrame, chain_pruned: DataFrame | None, kept_tips: DataFrame | None, dropped: DataFrame | None = None) -> DataFrame:
-    """v, deg, dist_u, ub, ecc, chain_pruned, is_kept_tip, dropped."""
+    """v, deg, dist_u, ub, ecc, chain_pruned, is_kept_tip, dropped.
+
+    dist_u: v, dist from the centre of its component."""
     flag = lambda df, name: df.select("v").distinct().withColumn(name, F.lit(True)) if df is not None else None
     state = g.vertices.join(dist_u.select("v", F.col("dist").alias("dist_u")), "v", "left")
     for df, name in ((chain_pruned, "chain_pruned"), (kept_tips, "is_kept_tip"), (dropped, "dropped")):
@@ -21,18 +23,22 @@ def initial_state(g: EdgeGraph, dist_u: DataFrame, chain_pruned: DataFrame | Non
     return state.select("v", "deg", "dist_u", F.lit(None).cast("int").alias("ub"), F.when(F.col("deg") == 0, 0).cast("int").alias("ecc"), "chain_pruned", "is_kept_tip", "dropped")
 
 
-def is_active(bound: int, core_ball: bool = True) -> Column:
-    """Whether a vertex may still be more eccentric than ``bound``.  A kept tip stands for
-    vertices inside the ball, too, so the ball does not take it."""
+def is_active(bound: int | Column, core_ball: bool = True) -> Column:
+    """Whether a vertex may still be more eccentric than ``bound`` (its own, if a column).  A
+    kept tip stands for vertices inside the ball, too, so the ball does not take it."""
     out = F.col("ecc").isNull() & ~F.col("chain_pruned") & ~F.col("dropped")
     if core_ball:
-        out &= F.col("is_kept_tip") | F.col("dist_u").isNull() | (F.col("dist_u") > core_radius(bound))
+        out &= outside_ball(bound)
     return out & (F.coalesce(F.col("ub"), F.lit(2**31 - 1)) > bound)
 
 
-def cause(bound: int, core_ball: bool = True) -> Column:
+def outside_ball(bound: int | Column) -> Column:
+    return F.col("is_kept_tip") | F.col("dist_u").isNull() | (F.col("dist_u") > core_radius(bound))
+
+
+def cause(bound: int | Column, core_ball: bool = True) -> Column:
     """Why a vertex needs no (more) search, the first reason counting."""
-    ball = F.col("dist_u").isNotNull() & (F.col("dist_u") <= core_radius(bound)) & ~F.col("is_kept_tip") & F.lit(core_ball)
+    ball = ~outside_ball(bound) & F.lit(core_ball)
     return (
         F.when(F.col("deg") == 0, "degree_0")
         .when(F.col("searched"), "evaluated")
@@ -44,7 +50,7 @@ def cause(bound: int, core_ball: bool = True) -> Column:
     )
 
 
-def pruning_shares(state: DataFrame, bound: int, core_ball: bool = True) -> DataFrame:
+def pruning_shares(state: DataFrame, bound: int | Column, core_ball: bool = True) -> DataFrame:
     """cause, vertices, percent: shares that sum to 100."""
     rows = state.withColumn("searched", F.col("ecc").isNotNull() & (F.col("deg") > 0)).select(cause(bound, core_ball).alias("cause"))
     from pyspark.sql import Window
@@ -53,12 +59,12 @@ def pruning_shares(state: DataFrame, bound: int, core_ball: bool = True) -> Data
     return counts.select("cause", "vertices", (100.0 * F.col("vertices") / F.sum("vertices").over(Window.partitionBy())).alias("percent"))
 
 
-def next_roots(state: DataFrame, bound: int, k: int, order: str, seed: int, core_ball: bool = True) -> list[int]:
-    """The k active vertices that come first in the order: a bounded top-k."""
+def first_in_order(active: DataFrame, k: int, order: str, seed: int) -> list:
+    """The k vertices (v, top) that come first in the order: a bounded top-k."""
     keys = {
         "random": [F.xxhash64("v", F.lit(seed)), "v"],
         "id": ["v"],
         "ub": [F.desc_nulls_first("ub"), "deg", "v"],
         "low_degree": ["deg", "v"],
     }[order]
-    return [r.v for r in state.where(is_active(bound, core_ball)).orderBy(*keys).limit(k).select("v").collect()]
+    return active.orderBy(*keys).limit(k).select("v", "top").collect()

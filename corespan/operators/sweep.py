@@ -19,9 +19,10 @@ def pick_center(g: EdgeGraph, rule: str = "max_degree") -> int | None:
     return some.agg(F.max_by("v", F.struct("deg", -F.col("v")))).first()[0]
 
 
-def component_centers(comps: DataFrame, g: EdgeGraph) -> DataFrame:
+def component_centers(comps: DataFrame, g: EdgeGraph, rule: str = "max_degree") -> DataFrame:
     """comp, v: the centre of each component."""
-    return comps.join(g.vertices, "v").groupBy("comp").agg(F.max_by("v", F.struct("deg", -F.col("v"))).alias("v"))
+    best = F.min("v") if rule == "first_id" else F.max_by("v", F.struct("deg", -F.col("v")))
+    return comps.join(g.vertices, "v").groupBy("comp").agg(best.alias("v"))
 
 
 @dataclass

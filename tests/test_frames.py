@@ -4,7 +4,8 @@ import pytest
 from graphs import FIGURES, adjacency, all_ecc, distances, random_graph
 from pyspark.sql import functions as F
 
-from corespan.graph import build_graph, induced_subgraph, is_symmetric, salted
+from corespan.graph import build_graph, induced_subgraph, is_symmetric
+from corespan.lineage import settled
 from corespan.operators import bfs, components, diameter, local, prune, state, sweep
 
 
@@ -22,7 +23,6 @@ def test_edges_are_cleaned(spark):
     g, adj = frame(spark, [(1, 2), (2, 1), (1, 2), (3, 3), (None, 4), (5, None), (2, 6)], [9, 2])
     assert (g.n, g.m) == (4, 2) and pairs(g.vertices) == {1: 1, 2: 2, 6: 1, 9: 0}
     assert is_symmetric(g.half_edges).first().unmatched == 0
-    assert salted(g.half_edges, 1).where("src = 2").select("salt").distinct().count() <= 2
     part = induced_subgraph(g, spark.createDataFrame([(1,), (2,), (9,)], "v bigint"))
     assert (part.n, part.m) == (3, 1)
 
@@ -140,10 +140,74 @@ def test_resume(spark, tmp_path):
 def test_plans(spark):
     g, _ = frame(spark, FIGURES["lattice"][0])
     front = spark.createDataFrame([(7,)], "v bigint")
-    plan = bfs.expand_frontier(g.half_edges, front, 1)._jdf.queryExecution().executedPlan().toString()
+    plan = bfs.expand_frontier(g, front, 1)._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin" in plan and "InMemoryTableScan" in plan
     s = sweep.double_sweep(g)
     frames = state.initial_state(g, s.from_center.dist, None, None)
     with_ball = frames.where(state.is_active(s.bound, True))._jdf.queryExecution().optimizedPlan().toString()
     without = frames.where(state.is_active(s.bound, False))._jdf.queryExecution().optimizedPlan().toString()
     assert with_ball.count("Join") == without.count("Join")  # the ball is a filter
+
+
+def test_half_edges_stay_where_they_are(spark, monkeypatch):
+    """A frontier too large to broadcast is dealt out; the half-edges, hubs in pieces, are not."""
+    monkeypatch.setattr("corespan.graph.BROADCAST_ROWS", 0)
+    edges = [(0, i) for i in range(1, 40)] + [(i, i + 100) for i in range(1, 40)]
+    table = spark.createDataFrame(edges, "a bigint, b bigint")
+    parts = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    for hub_degree in (1000, 7):
+        g, adj = build_graph(table, "star", parts=parts, hub_degree=hub_degree), adjacency(edges)
+        assert (g.n, g.m) == (79, 78) and (g.hubs is None) == (hub_degree == 1000)
+        if g.hubs is not None:
+            assert g.half_edges.where("src = 0").select("piece").distinct().count() == 6
+            assert g.half_edges.groupBy("src", "piece").count().agg(F.max("count")).first()[0] < 20
+        front = settled(spark.createDataFrame([(0,), (3,)], "v bigint"), "front")
+        plan = plan_nodes(spark, bfs.around(g, front.withColumnRenamed("v", "src"), 2))
+        assert plan.count("Exchange") == 1 and any("Scan In-memory" in x or "InMemoryTableScan" in x for x in plan)
+        assert pairs(bfs.level_bfs(g, 5).dist) == distances(adj, 5)
+        assert bfs.multi_root_ecc(g, [0, 5, 101])[0] == {v: max(distances(adj, v).values()) for v in (0, 5, 101)}
+
+
+def plan_nodes(spark, df):
+    """Names of the plan's nodes, without those of how cached tables came about."""
+
+    def walk(node):
+        yield node.nodeName()
+        for i in range(node.children().size()):
+            yield from walk(node.children().apply(i))
+
+    spark.conf.set("spark.sql.adaptive.enabled", "false")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        return list(walk(df._jdf.queryExecution().executedPlan()))
+    finally:
+        spark.conf.unset("spark.sql.adaptive.enabled")
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+@pytest.mark.parametrize("seed", [3, 21])
+@pytest.mark.parametrize("engine", ["frame", "block"])
+def test_components_of_all_kinds(spark, seed, engine):
+    """Each component has a ball of its own, and the largest its own diameter: here it is not
+    the one with the longest path."""
+    edges = random_graph(seed) + [(100 + i, 101 + i) for i in range(12)] + [(200, 201), (300, 301), (301, 302), (302, 300)]
+    g, adj = frame(spark, edges, [400, 401])
+    ecc = all_ecc(adj)
+    comps = {}
+    for v in adj:
+        comps.setdefault(min(distances(adj, v)), []).append(v)
+    most = max(map(len, comps.values()))
+    row, run = diameter.exact_diameter(g, engine=engine, batch=4)
+    r = row.first()
+    assert r.max_component_diameter == max(ecc.values()) == ecc[r.endpoint_a] == ecc[r.endpoint_b]
+    assert r.largest_component_diameter == max(ecc[v] for vs in comps.values() if len(vs) == most for v in vs)
+    assert r.components == len(comps) and abs(run.shares.agg(F.sum("percent")).first()[0] - 100) < 1e-9
+    assert run.shares.where("cause = 'active'").count() == 0
+
+
+@pytest.mark.parametrize("name", ["lattice", "torus", "cycle_even"])
+def test_block_engine(spark, name):
+    edges, want = FIGURES[name]
+    g, _ = frame(spark, edges)
+    row, run = diameter.exact_diameter(g, engine="block", batch=8, bound_mode="full" if name == "torus" else "ball")
+    assert row.first().max_component_diameter == want and run.shares.where("cause = 'active'").count() == 0
