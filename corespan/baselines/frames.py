@@ -1,8 +1,7 @@
 """The methods to compare with, on tables: for graphs beyond what a task holds.
 
 Their in-task versions are in ``operators.local``; all give the exact value, but for the
-double-sweep estimate.  They look at the component of the centre; others are passed one by
-one as induced subgraphs.
+double-sweep estimate, and look at all components.
 """
 
 from __future__ import annotations
@@ -13,8 +12,10 @@ from pyspark.sql import functions as F
 from ..graph import EdgeGraph
 from ..lineage import settled
 from ..operators.bfs import level_bfs, multi_root_ecc
+from ..operators.components import connected_components
 from ..operators.diameter import Run, eccentricities
-from ..operators.sweep import double_sweep, pick_center
+from ..operators.sweep import component_centers, double_sweep
+from ..operators.theory import all_pairs_frame  # noqa: F401
 
 
 def all_pairs(g: EdgeGraph) -> Run:
@@ -23,24 +24,13 @@ def all_pairs(g: EdgeGraph) -> Run:
     return Run(g.name, g.n, int(ecc.agg(F.max("ecc")).first()[0] or 0), (None, None), full_bfs=g.n)
 
 
-def all_pairs_frame(g: EdgeGraph, most: int = 1000) -> DataFrame:
-    """(a, b, d) of all pairs that reach each other, grown a step at a time.  n*n rows."""
-    seen = settled(g.vertices.select(F.col("v").alias("a"), F.col("v").alias("b"), F.lit(0).alias("d")), "pairs")
-    front = seen
-    for d in range(1, most + 1):
-        step = front.select("a", F.col("b").alias("src")).join(g.half_edges, "src").select("a", F.col("dst").alias("b")).distinct()
-        front = settled(step.join(seen, ["a", "b"], "left_anti").withColumn("d", F.lit(d)), "pairs")
-        if front.isEmpty():
-            break
-        seen = settled(seen.unionAll(front), "pairs")
-    return seen
-
-
-def fringe_descent(g: EdgeGraph, center: int | None = None, wave: int = 256) -> Run:
-    """Levels of the centre's search from the farthest inward, all their vertices evaluated;
-    ends as soon as the best exceeds twice the next level."""
-    first = level_bfs(g, pick_center(g) if center is None else center)
-    run = Run(g.name, g.n, first.ecc, (None, None), full_bfs=1, supersteps=first.ecc)
+def fringe_descent(g: EdgeGraph, wave: int = 256) -> Run:
+    """Levels of the search from each component's centre, from the farthest inward, all their
+    vertices evaluated; ends as soon as the best exceeds twice the next level.  All components
+    at once: one search serves all centres, and vertices of two levels' depth are no farther
+    apart than their sum, in whichever component."""
+    first = level_bfs(g, component_centers(connected_components(g), g).select("v"))
+    run = Run(g.name, g.n, first.ecc, (None, None), full_bfs=first.sizes[0] if first.sizes else 0, supersteps=first.ecc)
     for level in range(first.ecc, 0, -1):
         last = None
         while True:  # the fringe in waves, so that the driver holds a few ids

@@ -326,7 +326,7 @@ def solve_groups(rows: DataFrame, method: str = "core_first", options: local.Opt
         if method == "core_first":
             best, ends, c = local.core_first(lg, local.Options(**o))
         else:
-            best, c = getattr(local, method)(lg)
+            best, c = local.METHODS[method](lg)
         causes = [c.causes.get(k, 0) for k in ("degree_0", "core_ball", "chain", "bound_ball", "evaluated")]
         row = [key[0].as_py(), lg.n, len(lg.to) // 2, best, *ends, c.full_bfs, c.ball_calls, c.supersteps, *causes]
         return pa.Table.from_arrays([pa.array([x], pa.int64()) for x in row], names=names)

@@ -318,7 +318,7 @@ def method_parts(g: LocalGraph, method: str) -> tuple[int, tuple[int, int], Coun
     best, largest, c = 0, 0, Counts()
     parts = g.components()
     for part in parts:
-        value, one = globals()[method](part)
+        value, one = METHODS[method](part)
         c.full_bfs, c.supersteps, best = c.full_bfs + one.full_bfs, c.supersteps + one.supersteps, max(best, value)
         largest = max(largest, value) if part.n == parts[0].n else largest
     return best, (-1, -1), c, len(parts) + int((g.deg == 0).sum()), largest
@@ -406,3 +406,6 @@ def interval_bounds(g: LocalGraph) -> tuple[int, Counts]:
         up[seen] = np.minimum(up[seen], e + d[seen])
         low[v] = up[v] = e
         best = max(best, int(low.max()))
+
+
+METHODS = {f.__name__: f for f in (all_pairs, fringe_descent, upper_bound_sweep, interval_bounds, bound_balls_only)}

@@ -36,6 +36,16 @@ COMPS = """cc(v, comp) USING KEY (v) AS (SELECT v, v FROM vs
 SWEEP = (bfs("du", CENTER), "far AS (SELECT min(v) AS v FROM du WHERE dist = (SELECT max(dist) FROM du))", bfs("dw", "SELECT v FROM far"))
 
 
+#: The core ball of each component (needs PAIRS, ECC and COMPS): its centre, a vertex farthest
+#: from that, the larger of their eccentricities, and what lies within half of it.
+BALLS = (
+    "ctr AS (SELECT comp, arg_max(v, row(deg, -v)) AS c FROM cc JOIN vs USING (v) GROUP BY comp)",
+    "far AS (SELECT comp, arg_min(ap.v, row(-ap.d, ap.v)) AS f FROM ctr JOIN ap ON ap.r = c GROUP BY comp)",
+    "bnd AS (SELECT comp, c, greatest(x.ecc, y.ecc) AS b FROM ctr JOIN far USING (comp) JOIN ec x ON x.v = c JOIN ec y ON y.v = f)",
+    "ball AS (SELECT comp, ap.v FROM bnd JOIN ap ON ap.r = c WHERE ap.d <= b // 2)",
+)
+
+
 def max_ecc(name: str) -> str:
     return graph(name, PAIRS) + "SELECT max(d)::BIGINT AS diameter FROM ap"
 

@@ -3,6 +3,7 @@ with the SQL of their answers where SQL can give them."""
 
 from __future__ import annotations
 
+import time
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -14,8 +15,7 @@ from ..graph import induced_subgraph, is_symmetric
 from ..operators import bfs, prune, state, sweep, theory
 from ..operators.blockwise import block_distances, blocks_by_range
 from ..operators.components import component_sizes, connected_components
-from ..operators.diameter import eccentricities, exact_diameter, metrics_row, solve_components
-from ..operators.local import Options
+from ..operators.diameter import eccentricities, exact_diameter, metrics_row
 from ..plans import oracle as O
 from ..plans import sql_surface
 from ..sources.builders import BUILDERS, load, sid
@@ -73,10 +73,13 @@ query(
 )(lambda s, d: is_symmetric(load(s, d, "ship_mesh").half_edges))
 
 
-@query("induced_subgraph", O.graph("cust_part") + "SELECT src, dst FROM he WHERE src % 2 = 0 AND dst % 2 = 0")
+@query("induced_subgraph", O.graph("page_links", O.COMPS) + "SELECT src, dst FROM he JOIN cc ON cc.v = he.src WHERE comp = (SELECT comp FROM cc GROUP BY comp ORDER BY count(*) DESC, comp LIMIT 1)")
 def _induced(s, d):
-    g = load(s, d, "cust_part")
-    return induced_subgraph(g, g.vertices.where("v % 2 = 0")).half_edges
+    """The largest component as a graph of its own."""
+    g = load(s, d, "page_links")
+    comps = connected_components(g)
+    top = comps.groupBy("comp").count().orderBy(F.desc("count"), "comp").limit(1)
+    return induced_subgraph(g, comps.join(top, "comp", "left_semi")).half_edges
 
 
 query("isolated_vertices", O.graph("near_dup") + "SELECT v FROM vs WHERE deg = 0")(lambda s, d: load(s, d, "near_dup").vertices.where("deg = 0").select("v"))
@@ -101,10 +104,15 @@ def _blockwise(s, d):
     return block_distances(g, g.vertices.agg(F.min("v")).first()[0], blocks_by_range(g, 8))[0]
 
 
-@query("multi_root_ecc", O.graph("user_key", O.PAIRS) + "SELECT r AS v, max(d) AS ecc FROM ap WHERE r IN (SELECT v FROM vs ORDER BY v LIMIT 100) GROUP BY r")
-def _multi(s, d):
+query("multi_root_ecc", O.graph("page_links", O.PAIRS) + "SELECT r AS v, max(d) AS ecc FROM ap GROUP BY r")(lambda s, d: eccentricities(load(s, d, "page_links"), engine="frame", wave=256))
+query("eccentricities_in_lanes", O.graph("part_grid", O.PAIRS) + "SELECT r AS v, max(d) AS ecc FROM ap GROUP BY r")(lambda s, d: eccentricities(load(s, d, "part_grid"), engine="local", lanes=8))
+
+
+@query("wave_bounds", O.graph("user_key", O.PAIRS, O.ECC, "rs AS (SELECT v AS r, ecc FROM ec ORDER BY v LIMIT 5)") + "SELECT ap.v, min(ap.d + rs.ecc)::INT AS ub FROM ap JOIN rs USING (r) GROUP BY ap.v")
+def _wave_bounds(s, d):
+    """Upper bounds that a wave of five searches gives all vertices, without a search of their own."""
     g = load(s, d, "user_key")
-    return eccentricities(g, [r.v for r in g.vertices.orderBy("v").limit(100).collect()])
+    return bfs.Wave(g, [r.v for r in g.vertices.where("deg > 0").orderBy("v").limit(5).collect()]).bounds()
 
 
 query("neighbourhood_function", O.graph("user_key", O.bfs("du", O.CENTER)) + "SELECT dist AS level, count(*)::BIGINT AS size, (sum(count(*)) OVER (ORDER BY dist))::BIGINT AS reached FROM du GROUP BY dist")(
@@ -131,7 +139,11 @@ for _g in ("user_key", "page_links"):
 
 query("periphery", O.graph("part_grid", O.PAIRS, O.ECC) + "SELECT v, ecc FROM ec WHERE ecc = (SELECT max(ecc) FROM ec)")(lambda s, d: theory.periphery(eccentricities(load(s, d, "part_grid"))))
 
-query("theorem_checks", "SELECT unnest(['neighbours', 'periphery', 'radius', 'core']) AS name, 0::BIGINT AS violations")(lambda s, d: theory.check_theorems(load(s, d, "page_links")))
+query("theorem_checks", O.graph("page_links", O.PAIRS, O.ECC, O.COMPS, *O.BALLS) + """SELECT 'neighbours' AS name, count(*)::BIGINT AS violations FROM he JOIN ec x ON x.v = he.src JOIN ec y ON y.v = he.dst WHERE abs(x.ecc - y.ecc) > 1
+UNION ALL SELECT 'periphery', count(*) FROM (SELECT comp, max(ecc) AS top, list(ecc) AS all_ FROM ec JOIN cc USING (v) GROUP BY comp) WHERE top > 0 AND len(list_filter(all_, lambda x: x = top)) < 2
+UNION ALL SELECT 'radius', count(*) FROM (SELECT min(ecc) AS radius, max(ecc) AS top FROM ec JOIN cc USING (v) GROUP BY comp) WHERE 2 * radius < top
+UNION ALL SELECT 'ball_pairs', count(*) FROM ball x JOIN ball y USING (comp) JOIN ap ON ap.r = x.v AND ap.v = y.v JOIN bnd USING (comp) WHERE ap.d > bnd.b
+UNION ALL SELECT 'ball_vertices', count(*) FROM ball""")(lambda s, d: theory.check_theorems(load(s, d, "page_links")))
 
 # ---------------------------------------------------------------- bounds and pruning
 
@@ -177,11 +189,21 @@ for _g in ("conv_comb", "page_links", "event_paths", "ship_mesh"):
     query(f"chains_{_g}", O.graph(_g, CHAINS) + 'SELECT w.tip, w.v AS "end", w.hops, vs.deg = 1 AS end_is_tip FROM wk w JOIN vs USING (v) WHERE vs.deg <> 2')(lambda s, d, g=_g: prune.find_chains(load(s, d, g)))
 
 
-@query("chain_survivors")
-def _survivors(s, d):
-    g = load(s, d, "conv_comb")
-    gone, kept = prune.prune_chains(g, prune.find_chains(g))
-    return gone.withColumn("kept", F.lit(False)).unionAll(kept.withColumn("kept", F.lit(True)))
+SURVIVORS = (
+    CHAINS, O.PAIRS,
+    "ch AS (SELECT w.tip, w.v AS e, w.hops, vs.deg = 1 AS lone FROM wk w JOIN vs USING (v) WHERE vs.deg <> 2)",
+    "best AS (SELECT e, max(hops) AS hops, arg_min(tip, row(-hops, tip)) AS tip FROM ch WHERE NOT lone GROUP BY e)",
+    "reach AS (SELECT DISTINCT a.v FROM best b JOIN ap a ON a.r = b.e WHERE b.hops >= a.d)",
+    "beaten AS (SELECT b.e FROM best b JOIN best c ON c.e <> b.e JOIN ap a ON a.r = c.e AND a.v = b.e WHERE c.hops - a.d >= b.hops)",
+    "won AS (SELECT tip AS v FROM best WHERE e NOT IN (SELECT e FROM beaten))",
+)
+for _g in ("conv_comb", "page_links"):
+
+    @query(f"chain_survivors_{_g}", O.graph(_g, *SURVIVORS) + "SELECT v, true AS kept FROM won UNION ALL SELECT tip, true FROM ch WHERE lone AND tip < e UNION ALL (SELECT v, false FROM reach UNION SELECT tip, false FROM ch WHERE NOT lone UNION SELECT tip, false FROM ch WHERE lone AND tip > e EXCEPT SELECT v, false FROM won)")
+    def _survivors(s, d, g=_g):
+        g = load(s, d, g)
+        gone, kept = prune.prune_chains(g, prune.find_chains(g))
+        return gone.withColumn("kept", F.lit(False)).unionAll(kept.withColumn("kept", F.lit(True)))
 
 
 @query("bound_ball", O.graph("user_key", O.bfs("du", O.CENTER), "x AS (SELECT max(dist) AS ecc FROM du)") + "SELECT v, (dist + x.ecc)::INT AS ub FROM du, x WHERE dist + x.ecc <= x.ecc + 1")
@@ -218,26 +240,50 @@ def result(pair) -> DataFrame:
     return pair[0].select(*RESULT)
 
 
-for _g in ("geo_tree", "part_grid", "part_trimesh", "page_links", "conv_comb", "user_key", "doc_hub", "knn_graph", "near_dup", "rmat_keys", "label_graph", "part_supp"):
-    query(f"exact_diameter_{_g}", O.diameter(_g))(lambda s, d, g=_g: result(exact_diameter(load(s, d, g))))
+for _g in ("geo_tree", "part_grid", "part_trimesh", "page_links", "conv_comb", "user_key", "doc_hub", "knn_graph", "near_dup", "rmat_keys", "label_graph", "part_supp", "cust_part", "copurchase"):
+    query(f"exact_diameter_{_g}", O.diameter(_g))(lambda s, d, g=_g: result(exact_diameter(load(s, d, g), engine="local")))
 
 query(
     "exact_diameter_event_paths",
     "SELECT count(*)::BIGINT AS n, (count(*) - count(DISTINCT user_id))::BIGINT AS m, count(DISTINCT user_id)::BIGINT AS components, count(DISTINCT user_id) = 1 AS is_connected, (SELECT max(c) - 1 FROM (SELECT count(*) AS c FROM events GROUP BY user_id))::BIGINT AS max_component_diameter FROM events",
-)(lambda s, d: result(exact_diameter(load(s, d, "event_paths"))))
+)(lambda s, d: result(exact_diameter(load(s, d, "event_paths"), engine="local")))
 query(
     "exact_diameter_cust_order",
     "SELECT (count(*) + count(DISTINCT o_custkey))::BIGINT AS n, count(*)::BIGINT AS m, count(DISTINCT o_custkey)::BIGINT AS components, count(DISTINCT o_custkey) = 1 AS is_connected, (SELECT CASE WHEN max(c) > 1 THEN 2 ELSE 1 END FROM (SELECT count(*) AS c FROM orders GROUP BY o_custkey))::BIGINT AS max_component_diameter FROM orders",
-)(lambda s, d: result(exact_diameter(load(s, d, "cust_order"))))
+)(lambda s, d: result(exact_diameter(load(s, d, "cust_order"), engine="local")))
 query(
     "exact_diameter_part_cycle",
     "SELECT count(*)::BIGINT AS n, count(*)::BIGINT AS m, 1::BIGINT AS components, true AS is_connected, (count(*) // 2)::BIGINT AS max_component_diameter FROM part",
-)(lambda s, d: result(exact_diameter(load(s, d, "part_cycle"))))
-for _g in ("cust_part", "copurchase", "order_part", "order_supp", "ship_mesh", "event_road"):
-    query(f"exact_diameter_{_g}")(lambda s, d, g=_g: result(exact_diameter(load(s, d, g))))
-
-query("exact_diameter_frame", O.diameter("user_key"))(lambda s, d: result(exact_diameter(load(s, d, "user_key"), engine="frame")))
+)(lambda s, d: result(exact_diameter(load(s, d, "part_cycle"), engine="local")))
+for _g in ("order_part", "order_supp", "ship_mesh", "event_road"):
+    query(f"exact_diameter_{_g}")(lambda s, d, g=_g: result(exact_diameter(load(s, d, g), engine="local")))
+for _g in ("page_links", "part_grid", "user_key"):
+    query(f"exact_diameter_whole_{_g}", O.diameter(_g))(lambda s, d, g=_g: result(exact_diameter(load(s, d, g), engine="whole")))
+for _g in ("user_key", "page_links", "copurchase", "geo_tree", "doc_hub", "rmat_keys"):
+    query(f"exact_diameter_frame_{_g}", O.diameter(_g))(lambda s, d, g=_g: result(exact_diameter(load(s, d, g), engine="frame")))
+for _g in ("part_grid", "part_trimesh", "conv_comb"):
+    query(f"exact_diameter_block_{_g}", O.diameter(_g))(lambda s, d, g=_g: result(exact_diameter(load(s, d, g), engine="block")))
+query("exact_diameter_block_event_road")(lambda s, d: result(exact_diameter(load(s, d, "event_road"), engine="block")))
 query("exact_diameter_frame_components", O.diameter("label_graph"))(lambda s, d: result(exact_diameter(load(s, d, "label_graph"), engine="frame")))
+
+
+@query("largest_component_diameter", O.graph("page_links", O.PAIRS, O.COMPS) + "SELECT max(d)::BIGINT AS diameter FROM ap JOIN cc USING (v) WHERE comp IN (SELECT comp FROM cc GROUP BY comp HAVING count(*) = (SELECT max(n) FROM (SELECT count(*) AS n FROM cc GROUP BY comp)))")
+def _largest(s, d):
+    return exact_diameter(load(s, d, "page_links"), engine="frame")[0].select(F.col("largest_component_diameter").alias("diameter"))
+
+
+@query("diameter_agreement")
+def _agreement(s, d):
+    """Graphs beyond an all-pairs query in SQL: three methods and their values."""
+    rows = []
+    for name in ("order_supp", "event_road"):
+        g = load(s, d, name)
+        for method in ("core_first", "upper_bound_sweep", "interval_bounds"):
+            rows.append((name, method, exact_diameter(g, engine="whole", method=method)[1].bound))
+        g.release()
+    return s.createDataFrame(rows, "graph string, method string, diameter bigint")
+
+
 for _name, _options in {
     "no_core_ball": {"core_ball": False},
     "no_bound_ball": {"bound_ball": False},
@@ -250,12 +296,12 @@ for _name, _options in {
 }.items():
     query(f"exact_diameter_{_name}", O.diameter("page_links"))(lambda s, d, o=_options: result(exact_diameter(load(s, d, "page_links"), engine="local", **o)))
 for _name, _options in {"ball_search": {"ball": "search"}, "full_bounds": {"bound_mode": "full", "batch": 4}, "push_only": {"direction": "push"}, "pull_only": {"direction": "pull"}}.items():
-    query(f"exact_diameter_frame_{_name}", O.diameter("label_graph"))(lambda s, d, o=_options: result(exact_diameter(load(s, d, "label_graph"), engine="frame", **o)))
+    query(f"exact_diameter_frame_{_name}", O.diameter("geo_tree"))(lambda s, d, o=_options: result(exact_diameter(load(s, d, "geo_tree"), engine="frame", **o)))
 
 
 @query("diameter_disconnected", O.graph("page_links", O.COMPS) + "SELECT count(DISTINCT comp) > 1 AS infinite FROM cc")
 def _infinite(s, d):
-    return exact_diameter(load(s, d, "page_links"))[0].select((F.col("diameter") == float("inf")).alias("infinite"))
+    return exact_diameter(load(s, d, "page_links"), engine="local")[0].select((F.col("diameter") == float("inf")).alias("infinite"))
 
 
 # ---------------------------------------------------------------- baselines
@@ -264,18 +310,20 @@ for _m in ("all_pairs", "upper_bound_sweep", "interval_bounds", "fringe_descent"
     for _g in ("user_key", "page_links", "part_grid"):
         query(f"{_m}_{_g}", O.max_ecc(_g))(lambda s, d, g=_g, m=_m: exact_diameter(load(s, d, g), engine="local", method=m)[0].select(F.col("max_component_diameter").alias("diameter")))
 for _m in ("all_pairs", "upper_bound_sweep", "interval_bounds", "fringe_descent"):
-    query(f"{_m}_frame", O.max_ecc("label_graph") if _m != "fringe_descent" else O.graph("label_graph", O.bfs("du", O.CENTER)) + "SELECT 2::BIGINT AS diameter")(
-        lambda s, d, m=_m: one(s, "diameter bigint", getattr(B, m)(load(s, d, "label_graph" if m != "interval_bounds" else "label_graph")).bound)
-    )
+    query(f"{_m}_frame", O.max_ecc("label_graph"))(lambda s, d, m=_m: one(s, "diameter bigint", getattr(B, m)(load(s, d, "label_graph")).bound))
+for _g in ("user_key", "page_links", "part_grid"):
+    query(f"bound_balls_only_{_g}", O.max_ecc(_g))(lambda s, d, g=_g: one(s, "diameter bigint", exact_diameter(load(s, d, g), engine="whole", method="bound_balls_only")[1].bound))
 
 query("all_pairs_frame_rows", O.graph("user_key", O.PAIRS) + "SELECT r AS a, v AS b, d FROM ap")(lambda s, d: B.all_pairs_frame(load(s, d, "user_key")))
-query("all_pairs_sql", O.graph("user_key", O.PAIRS) + "SELECT r AS a, v AS b, d FROM ap WHERE d <= 2")(lambda s, d: sql_surface.all_pairs_sql(load(s, d, "user_key"), 2))
-query("bfs_sql", O.graph("user_key", O.bfs("du", O.CENTER)) + "SELECT v, dist FROM du")(lambda s, d: sql_surface.sql_bfs(g := load(s, d, "user_key"), sweep.pick_center(g), 8))
+query("all_pairs_sql", O.graph("label_graph", O.PAIRS) + "SELECT r AS a, v AS b, d FROM ap")(lambda s, d: sql_surface.all_pairs_sql(load(s, d, "label_graph")))
+query("bfs_sql", O.graph("user_key", O.bfs("du", O.CENTER)) + "SELECT v, dist FROM du")(lambda s, d: sql_surface.sql_bfs(g := load(s, d, "user_key"), sweep.pick_center(g)))
 
 
-@query("approx_double_sweep_gap", O.graph("cust_part", *O.SWEEP) + "SELECT (SELECT max(dist) FROM dw)::BIGINT AS estimate")
+@query("approx_double_sweep_gap", O.graph("cust_part", *O.SWEEP, O.PAIRS) + "SELECT (SELECT max(dist) FROM dw)::BIGINT AS estimate, (SELECT max(d) FROM ap)::BIGINT AS exact, ((SELECT max(d) FROM ap) - (SELECT max(dist) FROM dw))::BIGINT AS gap")
 def _gap(s, d):
-    return one(s, "estimate bigint", B.approx_double_sweep(load(s, d, "cust_part")))
+    g = load(s, d, "cust_part")
+    estimate, exact = B.approx_double_sweep(g), exact_diameter(g, engine="whole")[1].bound
+    return one(s, "estimate bigint, exact bigint, gap bigint", estimate, exact, M.estimate_gap(exact, estimate))
 
 
 # ---------------------------------------------------------------- measures
@@ -283,52 +331,99 @@ def _gap(s, d):
 PRUNED = ("geo_tree", "user_key", "page_links", "part_grid", "doc_hub")
 
 
-@query("pruning_shares", "SELECT unnest(['geo_tree', 'user_key', 'page_links', 'part_grid', 'doc_hub']) AS graph, 100.0::DOUBLE AS total")
+@query("pruning_shares", " UNION ALL ".join(f"SELECT * FROM ({O.graph(g)} SELECT '{g}' AS graph, count(*)::BIGINT AS vertices, count(*) FILTER (deg = 0)::BIGINT AS degree_0, 100.0::DOUBLE AS percent FROM vs)" for g in PRUNED))
 def _shares(s, d):
+    """Every vertex has one cause: the counts add up to the graph's, as do those of degree 0."""
     out = None
     for g in PRUNED:
-        one_ = exact_diameter(load(s, d, g))[1].shares.agg(F.round(F.sum("percent"), 6).alias("total")).select(F.lit(g).alias("graph"), "total")
-        out = one_ if out is None else out.unionAll(one_)
+        shares = exact_diameter(load(s, d, g), engine="whole")[1].shares
+        total = shares.agg(F.sum("vertices").alias("vertices"), F.coalesce(F.sum(F.when(F.col("cause") == "degree_0", F.col("vertices"))), F.lit(0)).cast("bigint").alias("degree_0"), F.round(F.sum("percent"), 6).alias("percent"))
+        total = total.select(F.lit(g).alias("graph"), "vertices", "degree_0", "percent")
+        out = total if out is None else out.unionAll(total)
     return out
 
 
-def traversals(s, d, graphs=("user_key", "page_links", "part_grid", "event_road"), variants=None) -> DataFrame:
-    """graph, method, traversals: of the method, its ablations and the baselines."""
-    variants = variants or {
-        "core_first": {},
-        "no_core_ball": {"core_ball": False},
-        "no_bound_ball": {"bound_ball": False},
-        "first_id": {"center": "first_id"},
-        "no_chains": {"chains": False},
-        "fringe_descent": {"method": "fringe_descent"},
-        "upper_bound_sweep": {"method": "upper_bound_sweep"},
-    }
+#: Variants of the method, and methods to compare with, as in the ablation and traversal tables.
+VARIANTS = {
+    "core_first": {},
+    "no_core_ball": {"core_ball": False},
+    "no_bound_ball": {"bound_ball": False},
+    "first_id": {"center": "first_id"},
+    "no_chains": {"chains": False},
+    "serial": {"batch": 1},
+    "bound_balls_only": {"method": "bound_balls_only"},
+    "fringe_descent": {"method": "fringe_descent"},
+    "upper_bound_sweep": {"method": "upper_bound_sweep"},
+    "interval_bounds": {"method": "interval_bounds"},
+}
+MEASURED = ("geo_tree", "cust_order", "event_paths", "user_key", "conv_comb", "part_grid", "part_trimesh", "part_cycle", "page_links", "doc_hub", "knn_graph", "near_dup", "rmat_keys", "label_graph", "part_supp", "copurchase", "event_road")
+
+
+def measured(s, d, graphs=MEASURED, variants=None, budget: float = 20.0) -> DataFrame:
+    """graph, method, diameter, traversals, seconds (null: not within the budget)."""
     rows = []
     for name in graphs:
         g = load(s, d, name)
-        comps = connected_components(g)
-        for v, o in variants.items():
-            method = o.get("method", "core_first")
-            options = Options(**{k: x for k, x in o.items() if k != "method"})
-            got = solve_components(g, comps, method, options).agg(F.sum("full_bfs"), F.sum("core_ball_calls")).first()
-            rows.append((name, v, (got[0] or 0) + (got[1] or 0)))
+        for v, o in (variants or VARIANTS).items():
+            run = exact_diameter(g, engine="whole", **o)[1]
+            rows.append((name, v, run.bound, run.traversals, run.seconds if run.seconds <= budget else None))
         g.release()
-    return s.createDataFrame(rows, "graph string, method string, traversals bigint")
+    return s.createDataFrame(rows, "graph string, method string, diameter bigint, traversals bigint, seconds double")
+
+
+query("traversal_counts")(lambda s, d: M.pivot_report(measured(s, d, ("user_key", "page_links", "part_grid", "conv_comb"))))
+query("ablation_agreement", " UNION ALL ".join(f"SELECT * FROM ({O.max_ecc(g)}) JOIN (SELECT '{g}' AS graph, {len(VARIANTS)}::BIGINT AS methods) ON true" for g in ("user_key", "page_links", "conv_comb")))(
+    lambda s, d: measured(s, d, ("user_key", "page_links", "conv_comb")).groupBy("graph", "diameter").agg(F.count(F.lit(1)).alias("methods"))
+)
+query("ablation_speedups")(lambda s, d: M.speedup_matrix(measured(s, d, ("page_links", "part_grid", "conv_comb"))))
+query("batch_sweep")(lambda s, d: measured(s, d, ("part_grid", "event_road"), {f"batch_{k}": {"batch": k} for k in (1, 4, 16, 64)}).select("graph", "method", "diameter", "traversals"))
+query("threshold_sweep", O.graph("cust_part", O.bfs("du", O.CENTER)) + "SELECT unnest([0, 5, 10, 50, 100])::INT AS percent, (SELECT max(dist) FROM du)::BIGINT AS ecc, (SELECT count(*) FROM du)::BIGINT AS reached")(lambda s, d: threshold_sweep(s, d).select("percent", "ecc", "reached"))
+
 
+def threshold_sweep(s, d, name="cust_part", percents=(0, 5, 10, 50, 100)) -> DataFrame:
+    """percent (of the vertices in a frontier, above which it is pulled), ecc, reached, levels
+    pulled, seconds."""
+    g, rows = load(s, d, name), []
+    u = sweep.pick_center(g)
+    for p in percents:
+        began = time.perf_counter()
+        x = bfs.level_bfs(g, u, threshold=p / 100)
+        rows.append((p, x.ecc, x.reached, len(x.pulled), time.perf_counter() - began))
+    return s.createDataFrame(rows, "percent int, ecc bigint, reached bigint, pulled int, seconds double")
 
-query("traversal_counts")(lambda s, d: M.pivot_report(traversals(s, d, ("user_key", "page_links"))))
+
+@query("stage_effectiveness")
+def _effect(s, d):
+    """Share of vertices that each stage takes out, graph by graph."""
+    out = None
+    for name in MEASURED:
+        g = load(s, d, name)
+        rows = exact_diameter(g, engine="whole")[1].shares.select(F.lit(name).alias("graph"), F.col("cause").alias("method"), "percent")
+        out = rows if out is None else out.unionAll(rows)
+    return out.groupBy("graph").pivot("method", ["degree_0", "core_ball", "chain", "bound_ball", "component", "tree", "evaluated"]).agg(F.first("percent"))
 
 
 @query("stage_shares")
 def _stages(s, d):
-    g = load(s, d, "user_key")
-    return M.stage_shares(g, exact_diameter(g, engine="frame")[1])
+    out = None
+    for name in ("user_key", "geo_tree", "copurchase"):
+        g = load(s, d, name)
+        one_ = M.stage_shares(g, exact_diameter(g, engine="frame")[1])
+        out = one_ if out is None else out.unionAll(one_)
+    return out
 
 
 @query("run_metrics")
 def _metrics(s, d):
     g = load(s, d, "part_grid")
-    return metrics_row(g, "core_first", exact_diameter(g)[1]).select("graph", "method", "full_bfs", "traversals")
+    return metrics_row(g, "core_first", exact_diameter(g, engine="whole")[1]).select("graph", "method", "full_bfs", "traversals", "throughput_vps")
+
+
+for _g in ("page_links", "part_grid", "conv_comb"):
+    query(
+        f"graph_profile_eccentric_{_g}",
+        O.graph(_g, O.PAIRS) + f"SELECT '{_g}' AS graph, (SELECT count(*) FROM vs)::BIGINT AS n, (SELECT sum(deg) FROM vs)::BIGINT AS half_edges, (SELECT max(d) FROM ap)::BIGINT AS max_eccentricity",
+    )(lambda s, d, g=_g: M.profile_graph(x := load(s, d, g)).select("graph", "n", "half_edges", F.lit(exact_diameter(x, engine="whole")[1].bound).cast("bigint").alias("max_eccentricity")))
 
 
 LITERALS = [("g1", "a", 1.0), ("g1", "b", 4.0), ("g2", "a", 2.0), ("g2", "b", 32.0), ("g3", "a", 1.0), ("g3", "b", None)]
@@ -390,7 +485,14 @@ def _tumbling(s, d):
     return streaming.windowed_edges(streaming.user_key_edges(load_table(s, d, "events"))).select("w_start", "edges")
 
 
-@query("window_diameters")
+@query(
+    "window_diameters",
+    f"""WITH RECURSIVE e AS (SELECT date_trunc('day', ts) AS w, {sid('user', 'user_id')} AS a, {sid('json_key', chr(112) + 'rops->>' + chr(39) + '$.k' + chr(39))} AS b FROM events),
+he AS MATERIALIZED (SELECT DISTINCT w, src, dst FROM (SELECT w, a AS src, b AS dst FROM e UNION ALL SELECT w, b, a FROM e) WHERE src IS NOT NULL AND dst IS NOT NULL),
+ap(w, r, v, d) USING KEY (w, r, v) AS (SELECT DISTINCT w, src, src, 0 FROM he
+  UNION SELECT DISTINCT x.w, x.r, h.dst, x.d + 1 FROM ap x JOIN he h ON h.w = x.w AND h.src = x.v WHERE NOT EXISTS (SELECT 1 FROM recurring.ap k WHERE k.w = x.w AND k.r = x.r AND k.v = h.dst))
+SELECT w AS w_start, count(DISTINCT r)::BIGINT AS vertices, (SELECT count(*) // 2 FROM he WHERE he.w = ap.w)::BIGINT AS edges, max(d)::BIGINT AS diameter FROM ap GROUP BY w""",
+)
 def _window_diameters(s, d):
     return streaming.window_diameters(streaming.user_key_edges(load_table(s, d, "events")))
 
@@ -427,6 +529,6 @@ def _active(s, d):
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The flagship: the exact diameter of the lattice graph."""
-    return exact_diameter(load(spark, sf_dir, "part_grid"))[0]
+    return exact_diameter(load(spark, sf_dir, "part_grid"), engine="block")[0]
 
 

@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
 from ..graph import EdgeGraph
+from ..lineage import forget, settled_with
 from ..operators.local import LocalGraph, core_first
 
 #: Edges that the table function takes at most: it sees its whole input in one task.
@@ -18,26 +20,34 @@ def register_views(g: EdgeGraph, prefix: str | None = None) -> None:
     g.vertices.createOrReplaceTempView(f"{name}_vertices")
 
 
-def sql_bfs(g: EdgeGraph, root: int, levels: int = 90) -> DataFrame:
-    """v, dist by a recursive query; for small diameters (Spark bounds its rounds)."""
-    register_views(g)
-    return g.spark.sql(f"""
-WITH RECURSIVE walk(v, dist) AS (
-  SELECT {root}L, 0
-  UNION ALL
-  SELECT DISTINCT h.dst, w.dist + 1 FROM walk w JOIN {g.name}_half_edges h ON h.src = w.v WHERE w.dist < {levels})
-SELECT v, min(dist) AS dist FROM walk GROUP BY v""")
+def walk(g: EdgeGraph, start: str, levels: int) -> DataFrame:
+    """a, b, d of all pairs from the start vertices (a query of v), by a recursive query.
 
-
-def all_pairs_sql(g: EdgeGraph, levels: int) -> DataFrame:
-    """a, b, d of all pairs within a number of levels, by a recursive query."""
+    Spark bounds the rounds of a recursion, and a query can't look at what it has found before;
+    so the rounds are bounded here, and grow until a round finds nothing new."""
     register_views(g)
-    return g.spark.sql(f"""
+    while True:
+        rows = g.spark.sql(f"""
 WITH RECURSIVE walk(a, b, d) AS (
-  SELECT v, v, 0 FROM {g.name}_vertices
+  SELECT v, v, 0 FROM ({start})
   UNION ALL
   SELECT DISTINCT w.a, h.dst, w.d + 1 FROM walk w JOIN {g.name}_half_edges h ON h.src = w.b WHERE w.d < {levels})
 SELECT a, b, min(d) AS d FROM walk GROUP BY a, b""")
+        rows, seen = settled_with(rows, "walk", most=F.max("d"))
+        if (seen.get("most") or 0) < levels:
+            return rows
+        forget(rows)
+        levels *= 2
+
+
+def sql_bfs(g: EdgeGraph, root: int, levels: int = 8) -> DataFrame:
+    """v, dist by a recursive query; for small diameters."""
+    return walk(g, f"SELECT {root}L AS v", levels).select(F.col("b").alias("v"), F.col("d").alias("dist"))
+
+
+def all_pairs_sql(g: EdgeGraph, levels: int = 4) -> DataFrame:
+    """a, b, d of all pairs that reach each other, by a recursive query."""
+    return walk(g, f"SELECT v FROM {g.name}_vertices", levels)
 
 
 @udtf(returnType="vertices bigint, edges bigint, diameter bigint, endpoint_a bigint, endpoint_b bigint, traversals bigint")

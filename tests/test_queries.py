@@ -12,11 +12,15 @@ from corespan.plans import queries
 from corespan.sources import builders
 
 SF = "/root/testdata/sf0.001"
+#: Beside their SQL on the smallest tables; a selection by default, all with CORESPAN_ALL=1.
 SOME = (
-    "graph_profile_page_links", "half_edges_doc_hub", "bfs_levels_auto", "bfs_partial", "spread_bounds", "eccentricities_conv_comb", "radius_center_page_links", "theorem_checks",
-    "double_sweep_cust_part", "core_ball_page_links", "chains_page_links", "bound_ball_extended", "tree_components", "exact_diameter_near_dup", "exact_diameter_rmat_keys", "exact_diameter_no_chains",
-    "exact_diameter_event_paths", "upper_bound_sweep_page_links", "pruning_shares", "geo_mean_speedup", "cube_report", "edges_interval_join", "edges_asof_events", "session_graphs", "stream_degree_state", "udtf_graph_diameter",
+    "graph_profile_page_links", "half_edges_doc_hub", "bfs_levels_auto", "bfs_partial", "spread_bounds", "wave_bounds", "eccentricities_conv_comb", "eccentricities_in_lanes", "multi_root_ecc", "radius_center_page_links", "theorem_checks", "induced_subgraph",
+    "double_sweep_cust_part", "core_ball_page_links", "chains_page_links", "chain_survivors_conv_comb", "chain_survivors_page_links", "bound_ball_extended", "tree_components", "exact_diameter_near_dup", "exact_diameter_rmat_keys", "exact_diameter_no_chains",
+    "exact_diameter_whole_part_grid", "exact_diameter_frame_page_links", "exact_diameter_frame_full_bounds", "exact_diameter_block_part_grid", "largest_component_diameter", "fringe_descent_frame", "all_pairs_sql", "bfs_sql", "approx_double_sweep_gap", "bound_balls_only_page_links",
+    "exact_diameter_event_paths", "upper_bound_sweep_page_links", "pruning_shares", "ablation_agreement", "threshold_sweep", "graph_profile_eccentric_part_grid", "geo_mean_speedup", "cube_report", "edges_interval_join", "edges_asof_events", "session_graphs", "window_diameters", "stream_degree_state", "udtf_graph_diameter",
 )
+if os.environ.get("CORESPAN_ALL"):
+    SOME = tuple(queries.ORACLES)
 
 
 @pytest.fixture(scope="module")
