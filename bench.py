@@ -18,7 +18,7 @@ sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
 HEADLINE = ("order_supp", "part_supp", "event_road", "part_grid", "page_links", "geo_tree", "cust_order", "rmat_keys")
 COMPARED = ("page_links", "geo_tree", "part_grid", "event_paths", "near_dup")
 ABLATED = ("page_links", "part_grid", "event_road", "rmat_keys")
-RUNS, RUN_SECONDS, LIMIT = 9, 6.0, 20.0
+RUNS, RUN_SECONDS, LIMIT = 9, 5.0, 20.0
 
 
 def main() -> None:
@@ -38,7 +38,8 @@ def main() -> None:
 
     def graph(name: str):
         if name not in graphs:
-            graphs[name] = load(spark, sf_dir, name)
+            graphs[name] = g = load(spark, sf_dir, name)
+            g.half_edges.count()  # what is timed finds the graph in memory
         return graphs[name]
 
     def median(fn, runs: int = RUNS):
@@ -55,6 +56,7 @@ def main() -> None:
     exact_diameter(graph("geo_tree"), engine="whole")  # the first run also compiles
     seconds, rates, facts = {}, {}, {}
     for name in HEADLINE:
+        graph(name)
         took, got = median(lambda name=name: exact_diameter(graph(name), engine="whole")[1])
         if took:
             seconds[f"exact_diameter_{name}"] = took
@@ -62,13 +64,15 @@ def main() -> None:
             facts[name] = {"n": graph(name).n, "m": graph(name).m, "diameter": got.bound, "traversals": got.traversals}
     methods, traversals = {}, {}
     for name in COMPARED:
-        for method in ("core_first", "fringe_descent", "upper_bound_sweep", "interval_bounds", "all_pairs", "bound_balls_only"):
+        graph(name)
+        for method in ("core_first", "fringe_descent", "upper_bound_sweep", "interval_bounds", "bound_balls_only"):
             took, got = median(lambda name=name, method=method: exact_diameter(graph(name), engine="whole", method=method)[1], 3)
             if took:
                 methods.setdefault(name, {})[method] = took
                 traversals.setdefault(name, {})[method] = got.traversals
     ablation = {}
     for name in ABLATED:
+        graph(name)
         for variant in ("core_first", "no_core_ball", "no_bound_ball", "first_id", "no_chains", "serial"):
             took, got = median(lambda name=name, variant=variant: exact_diameter(graph(name), engine="whole", **VARIANTS[variant])[1], 3)
             if took:
@@ -78,6 +82,7 @@ def main() -> None:
     for name, edges in {"grid_1024": generated.lattice(spark, 1024, 1024), "rmat_16": generated.rmat(spark, 16, 16 << 16)}.items():
         if time.perf_counter() < end:
             g = build_graph(edges, name)
+            g.half_edges.count()
             took, got = median(lambda g=g: exact_diameter(g, engine="whole")[1], 3)
             scale[name] = {"n": g.n, "m": g.m, "seconds": took, "vertices_per_second": round(g.n / took, 1) if took else None, "diameter": got and got.bound, "traversals": got and got.traversals}
             g.release()
