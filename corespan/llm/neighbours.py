@@ -26,9 +26,17 @@ from .scratch import dropped, small_batches, stored
 from .vectors import matrix, usable
 
 #: Neighbours of a node, members introduced in a round, rounds, hyperplane tables and nodes
-#: of a starting group; best nodes kept by a search, nodes looked at a round, rounds.
+#: of a starting group; links to a node that a search follows back, best nodes that it keeps,
+#: nodes looked at a round, rounds.  For ``USUAL`` nodes; see ``grown``.
 DEGREE, MEMBERS, ROUNDS, TABLES, LEAF = 46, 92, 7, 6, 400
-BEAM, LOOK, SEARCH_ROUNDS = 44, 24, 12
+BACK, BEAM, LOOK, SEARCH_ROUNDS = 92, 44, 24, 12
+USUAL = 40_000
+
+
+def grown(base: int, count: int) -> int:
+    """A size that holds for up to ``USUAL`` nodes, and grows by a fifth with each doubling
+    beyond: searches among more nodes take more steps, and each can go astray."""
+    return base + round(base * 0.2 * max(0.0, float(np.log2(max(1, count) / USUAL))))
 #: A round that changes fewer than this share of all neighbours is the last.
 SETTLED = 0.01
 
@@ -70,14 +78,14 @@ def distances(v: np.ndarray) -> np.ndarray:
 
 
 def introduce(groups: Iterator[pa.RecordBatch], width: int, most: int) -> Iterator[pa.RecordBatch]:
-    """Rows (group..., node, code, kth), sorted by group.  Gives (node, other, d) for the
-    pairs of each group in which the other is nearer to the node than its kth; at most
-    ``most`` for a node and group."""
+    """Rows (group, node, code, kth, new), sorted by group.  Gives (node, other, d) for the
+    pairs of each group, one of them new to it, in which the other is nearer to the node than
+    its kth; at most ``most`` for a node and group."""
     held: list[pa.Table] = []
 
     def emit(table: pa.Table) -> pa.RecordBatch:
         group = table.column(0).to_numpy()
-        node, kth = table.column("node").to_numpy(), table.column("kth").to_numpy()
+        node, kth, new = (table.column(c).to_numpy() for c in ("node", "kth", "new"))
         v = unpack(table.column("code").combine_chunks(), width)
         edge = np.flatnonzero(np.r_[True, group[1:] != group[:-1], True])
         out = []
@@ -86,7 +94,7 @@ def introduce(groups: Iterator[pa.RecordBatch], width: int, most: int) -> Iterat
                 continue
             d = distances(v[a:b])
             ids = node[a:b]
-            d[ids[:, None] == ids[None]] = np.inf
+            d[(ids[:, None] == ids[None]) | ~(new[a:b][:, None] | new[a:b][None])] = np.inf
             if b - a > most:
                 limit = np.minimum(np.partition(d, most - 1, axis=1)[:, most - 1], kth[a:b])
                 near = (d <= limit[:, None]) & (d < kth[a:b][:, None])
@@ -114,15 +122,17 @@ def introduce(groups: Iterator[pa.RecordBatch], width: int, most: int) -> Iterat
 
 def nearest(pairs: DataFrame, k: int) -> DataFrame:
     place = F.row_number().over(Window.partitionBy("node").orderBy("d", "other"))
-    return pairs.groupBy("node", "other").agg(F.min("d").alias("d")).withColumn("place", place).where(F.col("place") <= k).drop("place")
+    new = [F.min("new").alias("new")] if "new" in pairs.columns else []  # a link found again is not new
+    return pairs.groupBy("node", "other").agg(F.min("d").alias("d"), *new).withColumn("place", place).where(F.col("place") <= k).drop("place")
 
 
-def build(nodes: DataFrame, width: int, count: int, degree: int = DEGREE, rounds: int = ROUNDS, single: bool = False) -> tuple[DataFrame, DataFrame]:
+def build(nodes: DataFrame, width: int, count: int, degree: int | None = None, rounds: int = ROUNDS, single: bool = False) -> tuple[DataFrame, DataFrame]:
     """The graph (node, other, d) and the coded vectors (node, code).
 
     nodes: node, vec.  Every node is indexed."""
+    degree, introduced = degree or grown(DEGREE, count), grown(MEMBERS, count)
     bits = max(0, int(np.ceil(np.log2(max(1, count) / LEAF))))
-    codes = stored(coded(nodes, width, TABLES, bits, single), "codes")
+    codes = stored(coded(nodes, width, grown(TABLES, count), bits, single), "codes")
     fields = "node bigint, other bigint, d double"
 
     # starting groups; a group beyond the size of a leaf is dealt into several by a hash
@@ -130,32 +140,38 @@ def build(nodes: DataFrame, width: int, count: int, degree: int = DEGREE, rounds
     sizes = keyed.groupBy("t", "key").agg(F.ceil(F.count(F.lit(1)) / LEAF).cast("int").alias("pieces"))
     dealt = keyed.join(sizes, ["t", "key"])
     group = F.xxhash64("t", "key", F.pmod(F.xxhash64("node", "t"), F.col("pieces")))
-    dealt = dealt.select(group.alias("g"), "node", "code", F.lit(float("inf")).alias("kth"))
+    dealt = dealt.select(group.alias("g"), "node", "code", F.lit(float("inf")).alias("kth"), F.lit(True).alias("new"))
     first = dealt.repartition("g").sortWithinPartitions("g").mapInArrow(lambda b: introduce(b, width, degree), fields)
-    graph = stored(nearest(first, degree), "graph")
+    graph = stored(nearest(first, degree).withColumn("new", F.lit(True)), "graph")
 
     for r in range(rounds):
-        both = graph.select(F.col("node").alias("center"), F.col("other").alias("node")).unionAll(graph.select(F.col("other").alias("center"), "node"))
-        pick = F.row_number().over(Window.partitionBy("center").orderBy(F.xxhash64("center", "node", F.lit(r)), "node"))
-        members = both.dropDuplicates().withColumn("pick", pick).where(F.col("pick") <= MEMBERS).drop("pick")
+        both = graph.select(F.col("node").alias("center"), F.col("other").alias("node"), "new").unionAll(graph.select(F.col("other").alias("center"), "node", "new"))
+        # links of the last round first: two that were both there before have met
+        pick = F.row_number().over(Window.partitionBy("center").orderBy(F.desc("new"), F.xxhash64("center", "node", F.lit(r)), "node"))
+        members = both.groupBy("center", "node").agg(F.max("new").alias("new")).withColumn("pick", pick).where(F.col("pick") <= introduced).drop("pick")
         kth = graph.groupBy("node").agg(F.when(F.count(F.lit(1)) >= degree, F.max("d")).otherwise(F.lit(float("inf"))).alias("kth"))
         known = codes.select("node", "code").join(kth, "node", "left").withColumn("kth", F.coalesce("kth", F.lit(float("inf"))))
-        met = members.join(known, "node").select("center", "node", "code", "kth")
-        new = met.repartition("center").sortWithinPartitions("center").mapInArrow(lambda b: introduce(b, width, degree), fields)
-        better = stored(nearest(graph.unionAll(new), degree), "graph")
-        changed = better.join(graph, ["node", "other"], "left_anti").count()
+        met = members.join(known, "node").select("center", "node", "code", "kth", "new")
+        found = met.repartition("center").sortWithinPartitions("center").mapInArrow(lambda b: introduce(b, width, degree), fields)
+        pairs = graph.select("node", "other", "d", F.lit(False).alias("new")).unionAll(found.withColumn("new", F.lit(True)))
+        better = stored(nearest(pairs, degree), "graph")
+        changed = better.where("new").count()
+        dropped(graph)
         graph = better
         if changed <= SETTLED * degree * count:
             break
-    return graph, codes.select("node", "code")
+    return graph.select("node", "other", "d"), codes.select("node", "code")
 
 
-def search(graph: DataFrame, codes: DataFrame, asked: DataFrame, width: int, beam: int = BEAM, look: int = LOOK, rounds: int = SEARCH_ROUNDS) -> DataFrame:
+def search(graph: DataFrame, codes: DataFrame, asked: DataFrame, width: int, beam: int = BEAM, look: int = LOOK, rounds: int = SEARCH_ROUNDS, back: int = BACK) -> DataFrame:
     """(query, node, d): the best nodes found for each asked node, itself included.
 
-    asked: query (a node).  Rounds of joins: the neighbours, in both directions, of the best
-    nodes not looked at yet are compared with the query."""
-    links = graph.select("node", "other").unionAll(graph.select(F.col("other").alias("node"), F.col("node").alias("other"))).dropDuplicates()
+    asked: query (a node).  Rounds of joins: the neighbours of the best nodes not looked at
+    yet, and the ``back`` nearest nodes that they are neighbours of, are compared with the
+    query.  (A node may be a neighbour of very many.)"""
+    near = F.row_number().over(Window.partitionBy("other").orderBy("d", "node"))
+    reverse = graph.withColumn("near", near).where(F.col("near") <= back)
+    links = graph.select("node", "other").unionAll(reverse.select(F.col("other").alias("node"), F.col("node").alias("other"))).dropDuplicates()
     links = stored(links, "links")
     mine = codes.select(F.col("node").alias("query"), F.col("code").alias("q_code"))
     mine = stored(asked.join(mine, "query"), "asked")
@@ -177,7 +193,8 @@ def search(graph: DataFrame, codes: DataFrame, asked: DataFrame, width: int, bea
         pairs = fresh.join(mine, "query").join(codes, "node").select("query", "node", "q_code", "code").mapInArrow(compare, "query bigint, node bigint, d double")
         old = now.select("query", "node", "d", (F.col("looked") | F.col("go")).alias("looked"))
         all_ = old.unionAll(pairs.withColumn("looked", F.lit(False)))
-        best = stored(all_.withColumn("place", place).where(F.col("place") <= beam).drop("place"), "beam")
+        past, best = best, stored(all_.withColumn("place", place).where(F.col("place") <= beam).drop("place"), "beam")
+        dropped(past)
         seen = seen.unionAll(fresh)
         if best.where("not looked").isEmpty():
             break
@@ -201,7 +218,7 @@ def approximate_neighbours(rows: DataFrame, every: int = 100, k: int = 10, id_co
     graph, codes = build(nodes.select("node", "vec"), width, count, single=isinstance(rows.schema[vector].dataType.elementType, FloatType))
     queries = usable_rows.where(F.pmod("id", F.lit(every)) == 0).dropDuplicates(["id", "vec"]).withColumnRenamed("id", "query_id")
     queries = stored(queries.join(nodes.select("vec", "node"), "vec").select("query_id", F.col("node").alias("query")), "queries")
-    found = search(graph, codes, queries.select("query").distinct(), width)
+    found = search(graph, codes, queries.select("query").distinct(), width, grown(BEAM, count), grown(LOOK, count), grown(SEARCH_ROUNDS, count), grown(BACK, count))
     near = F.row_number().over(Window.partitionBy("query").orderBy("d", "node"))
     found = found.withColumn("near", near).where(F.col("near") <= 4 * (k + 1)).select("query", "node")
     exact = found.join(nodes.select("node", F.col("vec").alias("v"), "ids"), "node").join(nodes.select(F.col("node").alias("query"), F.col("vec").alias("q")), "query")
