@@ -80,3 +80,47 @@ def test_expectation_maximisation_finds_the_reliable_labelers():
     assert abs(prior - 0.3) < 0.03 and ((posterior > 0.5) == truth).mean() > 0.95
     told = [rates[1, i, 1] / rates[1, i, 1:].sum() for i in range(4)]
     assert told[0] > told[1] > told[2] > told[3]
+
+
+def sentences(seed=3, n=600):
+    """Texts with one span each: private ones of every added kind, and look-alikes."""
+    rng = random.Random(seed)
+    pick, digits = rng.choice, lambda k: "".join(rng.choice("0123456789") for _ in range(k))
+    hexed = lambda k: digits(4) + "".join(rng.choice("0123456789abcdef") for _ in range(k - 4))
+    private = {
+        "secret": lambda: (pick(["password=", "token = \"", "api key: "]), hexed(pick([18, 40]))),
+        "key": lambda: ("use ", "AKIA" + digits(4) + "".join(pick("ABCDEFGHIJKLMNOPQRSTUVWXYZ234567") for _ in range(12))),
+        "national_id": lambda: (pick(["my ssn is ", "social security ", ""]), f"{rng.randint(100, 600)}-{rng.randint(10, 99)}-{rng.randint(1000, 9999)}"),
+        "birth_date": lambda: (pick(["born on ", "date of birth ", "geboren am "]), f"{rng.randint(1, 28)}.{rng.randint(1, 12)}.{rng.randint(1930, 2005)}"),
+        "address": lambda: ("lives at ", pick([f"{rng.randint(1, 999)} Oak Hill Road", f"{rng.randint(1, 99)}, rue de Lyon", f"Gartenstraße {rng.randint(1, 99)}"])),
+        "name": lambda: (pick(["contact ", "Dear ", "signed "]), pick(["Maria Lopez", "Mr. John Smith", "Frau Anna Weber", "Pierre Dupont"])),
+    }
+    public = {
+        "commit": lambda: (pick(["commit ", "sha ", "revision "]), hexed(40)),
+        "build": lambda: (pick(["build ", "version "]), "v" + digits(5) + "x" * 12),
+        "date": lambda: (pick(["published on ", "the fair of ", "updated "]), f"{rng.randint(1, 28)}.{rng.randint(1, 12)}.{rng.randint(1990, 2024)}"),
+        "number": lambda: (pick(["isbn ", "id "]), "9" + digits(16)),
+        "code": lambda: ("code ", f"000-{rng.randint(10, 99)}-{rng.randint(1000, 9999)}"),
+        "place": lambda: ("visit ", pick(["Grand Canyon", "New York City", "Black Forest"])),
+    }
+    out = []
+    for i in range(n):
+        kinds = private if i % 2 else public
+        lead, span = kinds[pick(list(kinds))]()
+        head = " ".join(pick(["apple", "river", "sand", "light", "wood"]) for _ in range(6)) + ". "
+        out.append((head + lead + span + " and so on", (len(head + lead), len(head + lead + span)), bool(i % 2)))
+    return out
+
+
+def test_precision_and_recall_of_added_kinds(spark):
+    rows = sentences()
+    docs = spark.createDataFrame([(i, t) for i, (t, _, _) in enumerate(rows)], "doc_id bigint, text string")
+    right = told = wanted = 0
+    for r in P.find(docs).collect():
+        _, (a, b), is_private = rows[r.doc_id]
+        spans = [x.split(":") for x in r.spans.split(",") if x]
+        told += len(spans)
+        wanted += is_private
+        right += is_private and any(int(x) < b and a < int(y) for _, x, y in spans)
+    print("precision", right / told, "recall", right / wanted)
+    assert right / told >= 0.95 and right / wanted >= 0.95
