@@ -9,7 +9,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .scratch import small_batches, stored
@@ -18,6 +18,8 @@ WINDOW = 2048
 END_ID = 1
 #: Documents that one packer sees, in order.  Each packer leaves a few windows unfilled.
 SHARD_DOCS = 32768
+#: Files up to which their places are broadcast (about 100 bytes each).
+BROADCAST_FILES = 100_000
 #: Words whose ids a worker remembers.
 CACHE_WORDS = 600_000
 #: Punctuation that may be encoded apart from the letters before it (an apostrophe may not).
@@ -165,22 +167,26 @@ def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, end_id:
 
     Documents are dealt to packers by a hash of the row, and packed in the order of another
     hash, so that neither a hot source nor the order of files matters.  With
-    ``by_file_order`` (for docs read straight from Parquet) packers take consecutive rows of the
-    files, in their order.  Null and empty texts are ``end_id`` alone; documents longer than
+    ``by_file_order`` (for docs read straight from Parquet) packers take consecutive rows, in
+    the order of the files' names and of rows in them, wherever one file ends.  Null and empty texts are ``end_id`` alone; documents longer than
     a window are cut; repeated rows are packed each; an empty table gives no rows; further
     columns are ignored."""
     path = path or tokenizer_path()
     small_batches(docs)
-    if by_file_order and docs.inputFiles():
-        rows = docs.select("doc_id", "text", F.col("_metadata.file_name").alias("file"), F.col("_metadata.row_index").alias("place"))
-        rows = rows.withColumn("shard", F.concat_ws("/", "file", F.format_string("%012d", F.floor(F.col("place") / shard_docs))))
+    files = docs.inputFiles() if by_file_order else []
+    if files:
+        rows = docs.select("doc_id", "text", F.col("_metadata.file_name").alias("file"), F.col("_metadata.row_index").alias("row"))
+        sizes = rows.groupBy("file").agg(F.count(F.lit(1)).alias("n"))
+        before = sizes.select("file", F.coalesce(F.sum("n").over(Window.orderBy("file").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
+        rows = rows.join(F.broadcast(before) if len(files) <= BROADCAST_FILES else before, "file").withColumn("place", F.col("before") + F.col("row"))
+        rows = rows.select("doc_id", "text", "place", F.format_string("%012d", F.floor(F.col("place") / shard_docs)).alias("shard"))
     else:
         shards = max(1, -(-docs.count() // shard_docs))
         key = F.xxhash64("doc_id", "text")
         rows = docs.select("doc_id", "text", key.alias("place")).withColumn("shard", F.format_string("%012d", F.pmod(F.hash("place"), F.lit(shards))))
     table = stored(pieces(rows, path, ["doc_id", "shard", "place"], window, end_id), "pieces")
     names = table.groupBy("shard").agg(F.count(F.lit(1)).alias("n"))
-    first = names.select("shard", (F.row_number().over(_by_shard()) - 1).alias("shard_number"))
+    first = names.select("shard", (F.row_number().over(Window.orderBy("shard")) - 1).alias("shard_number"))
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(part: pa.Table) -> pa.Table:
@@ -190,9 +196,3 @@ def pack(docs: DataFrame, path: str | None = None, window: int = WINDOW, end_id:
 
     packed = table.groupBy("shard").applyInArrow(run, f"doc_id {kind}, shard string, {PIECE_FIELDS}, number bigint, offset bigint")
     return packed.join(first, "shard").select("doc_id", "start", "length", "ids_crc32", "doc_tokens", (F.col("shard_number") * (1 << 32) + F.col("number")).alias("sequence_id"), "offset")
-
-
-def _by_shard():
-    from pyspark.sql import Window
-
-    return Window.orderBy("shard")
