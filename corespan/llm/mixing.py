@@ -148,13 +148,15 @@ def numbered(docs: DataFrame, sizes: DataFrame, range_rows: int = RANGE_ROWS) ->
     rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "source", F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")).alias("code"))
     at = F.conv(F.substring("code", 1, 8), 16, 10).cast("double") / float(1 << 32)
     all_ = F.broadcast(sizes.select(F.col("source").alias("r_source"), "source_rows"))
-    rows = rows.join(all_, F.col("source").eqNullSafe(F.col("r_source"))).withColumn("range", F.floor(at * F.ceil(F.col("source_rows") / range_rows)).cast("int")).select("row", "source", "code", "range")
-    counts = rows.groupBy("source", "range").agg(F.count(F.lit(1)).alias("in_range"))
-    before = F.coalesce(F.sum("in_range").over(Window.partitionBy("source").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    counts = counts.select(F.col("source").alias("b_source"), F.col("range").alias("b_range"), before.alias("before"))
-    here = F.row_number().over(Window.partitionBy("source", "range").orderBy("code", *[F.col(f"row.`{c}`") for c in order]))
-    rows = rows.withColumn("here", here).join(counts, F.col("source").eqNullSafe(F.col("b_source")) & (F.col("range") == F.col("b_range")))
-    return rows.select("row", "source", (F.col("before") + F.col("here") - 1).alias("nth"))
+    # one key for source and range, so that rows dealt out for numbers meet the counts where they are
+    key = F.struct("source", F.floor(at * F.ceil(F.col("source_rows") / range_rows)).cast("int").alias("range"))
+    rows = rows.join(all_, F.col("source").eqNullSafe(F.col("r_source"))).select("row", key.alias("key"), "code")
+    counts = rows.groupBy("key").agg(F.count(F.lit(1)).alias("in_range"))
+    before = F.coalesce(F.sum("in_range").over(Window.partitionBy("key.source").orderBy("key.range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    counts = stored(counts.select(F.col("key").alias("b_key"), before.alias("before")), "ranges")
+    here = F.row_number().over(Window.partitionBy("key").orderBy("code", *[F.col(f"row.`{c}`") for c in order]))
+    rows = rows.withColumn("here", here).join(counts, F.col("key") == F.col("b_key"))
+    return rows.select("row", "key.source", (F.col("before") + F.col("here") - 1).alias("nth"))
 
 
 def placed(docs: DataFrame, weights: DataFrame | None, block: int, stretch: int = STRETCH) -> DataFrame:
