@@ -18,7 +18,8 @@ into stretches of slots that are scheduled side by side, twice:
 * Then each once more, with what waits.
 
 A row's place within its source comes from row numbers in small ranges of a hash and the
-counts of the ranges before, so that no source, however hot, is sorted in one task.
+counts of the ranges before, so that no source, however hot, is sorted in one task.  All of
+this is done on keys; whole rows only meet their places.
 """
 
 from __future__ import annotations
@@ -34,6 +35,8 @@ from .scratch import stored
 STRETCH, STRETCHES, GATHERED = 1 << 15, 10_000, 256
 #: Rows that one task numbers together.
 RANGE_ROWS = 1000
+#: Places of equal rows that one row of places holds.
+TURNS = 4096
 #: Decimal places of weights that are no whole numbers.
 PLACES = 18
 RESULT = ("slot", "released", "due", "position")
@@ -141,40 +144,53 @@ def schedule(one: DataFrame, block: int, parts: int) -> DataFrame:
     return out.select("i", "j", "slot", "released", "due", (F.col("before") + F.coalesce(sooner, F.lit(0))).alias("position"))
 
 
-def numbered(docs: DataFrame, sizes: DataFrame, range_rows: int = RANGE_ROWS) -> DataFrame:
-    """row (all columns of docs), source and nth, its number in its source (from 0) in the
-    order of md5 of its doc_id; ties go by the other columns."""
-    order = [c for c in docs.columns if c != "source" and not isinstance(docs.schema[c].dataType, MapType | VariantType)]
-    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "source", F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")).alias("code"))
-    at = F.conv(F.substring("code", 1, 8), 16, 10).cast("double") / float(1 << 32)
+def named(docs: DataFrame) -> DataFrame:
+    """row (all columns of docs) and its key: source, md5 of doc_id and a hash of the row.
+    Rows of one key are as good as equal: each of them gets a place of its own, whichever."""
+    hashed = [F.col(f"`{f.name}`") for f in docs.schema if not isinstance(f.dataType, MapType | VariantType)]
+    code = F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary"))
+    return docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.struct("source", code.alias("code"), F.xxhash64(*hashed).alias("hash")).alias("key"))
+
+
+def numbered(keys: DataFrame, sizes: DataFrame, range_rows: int = RANGE_ROWS) -> DataFrame:
+    """key and nth, the row's number in its source (from 0) in the order of keys."""
+    at = F.conv(F.substring("key.code", 1, 8), 16, 10).cast("double") / float(1 << 32)
     all_ = F.broadcast(sizes.select(F.col("source").alias("r_source"), "source_rows"))
     # one key for source and range, so that rows dealt out for numbers meet the counts where they are
-    key = F.struct("source", F.floor(at * F.ceil(F.col("source_rows") / range_rows)).cast("int").alias("range"))
-    rows = rows.join(all_, F.col("source").eqNullSafe(F.col("r_source"))).select("row", key.alias("key"), "code")
-    counts = rows.groupBy("key").agg(F.count(F.lit(1)).alias("in_range"))
-    before = F.coalesce(F.sum("in_range").over(Window.partitionBy("key.source").orderBy("key.range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    counts = stored(counts.select(F.col("key").alias("b_key"), before.alias("before")), "ranges")
-    here = F.row_number().over(Window.partitionBy("key").orderBy("code", *[F.col(f"row.`{c}`") for c in order]))
-    rows = rows.withColumn("here", here).join(counts, F.col("key") == F.col("b_key"))
-    return rows.select("row", "key.source", (F.col("before") + F.col("here") - 1).alias("nth"))
+    part = F.struct("key.source", F.floor(at * F.ceil(F.col("source_rows") / range_rows)).cast("int").alias("range"))
+    rows = keys.join(all_, F.col("key.source").eqNullSafe(F.col("r_source"))).select("key", part.alias("part"))
+    counts = rows.groupBy("part").agg(F.count(F.lit(1)).alias("in_range"))
+    before = F.coalesce(F.sum("in_range").over(Window.partitionBy("part.source").orderBy("part.range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    counts = counts.select(F.col("part").alias("b_part"), before.alias("before"))
+    here = F.row_number().over(Window.partitionBy("part").orderBy("key.code", "key.hash"))
+    rows = rows.withColumn("here", here).join(counts, F.col("part") == F.col("b_part"))
+    return rows.select("key", (F.col("before") + F.col("here") - 1).alias("nth"))
 
 
 def placed(docs: DataFrame, weights: DataFrame | None, block: int, stretch: int = STRETCH) -> DataFrame:
-    """row (all columns of docs), slot, released, due and position."""
+    """row (all columns of docs), slot, released, due and position.
+
+    Places are worked out on keys alone; whole rows are dealt out once, to meet their places."""
     sizes = stored(source_sizes(docs), "sizes")  # a row a source
-    rows = numbered(docs, sizes)
+    rows = named(docs)
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     one = stored(listed(sizes, target_weights(sizes) if weights is None else weights, block, stretch), "sources")
     blocks = schedule(one, block, parts)
     known = one.select(F.explode("s").alias("y")).select("y.i", F.col("y.source").alias("k_source"))
-    rows = rows.join(F.broadcast(known), F.col("source").eqNullSafe(F.col("k_source")), "left").select("row", "source", "nth", "i", F.floor(F.col("nth") / block).alias("j"))
+    keys = numbered(rows.select("key"), sizes).join(F.broadcast(known), F.col("key.source").eqNullSafe(F.col("k_source")), "left").select("key", "nth", "i", F.floor(F.col("nth") / block).alias("j"))
     # a source without a weight comes after all that have one, and after those that sort before it
-    named = sizes.join(F.broadcast(known), F.col("source").eqNullSafe(F.col("k_source")), "left").select("source", "source_rows", F.col("i").isNull().alias("last"))
+    all_ = sizes.join(F.broadcast(known), F.col("source").eqNullSafe(F.col("k_source")), "left").select("source", "source_rows", F.col("i").isNull().alias("last"))
     start = F.coalesce(F.sum("source_rows").over(Window.orderBy("last", F.col("source").asc_nulls_first()).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
-    last = named.select(F.col("source").alias("l_source"), "last", start.alias("start")).where("last").select("l_source", "start")
-    rows = rows.join(blocks, ["i", "j"], "left").join(F.broadcast(last), F.col("source").eqNullSafe(F.col("l_source")), "left")
+    last = all_.select(F.col("source").alias("l_source"), "last", start.alias("start")).where("last").select("l_source", "start")
+    keys = keys.join(blocks, ["i", "j"], "left").join(F.broadcast(last), F.col("key.source").eqNullSafe(F.col("l_source")), "left")
     position = F.when(F.col("i").isNull(), F.col("start") + F.col("nth")).otherwise(F.col("position") + F.col("nth") % block)
-    return rows.select("row", "slot", "released", "due", position.cast("bigint").alias("position"))
+    place = F.struct("nth", "slot", "released", "due", position.cast("bigint").alias("position"))
+    # places of a key, so many to a row: as a rule there is one
+    turn = F.floor((F.row_number().over(Window.partitionBy("key").orderBy("nth")) - 1) / TURNS)
+    places = keys.select("key", "nth", place.alias("place")).withColumn("turn", turn).groupBy(F.col("key").alias("p_key"), "turn").agg(F.sort_array(F.collect_list("place")).alias("places"))
+    rows = rows.withColumn("copy", F.row_number().over(Window.partitionBy("key").orderBy(F.lit(0))) - 1)
+    meet = (F.col("key") == F.col("p_key")) & (F.abs(F.floor(F.col("copy") / TURNS) - F.col("turn")) < 1)
+    return rows.join(places, meet).select("row", F.get("places", (F.col("copy") % TURNS).cast("int")).alias("x")).select("row", "x.slot", "x.released", "x.due", "x.position")
 
 
 def mix(docs: DataFrame, weights: DataFrame | None = None, block: int = 1, stretch: int = STRETCH) -> DataFrame:
