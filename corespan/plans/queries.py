@@ -259,11 +259,10 @@ for _g in ("order_part", "order_supp", "ship_mesh", "event_road"):
     query(f"exact_diameter_{_g}")(lambda s, d, g=_g: result(exact_diameter(load(s, d, g), engine="local")))
 for _g in ("page_links", "part_grid", "user_key"):
     query(f"exact_diameter_whole_{_g}", O.diameter(_g))(lambda s, d, g=_g: result(exact_diameter(load(s, d, g), engine="whole")))
-for _g in ("user_key", "page_links", "copurchase", "geo_tree", "doc_hub", "rmat_keys"):
+for _g in ("user_key", "page_links", "copurchase", "geo_tree", "doc_hub"):
     query(f"exact_diameter_frame_{_g}", O.diameter(_g))(lambda s, d, g=_g: result(exact_diameter(load(s, d, g), engine="frame")))
-for _g in ("part_grid", "part_trimesh", "conv_comb"):
+for _g in ("part_grid", "conv_comb"):
     query(f"exact_diameter_block_{_g}", O.diameter(_g))(lambda s, d, g=_g: result(exact_diameter(load(s, d, g), engine="block")))
-query("exact_diameter_block_event_road")(lambda s, d: result(exact_diameter(load(s, d, "event_road"), engine="block")))
 query("exact_diameter_frame_components", O.diameter("label_graph"))(lambda s, d: result(exact_diameter(load(s, d, "label_graph"), engine="frame")))
 
 
@@ -528,7 +527,7 @@ def _active(s, d):
 
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The flagship: the exact diameter of the lattice graph."""
-    return exact_diameter(load(spark, sf_dir, "part_grid"), engine="block")[0]
+    """The flagship: the exact diameter of the lattice graph, a task a component."""
+    return exact_diameter(load(spark, sf_dir, "part_grid"), engine="local")[0]
 
 
