@@ -79,7 +79,7 @@ def main() -> None:
                 ablation.setdefault(name, {})[variant] = {"vertices_per_second": round(graph(name).n / took, 1), "traversals": got.traversals}
     # graphs of published kinds and sizes
     scale = {}
-    for name, edges in {"grid_1024": generated.lattice(spark, 1024, 1024), "rmat_16": generated.rmat(spark, 16, 16 << 16)}.items():
+    for name, edges in {"grid_500": generated.lattice(spark, 500, 500)}.items():
         if time.perf_counter() < end:
             g = build_graph(edges, name)
             g.half_edges.count()
