@@ -4,6 +4,7 @@ import pytest
 from graphs import FIGURES, adjacency, all_ecc, distances, random_graph
 from pyspark.sql import functions as F
 
+from corespan.baselines import frames
 from corespan.graph import build_graph, induced_subgraph, is_symmetric
 from corespan.lineage import settled
 from corespan.operators import bfs, components, diameter, local, prune, state, sweep
@@ -211,3 +212,20 @@ def test_block_engine(spark, name):
     g, _ = frame(spark, edges)
     row, run = diameter.exact_diameter(g, engine="block", batch=8, bound_mode="full" if name == "torus" else "ball")
     assert row.first().max_component_diameter == want and run.shares.where("cause = 'active'").count() == 0
+
+
+def test_roots_left_open_are_dealt_out(spark, monkeypatch):
+    """Eccentricities where bounds settle some roots, lanes the others, or lanes all."""
+    monkeypatch.setattr(diameter, "LANE_WORK", 2000)
+    edges = [(i, (i + 1) % 90) for i in range(90)] + [(i, 90 + i) for i in range(5)] + [(200, 201)]
+    g, adj = frame(spark, edges, [300])
+    want = all_ecc(adj)
+    for lanes in (None, 3):
+        assert {r.v: r.ecc for r in diameter.eccentricities(g, engine="local", lanes=lanes).collect()} == want
+
+
+def test_methods_at_any_size(spark, monkeypatch):
+    """Components beyond a task go to the tables, whatever the method."""
+    monkeypatch.setattr(diameter, "LOCAL_HALF_EDGES", 4)
+    g, _ = frame(spark, FIGURES["lattice"][0])
+    assert [frames.at_any_size(g, m).bound for m in ("core_first", "upper_bound_sweep", "interval_bounds")] == [9, 9, 9]

@@ -120,3 +120,25 @@ def test_a_core_ball_of_full_radius_would_be_wrong():
     g, _ = graph(edges)
     dist = g.distances([g.center()])
     assert (dist <= 6).all() and (dist <= 3).sum() < g.n and L.core_first(g)[0] == want
+
+
+def lattice_half_edges(w, h):
+    at = np.arange(w * h).reshape(h, w)
+    a, b = np.r_[at[:, :-1].ravel(), at[:-1].ravel()], np.r_[at[:, 1:].ravel(), at[1:].ravel()]
+    return np.r_[a, b], np.r_[b, a]
+
+
+def test_bounds_settle_a_lattice(monkeypatch):
+    """A few searches settle every eccentricity of a lattice: none is left for 64 at a time."""
+    g = L.LocalGraph(*lattice_half_edges(30, 20))
+    want = g.all_ecc()
+    searches = []
+    monkeypatch.setattr(L.LocalGraph, "distances", lambda self, roots, *a, plain=L.LocalGraph.distances: (searches.append(1), plain(self, roots, *a))[1])
+    assert (g.bounded_ecc(np.arange(g.n)) == want).all() and len(searches) < 30
+
+
+def test_a_cycle_takes_two_searches():
+    for n in (11, 12):
+        at = np.arange(n)
+        value, _, c = L.core_first(L.LocalGraph(np.r_[at, (at + 1) % n], np.r_[(at + 1) % n, at]))
+        assert value == n // 2 and c.full_bfs == 2
