@@ -57,3 +57,11 @@ def test_measures(spark):
     assert metrics.time_runs(lambda: None, 3, budget=-1.0)["median"] is None
     assert metrics.batch_redundancy(Run("g", 1, 1, (0, 0), 3), Run("g", 1, 1, (0, 0), 5)) == 2
     assert metrics.estimate_gap(4, 3) == 1
+
+
+def test_nearest_neighbours_by_blocks(spark, con, monkeypatch):
+    """Blocks of vectors give the edges that the SQL gives, whatever their number."""
+    monkeypatch.setattr(builders, "KNN_BLOCK", 150)
+    got = builders.BUILDERS["knn_graph"].edges(spark, SF)
+    want = con.execute(builders.BUILDERS["knn_graph"].sql).fetchall()
+    assert sorted(tuple(r) for r in got.collect()) == sorted(want)
