@@ -65,3 +65,7 @@ def test_nearest_neighbours_by_blocks(spark, con, monkeypatch):
     got = builders.BUILDERS["knn_graph"].edges(spark, SF)
     want = con.execute(builders.BUILDERS["knn_graph"].sql).fetchall()
     assert sorted(tuple(r) for r in got.collect()) == sorted(want)
+
+
+def test_speedups_read_a_table(spark):
+    assert [f.rsplit("/", 1)[1] for f in queries.QUERIES["geo_mean_speedup"](spark, SF).inputFiles()] == ["orders.parquet"]
