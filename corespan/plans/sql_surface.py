@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
-from ..graph import EdgeGraph
+from ..graph import EdgeGraph, small
 from ..lineage import forget, settled_with
 from ..operators.local import LocalGraph, core_first
 
@@ -26,12 +26,16 @@ def walk(g: EdgeGraph, start: str, levels: int) -> DataFrame:
     Spark bounds the rounds of a recursion, and a query can't look at what it has found before;
     so the rounds are bounded here, and grow until a round finds nothing new."""
     register_views(g)
+    return walk_view(g.spark, f"{g.name}_half_edges", start, levels)
+
+
+def walk_view(spark: SparkSession, half_edges: str, start: str, levels: int) -> DataFrame:
     while True:
-        rows = g.spark.sql(f"""
+        rows = spark.sql(f"""
 WITH RECURSIVE walk(a, b, d) AS (
   SELECT v, v, 0 FROM ({start})
   UNION ALL
-  SELECT DISTINCT w.a, h.dst, w.d + 1 FROM walk w JOIN {g.name}_half_edges h ON h.src = w.b WHERE w.d < {levels})
+  SELECT DISTINCT w.a, h.dst, w.d + 1 FROM walk w JOIN {half_edges} h ON h.src = w.b WHERE w.d < {levels})
 SELECT a, b, min(d) AS d FROM walk GROUP BY a, b""")
         rows, seen = settled_with(rows, "walk", most=F.max("d"))
         if (seen.get("most") or 0) < levels:
@@ -46,8 +50,26 @@ def sql_bfs(g: EdgeGraph, root: int, levels: int = 8) -> DataFrame:
 
 
 def all_pairs_sql(g: EdgeGraph, levels: int = 4) -> DataFrame:
-    """a, b, d of all pairs that reach each other, by a recursive query."""
-    return walk(g, f"SELECT v FROM {g.name}_vertices", levels)
+    """a, b, d of all pairs that reach each other, by a recursive query.
+
+    The leaves of a vertex are as far from everything else as each other, and two steps apart:
+    the recursion goes over one of them, and all pairs are made of what it finds."""
+    register_views(g)
+    name = f"{g.name}_classes"
+    members = g.spark.sql(f"""
+WITH leaves AS (SELECT h.src AS v, h.dst AS hub FROM {g.name}_half_edges h JOIN {g.name}_vertices x ON x.v = h.src WHERE x.deg = 1),
+firsts AS (SELECT hub, min(v) AS c FROM leaves GROUP BY hub)
+SELECT v, c FROM leaves JOIN firsts USING (hub) UNION ALL SELECT v, v FROM {g.name}_vertices WHERE deg <> 1""")
+    members, seen = settled_with(members, "members", rows=F.count(F.lit(1)))
+    members.createOrReplaceTempView(name)
+    ones = f"(SELECT v FROM {name} WHERE v = c)"
+    g.spark.sql(f"SELECT src, dst FROM {g.name}_half_edges WHERE src IN {ones} AND dst IN {ones}").createOrReplaceTempView(f"{name}_half_edges")
+    pairs = walk_view(g.spark, f"{name}_half_edges", f"SELECT v FROM {name} WHERE v = c", levels)
+    # dealt out by the first vertex, not by its class, which may be most of the graph
+    left = pairs.join(members.select(F.col("c").alias("a"), F.col("v").alias("va")), "a").repartition("va")
+    both = left.join(small(members.select(F.col("c").alias("b"), F.col("v").alias("vb")), seen["rows"]), "b")
+    d = F.when(F.col("va") == F.col("vb"), 0).when(F.col("a") == F.col("b"), 2).otherwise(F.col("d"))
+    return both.select(F.col("va").alias("a"), F.col("vb").alias("b"), d.cast("int").alias("d"))
 
 
 @udtf(returnType="vertices bigint, edges bigint, diameter bigint, endpoint_a bigint, endpoint_b bigint, traversals bigint")

@@ -4,11 +4,13 @@ import os
 
 import duckdb
 import pytest
+from graphs import adjacency, distances
 
 from corespan.baselines import frames
 from corespan.functions import metrics
 from corespan.operators.diameter import Run
-from corespan.plans import queries
+from corespan.graph import build_graph
+from corespan.plans import queries, sql_surface
 from corespan.sources import builders
 
 SF = "/root/testdata/sf0.001"
@@ -69,3 +71,16 @@ def test_nearest_neighbours_by_blocks(spark, con, monkeypatch):
 
 def test_speedups_read_a_table(spark):
     assert [f.rsplit("/", 1)[1] for f in queries.QUERIES["geo_mean_speedup"](spark, SF).inputFiles()] == ["orders.parquet"]
+
+
+def test_all_pairs_by_sql_walks_one_leaf_of_a_hub(spark, monkeypatch):
+    """Two hubs with leaves, a lone edge, an isolated vertex; the recursion sees one leaf of each."""
+    edges = [(0, 1), *[(0, v) for v in range(10, 40)], *[(1, v) for v in range(50, 90)], (100, 101)]
+    g = build_graph(spark.createDataFrame(edges, "a bigint, b bigint"), "leaves", spark.createDataFrame([(200,)], "v bigint"), 2)
+    walked, plain = [], sql_surface.walk_view
+    monkeypatch.setattr(sql_surface, "walk_view", lambda *a: walked.append(plain(*a)) or walked[-1])
+    adj = adjacency(edges, [200])
+    want = {(a, b, d) for a in adj for b, d in distances(adj, a).items()}
+    got = [tuple(r) for r in sql_surface.all_pairs_sql(g).collect()]
+    assert len(got) == len(want) and set(got) == want
+    assert walked[0].count() == 4 * 4 + 2 * 2 + 1
