@@ -142,3 +142,37 @@ def test_a_cycle_takes_two_searches():
         at = np.arange(n)
         value, _, c = L.core_first(L.LocalGraph(np.r_[at, (at + 1) % n], np.r_[(at + 1) % n, at]))
         assert value == n // 2 and c.full_bfs == 2
+
+
+def test_searches_by_bits_look_at_the_front_only():
+    """Low degrees (neighbours as columns), hubs (by lists) and dense fronts give plain distances."""
+    long = [(i, i + 1) for i in range(300)] + [(i, i + 7) for i in range(0, 290, 11)]
+    for edges in (long, [*long, *[(0, 1000 + i) for i in range(60)]], *(random_graph(s) for s in range(30))):
+        g, adj = graph(edges)
+        ecc = all_ecc(adj)
+        want = np.array([ecc[v] for v in g.ids.tolist()])
+        assert (g.all_ecc() == want).all()
+        roots = g.near_together(np.arange(g.n))
+        assert sorted(roots.tolist()) == list(range(g.n))
+        far = distances(adj, int(g.ids[roots[0]]))
+        found = {int(g.ids[v]): level for level, front, bits in g.levels(roots[:64]) for v, b in zip(front, bits, strict=True) if int(b) & 1}
+        assert found == far
+
+
+def test_another_centre_where_much_lies_outside_the_ball(monkeypatch):
+    """The first vertex of a lattice lies at its corner: its ball leaves about half of it."""
+    w = 30
+    edges = [(w * r + c, w * r + c + 1) for r in range(w) for c in range(w - 1)] + [(w * r + c, w * r + c + w) for r in range(w - 1) for c in range(w)]
+    g, adj = graph(edges)
+    o = L.Options(center="first_id", bound_ball=False, chains=False)
+    plain = L.core_first(g, o)
+    monkeypatch.setattr(L, "RECENTRE", 10)
+    value, ends, c = L.core_first(g, o)
+    assert value == plain[0] == 58 and max(distances(adj, ends[0]).values()) == 58
+    assert c.full_bfs < plain[2].full_bfs / 4
+    for seed in range(60):
+        g, adj = graph(random_graph(seed))
+        monkeypatch.setattr(L, "RECENTRE", 0)
+        if g.n:
+            got, ends, c = L.core_first(g)
+            assert got == max(all_ecc(adj).values()) and sum(c.causes.values()) == g.n
