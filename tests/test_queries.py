@@ -8,6 +8,7 @@ from graphs import adjacency, distances
 
 from corespan.baselines import frames
 from corespan.functions import metrics
+from corespan.operators import components, diameter
 from corespan.operators.diameter import Run
 from corespan.graph import build_graph
 from corespan.plans import queries, sql_surface
@@ -84,3 +85,19 @@ def test_all_pairs_by_sql_walks_one_leaf_of_a_hub(spark, monkeypatch):
     got = [tuple(r) for r in sql_surface.all_pairs_sql(g).collect()]
     assert len(got) == len(want) and set(got) == want
     assert walked[0].count() == 4 * 4 + 2 * 2 + 1
+
+
+def test_searches_of_a_large_component_are_dealt_out(spark, monkeypatch):
+    monkeypatch.setattr(diameter, "LANE_WORK", 1000)
+    g = builders.load(spark, SF, "part_grid", 2)
+    with_sizes = {m: diameter.exact_diameter(g, engine="local", method=m)[1] for m in ("all_pairs", "fringe_descent")}
+    want = diameter.exact_diameter(g, engine="local")[1]
+    assert {r.bound for r in with_sizes.values()} == {want.bound} and {r.components for r in with_sizes.values()} == {1}
+    assert with_sizes["all_pairs"].full_bfs == g.n and with_sizes["fringe_descent"].full_bfs < g.n
+
+
+def test_components_in_one_task_and_by_rounds(spark, monkeypatch):
+    g = builders.load(spark, SF, "near_dup", 2)
+    one = {tuple(r) for r in components.connected_components(g).collect()}
+    monkeypatch.setattr(components, "TASK_HALF_EDGES", 0)
+    assert one == {tuple(r) for r in components.connected_components(g).collect()} and len(one) == g.n
