@@ -240,3 +240,18 @@ def test_waves_side_by_side(spark, monkeypatch):
     g, _ = frame(spark, [(i, i + 1) for i in range(8)], [20, 21])
     got = pairs(diameter.eccentricities(g, engine="frame", wave=2))
     assert sorted(searched) == want and got == dict.fromkeys(range(9), 1) | {20: 0, 21: 0}
+
+
+@pytest.mark.parametrize("engine", ["frame", "block"])
+def test_open_vertices_are_dealt_out_in_lanes(spark, engine, monkeypatch):
+    """Many vertices that balls don't take out need few waves, not one for each 64 of them."""
+    edges = [(10 * c + i, 10 * c + (i + 1) % 5) for c in range(160) for i in range(5)] + [(2000, 2001)]
+    g, adj = frame(spark, edges, [3000])
+    waves = []
+    for kind in (diameter.Wave, diameter.BlockWave, diameter.LaneWave):
+        monkeypatch.setattr(kind, "__init__", lambda self, *a, begin=kind.__init__: (waves.append(type(self).__name__), begin(self, *a))[1])
+    row, run = diameter.exact_diameter(g, engine=engine)
+    assert row.first().max_component_diameter == run.bound == 2 and run.components == 162
+    assert len(waves) <= 3 and waves[-1] == "LaneWave"
+    searched = {r.cause: r.vertices for r in run.shares.collect()}
+    assert "active" not in searched and sum(searched.values()) == g.n
