@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 from corespan.baselines import frames
 from corespan.graph import build_graph, induced_subgraph, is_symmetric
 from corespan.lineage import settled
-from corespan.operators import bfs, components, diameter, local, prune, state, sweep
+from corespan.operators import bfs, components, diameter, local, prune, state, sweep, theory
 
 
 def frame(spark, edges, isolated=()):
@@ -255,3 +255,10 @@ def test_open_vertices_are_dealt_out_in_lanes(spark, engine, monkeypatch):
     assert len(waves) <= 3 and waves[-1] == "LaneWave"
     searched = {r.cause: r.vertices for r in run.shares.collect()}
     assert "active" not in searched and sum(searched.values()) == g.n
+
+
+def test_all_pairs_by_waves(spark):
+    g, adj = frame(spark, FIGURES["lattice"][0] + [(100, 101 + i) for i in range(70)], [500])
+    want = {(a, b): d for a in adj for b, d in distances(adj, a).items()}
+    got = theory.all_pairs_frame(g, wave=80).collect()
+    assert {(r.a, r.b): r.d for r in got} == want and len(got) == len(want)
