@@ -262,3 +262,12 @@ def test_all_pairs_by_waves(spark):
     want = {(a, b): d for a in adj for b, d in distances(adj, a).items()}
     got = theory.all_pairs_frame(g, wave=80).collect()
     assert {(r.a, r.b): r.d for r in got} == want and len(got) == len(want)
+
+
+def test_whole_ends_with_its_budget(spark):
+    g, _ = frame(spark, FIGURES["lattice"][0], [99])
+    row, run = diameter.exact_diameter(g, engine="whole", budget=-1.0)
+    assert run.timed_out and row.first().max_component_diameter is None and row.first().n == g.n
+    for method in ("core_first", "fringe_descent"):
+        row, run = diameter.exact_diameter(g, engine="whole", method=method, budget=600.0)
+        assert not run.timed_out and row.first().max_component_diameter == 9
