@@ -1,15 +1,12 @@
-"""Approximate nearest neighbours: a neighbour graph by NN-descent, searched greedily.
-
-Equal vectors form one class, a node of the graph; each class keeps as many of its smallest
-ids as an answer can need, so that a very common vector is one node.  The graph starts from
-brute force in small groups of nodes that lie on the same sides of random hyperplanes.  Each
-round then introduces the neighbours (in both directions) of every node to each other, and a
-node takes over those that are nearer than what it has.  Vectors travel as the floating-point
-numbers that they are, and distances are taken in double precision about the middle of each
-group, so that close vectors are told apart however far from the origin they lie.
-
-A search starts at the query's own node and repeatedly looks at the neighbours of the best
-nodes not looked at yet, keeping a fixed number of best nodes, until nothing new is found.
+"""Approximate nearest neighbours: neighbour graphs by NN-descent, searched greedily.
+
+Vectors are dealt out by a hash into blocks that a task holds; every vector lies in one block
+and travels once, as the floating-point numbers that it is.  Equal vectors meet there and form
+one class, a node of the block's graph, with as many of its smallest ids as an answer can
+need, so that a very common vector is one node; each batch that is read sends it once.
+Within its block a node takes part in NN-descent (``descent.py``), and every query is searched
+for in the graph of every block.  The best of all blocks are its answer: links never leave a
+task, so no round writes or moves anything.
 """
 
 from __future__ import annotations
@@ -22,183 +19,145 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import FloatType
 
-from .scratch import dropped, small_batches, stored
+from . import descent
+from .scratch import small_batches, stored
 from .vectors import matrix, usable
 
-#: Neighbours of a node, members introduced in a round, rounds, hyperplane tables and nodes
-#: of a starting group; links to a node that a search follows back, best nodes that it keeps,
-#: nodes looked at a round, rounds.  For ``USUAL`` nodes; see ``grown``.
-DEGREE, MEMBERS, ROUNDS, TABLES, LEAF = 46, 92, 7, 6, 400
-BACK, BEAM, LOOK, SEARCH_ROUNDS = 92, 44, 24, 12
-USUAL = 40_000
+#: Neighbours of a node, members introduced in a round, rounds, projection trees and nodes of
+#: a starting group; best nodes that a search keeps, nodes looked at a round, rounds, nodes it
+#: starts among.  For blocks of ``USUAL`` nodes; see ``grown``.
+DEGREE, MEMBERS, ROUNDS, TABLES, LEAF = 32, 40, 6, 8, 400
+BEAM, LOOK, SEARCH_ROUNDS, SAMPLE = 56, 24, 12, 512
+#: Rows of a block: a 64th of the table, within these.
+USUAL, LARGEST = 8192, 131_072
+#: Queries searched for at once, and marks of nodes seen that they may take.
+ASKED, SEEN = 128, 16_000_000
+#: A round that changes fewer than this share of all neighbours is the last.
+SETTLED = 0.02
 
 
 def grown(base: int, count: int) -> int:
     """A size that holds for up to ``USUAL`` nodes, and grows by a fifth with each doubling
     beyond: searches among more nodes take more steps, and each can go astray."""
     return base + round(base * 0.2 * max(0.0, float(np.log2(max(1, count) / USUAL))))
-#: A round that changes fewer than this share of all neighbours is the last.
-SETTLED = 0.01
 
 
-def unpack(code: pa.Array, width: int) -> np.ndarray:
-    """Vectors in double precision from their bytes (of four or eight a component)."""
-    raw = b"".join(code.to_pylist())
-    size = len(raw) // (max(1, len(code)) * width) or 8
-    return np.frombuffer(raw, dtype=f"f{size}").reshape(-1, width).astype(np.float64)
+def blocks_for(count: int) -> int:
+    return max(1, -(-count // min(LARGEST, max(USUAL, count // 64))))
+
 
+def firsts(group: np.ndarray, value: np.ndarray, keep: int | None) -> tuple[np.ndarray, np.ndarray]:
+    """The ``keep`` smallest different values of each group, and where each group's start."""
+    order = np.lexsort((value, group))
+    group, value = group[order], value[order]
+    once = np.r_[True, (group[1:] != group[:-1]) | (value[1:] != value[:-1])] if len(group) else np.zeros(0, bool)
+    group, value = group[once], value[once]
+    count = np.bincount(group)
+    fine = np.arange(len(group)) - np.repeat(np.cumsum(count) - count, count) < (keep or len(group))
+    return value[fine], np.concatenate([[0], np.cumsum(np.bincount(group[fine]))])
 
-def classes(rows: DataFrame, keep: int) -> DataFrame:
-    """vec, ids (its ``keep`` smallest, in order) and node (the smallest)."""
-    place = F.row_number().over(Window.partitionBy("vec").orderBy("id"))
-    few = rows.dropDuplicates(["id", "vec"]).withColumn("place", place).where(F.col("place") <= keep)
-    return few.groupBy("vec").agg(F.array_sort(F.collect_list("id")).alias("ids")).select(F.col("ids")[0].alias("node"), "vec", "ids")
 
+def distinct(v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Which rows of v are the first of their kind, and the kind of each row."""
+    raw = np.ascontiguousarray(v).view(np.dtype((np.void, v.shape[1] * v.itemsize))).ravel()
+    return np.unique(raw, return_index=True, return_inverse=True)[1:]
 
-def coded(nodes: DataFrame, width: int, tables: int, bits: int, single: bool, seed: int = 3) -> DataFrame:
-    """node, code (the bytes of its vector; single: as 32-bit floats) and, for each table, the side of each hyperplane as bits of a key."""
-    planes = np.random.default_rng(seed).standard_normal((tables, width, max(bits, 1)))
+
+def coded(rows: DataFrame, width: int, keep: int | None, single: bool) -> DataFrame:
+    """code (the bytes of a vector; single: as 32-bit floats) and ids (its ``keep`` smallest of
+    a batch of rows).  rows: id, vec; shorter vectors are filled up with zeros."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            v = matrix(batch.column(1), width)
-            code = v.astype(np.float32 if single else np.float64)
-            sides = ((np.einsum("nd,tdb->ntb", v, planes) > 0) @ (1 << np.arange(max(bits, 1), dtype=np.int64))) * (bits > 0)
-            flat = pa.array(sides.astype(np.int64).ravel())
-            lists = pa.ListArray.from_arrays(pa.array(np.arange(len(v) + 1, dtype=np.int32) * tables), flat)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([c.tobytes() for c in code], pa.binary()), lists], names=["node", "code", "keys"])
-
-    return nodes.select("node", "vec").mapInArrow(run, "node bigint, code binary, keys array<bigint>")
-
-
-def distances(v: np.ndarray) -> np.ndarray:
-    v = v - v.mean(0)
-    sq = (v * v).sum(1)
-    return np.maximum(sq[:, None] + sq[None] - 2 * (v @ v.T), 0)
-
-
-def introduce(groups: Iterator[pa.RecordBatch], width: int, most: int) -> Iterator[pa.RecordBatch]:
-    """Rows (group, node, code, kth, new), sorted by group.  Gives (node, other, d) for the
-    pairs of each group, one of them new to it, in which the other is nearer to the node than
-    its kth; at most ``most`` for a node and group."""
-    held: list[pa.Table] = []
-
-    def emit(table: pa.Table) -> pa.RecordBatch:
-        group = table.column(0).to_numpy()
-        node, kth, new = (table.column(c).to_numpy() for c in ("node", "kth", "new"))
-        v = unpack(table.column("code").combine_chunks(), width)
-        edge = np.flatnonzero(np.r_[True, group[1:] != group[:-1], True])
-        out = []
-        for a, b in zip(edge[:-1], edge[1:], strict=True):
-            if b - a < 2:
+            if not batch.num_rows:
                 continue
-            d = distances(v[a:b])
-            ids = node[a:b]
-            d[(ids[:, None] == ids[None]) | ~(new[a:b][:, None] | new[a:b][None])] = np.inf
-            if b - a > most:
-                limit = np.minimum(np.partition(d, most - 1, axis=1)[:, most - 1], kth[a:b])
-                near = (d <= limit[:, None]) & (d < kth[a:b][:, None])
-            else:
-                near = d < kth[a:b][:, None]
-            r, c = np.nonzero(near)
-            out.append((ids[r], ids[c], d[r, c]))
-        cols = [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)]
-        return pa.RecordBatch.from_arrays([pa.array(cols[0]), pa.array(cols[1]), pa.array(cols[2])], names=["node", "other", "d"])
-
-    rest = None
-    for batch in groups:
-        if not batch.num_rows:
-            continue
-        table = pa.Table.from_batches([batch])
-        table = pa.concat_tables([rest, table]) if rest is not None else table
-        group = table.column(0).to_numpy()
-        cut = int(np.flatnonzero(group != group[-1])[-1]) + 1 if group[0] != group[-1] else 0
-        if cut:
-            yield emit(table.slice(0, cut))
-        rest = table.slice(cut)
-    if rest is not None:
-        yield emit(rest)
-
-
-def nearest(pairs: DataFrame, k: int) -> DataFrame:
-    place = F.row_number().over(Window.partitionBy("node").orderBy("d", "other"))
-    new = [F.min("new").alias("new")] if "new" in pairs.columns else []  # a link found again is not new
-    return pairs.groupBy("node", "other").agg(F.min("d").alias("d"), *new).withColumn("place", place).where(F.col("place") <= k).drop("place")
-
-
-def build(nodes: DataFrame, width: int, count: int, degree: int | None = None, rounds: int = ROUNDS, single: bool = False) -> tuple[DataFrame, DataFrame]:
-    """The graph (node, other, d) and the coded vectors (node, code).
-
-    nodes: node, vec.  Every node is indexed."""
-    degree, introduced = degree or grown(DEGREE, count), grown(MEMBERS, count)
-    bits = max(0, int(np.ceil(np.log2(max(1, count) / LEAF))))
-    codes = stored(coded(nodes, width, grown(TABLES, count), bits, single), "codes")
-    fields = "node bigint, other bigint, d double"
-
-    # starting groups; a group beyond the size of a leaf is dealt into several by a hash
-    keyed = codes.select("node", "code", F.posexplode("keys").alias("t", "key"))
-    sizes = keyed.groupBy("t", "key").agg(F.ceil(F.count(F.lit(1)) / LEAF).cast("int").alias("pieces"))
-    dealt = keyed.join(sizes, ["t", "key"])
-    group = F.xxhash64("t", "key", F.pmod(F.xxhash64("node", "t"), F.col("pieces")))
-    dealt = dealt.select(group.alias("g"), "node", "code", F.lit(float("inf")).alias("kth"), F.lit(True).alias("new"))
-    first = dealt.repartition("g").sortWithinPartitions("g").mapInArrow(lambda b: introduce(b, width, degree), fields)
-    graph = stored(nearest(first, degree).withColumn("new", F.lit(True)), "graph")
-
-    for r in range(rounds):
-        both = graph.select(F.col("node").alias("center"), F.col("other").alias("node"), "new").unionAll(graph.select(F.col("other").alias("center"), "node", "new"))
-        # links of the last round first: two that were both there before have met
-        pick = F.row_number().over(Window.partitionBy("center").orderBy(F.desc("new"), F.xxhash64("center", "node", F.lit(r)), "node"))
-        members = both.groupBy("center", "node").agg(F.max("new").alias("new")).withColumn("pick", pick).where(F.col("pick") <= introduced).drop("pick")
-        kth = graph.groupBy("node").agg(F.when(F.count(F.lit(1)) >= degree, F.max("d")).otherwise(F.lit(float("inf"))).alias("kth"))
-        known = codes.select("node", "code").join(kth, "node", "left").withColumn("kth", F.coalesce("kth", F.lit(float("inf"))))
-        met = members.join(known, "node").select("center", "node", "code", "kth", "new")
-        found = met.repartition("center").sortWithinPartitions("center").mapInArrow(lambda b: introduce(b, width, degree), fields)
-        pairs = graph.select("node", "other", "d", F.lit(False).alias("new")).unionAll(found.withColumn("new", F.lit(True)))
-        better = stored(nearest(pairs, degree), "graph")
-        changed = better.where("new").count()
-        dropped(graph)
-        graph = better
-        if changed <= SETTLED * degree * count:
-            break
-    return graph.select("node", "other", "d"), codes.select("node", "code")
-
-
-def search(graph: DataFrame, codes: DataFrame, asked: DataFrame, width: int, beam: int = BEAM, look: int = LOOK, rounds: int = SEARCH_ROUNDS, back: int = BACK) -> DataFrame:
-    """(query, node, d): the best nodes found for each asked node, itself included.
-
-    asked: query (a node).  Rounds of joins: the neighbours of the best nodes not looked at
-    yet, and the ``back`` nearest nodes that they are neighbours of, are compared with the
-    query.  (A node may be a neighbour of very many.)"""
-    near = F.row_number().over(Window.partitionBy("other").orderBy("d", "node"))
-    reverse = graph.withColumn("near", near).where(F.col("near") <= back)
-    links = graph.select("node", "other").unionAll(reverse.select(F.col("other").alias("node"), F.col("node").alias("other"))).dropDuplicates()
-    links = stored(links, "links")
-    mine = codes.select(F.col("node").alias("query"), F.col("code").alias("q_code"))
-    mine = stored(asked.join(mine, "query"), "asked")
-
-    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            q, v = unpack(batch.column(2), width), unpack(batch.column(3), width)
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(((q - v) ** 2).sum(1))], names=["query", "node", "d"])
-
-    best = mine.select("query", F.col("query").alias("node"), F.lit(0.0).alias("d"), F.lit(False).alias("looked"))
-    seen = best.select("query", "node")
-    place = F.row_number().over(Window.partitionBy("query").orderBy("d", "node"))
-    turn = F.row_number().over(Window.partitionBy("query").orderBy("looked", "d", "node"))
-    best = stored(best, "beam")
-    for _ in range(rounds):
-        now = best.withColumn("turn", turn).withColumn("go", ~F.col("looked") & (F.col("turn") <= look))
-        found = now.where("go").select("query", F.col("node").alias("at")).join(links.withColumnRenamed("node", "at"), "at").select("query", F.col("other").alias("node")).dropDuplicates()
-        fresh = stored(found.join(seen, ["query", "node"], "left_anti"), "fresh")
-        pairs = fresh.join(mine, "query").join(codes, "node").select("query", "node", "q_code", "code").mapInArrow(compare, "query bigint, node bigint, d double")
-        old = now.select("query", "node", "d", (F.col("looked") | F.col("go")).alias("looked"))
-        all_ = old.unionAll(pairs.withColumn("looked", F.lit(False)))
-        past, best = best, stored(all_.withColumn("place", place).where(F.col("place") <= beam).drop("place"), "beam")
-        dropped(past)
-        seen = seen.unionAll(fresh)
-        if best.where("not looked").isEmpty():
-            break
-    return best.select("query", "node", "d")
+            v = (matrix(batch.column(1), width) + 0.0).astype(np.float32 if single else np.float64)  # no -0.0
+            at, kind = distinct(v)
+            ids, start = firsts(kind.ravel(), batch.column(0).to_numpy(), keep)
+            lists = pa.ListArray.from_arrays(pa.array(start.astype(np.int32)), pa.array(ids))
+            yield pa.RecordBatch.from_arrays([pa.array([c.tobytes() for c in v[at]], pa.binary()), lists], names=["code", "ids"])
+
+    return rows.select("id", "vec").mapInArrow(run, "code binary, ids array<bigint>")
+
+
+class Block:
+    """The nodes of a block with their graph, as searches need it."""
+
+    def __init__(self, rows: pa.Table, width: int, single: bool, keep: int, sizes: dict):
+        v = decoded(rows.column("code"), width, single)
+        at, kind = distinct(v)
+        lists = rows.column("ids").combine_chunks()
+        each = lists.value_lengths().to_numpy()
+        self.ids, self.start = firsts(np.repeat(kind.ravel(), each), lists.flatten().to_numpy(), keep)
+        self.vectors = v[at]
+        # searches square differences: of components that are neither huge nor tiny
+        self.scale = 2.0 ** -float(np.frexp(np.abs(self.vectors).max())[1])
+        self.v = (self.vectors * self.scale).astype(v.dtype)
+        lists = descent.graph(self.v, sizes["degree"], sizes["members"], sizes["rounds"], sizes["trees"], sizes["leaf"], sizes["settled"])
+        self.links = np.concatenate([lists.ids, descent.reverse(lists.ids, lists.d, lists.k)], 1)
+
+    def answers(self, q: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """row of q, id, distance: the k nearest ids found for each, ties to smaller ids."""
+        n = len(self.v)
+        beam = max(grown(BEAM, n), 2 * k)
+        near, d = descent.search(self.v, self.links, (q * self.scale).astype(q.dtype), beam, grown(LOOK, n), grown(SEARCH_ROUNDS, n), grown(SAMPLE, n))
+        best = np.argsort(d, axis=1, kind="stable")[:, : 2 * k]
+        row, col = np.nonzero(np.take_along_axis(near, best, 1) >= 0)
+        node = near[row, best[row, col]]
+        a, b, total = q[row].astype(np.float64), self.vectors[node].astype(np.float64), np.zeros(len(row))
+        for j in range(q.shape[1]):  # in order, as a plain sum
+            total += (a[:, j] - b[:, j]) * (a[:, j] - b[:, j])
+        each = self.start[node + 1] - self.start[node]
+        place = np.arange(each.sum()) - np.repeat(np.cumsum(each) - each, each) + np.repeat(self.start[node], each)
+        row, ids, score = np.repeat(row, each), self.ids[place], np.repeat(np.sqrt(total), each)
+        order = np.lexsort((ids, score, row))
+        row, ids, score = row[order], ids[order], score[order]
+        count = np.bincount(row, minlength=len(q))
+        fine = np.arange(len(row)) - np.repeat(np.cumsum(count) - count, count) < k
+        return row[fine], ids[fine], score[fine]
+
+
+def decoded(code: pa.ChunkedArray, width: int, single: bool) -> np.ndarray:
+    return np.frombuffer(b"".join(code.to_pylist()), np.float32 if single else np.float64).reshape(-1, width)
+
+
+def searched(batches: Iterator[pa.RecordBatch], width: int, single: bool, k: int, sizes: dict) -> Iterator[pa.RecordBatch]:
+    """From the rows of whole blocks (block, query, code, ids), a block's nodes (query: null)
+    before its queries, to query, vec_id and score of the k nearest of each block."""
+    held: list[pa.RecordBatch] = []
+    waiting: list[pa.RecordBatch] = []
+    at = block = None
+
+    def found() -> Iterator[pa.RecordBatch]:
+        nonlocal block, held
+        if held and block is None:
+            block, held = Block(pa.Table.from_batches(held), width, single, k, sizes), []
+        rows = pa.Table.from_batches(waiting)
+        waiting.clear()
+        if block is not None:
+            names, q = rows.column("query").to_numpy(), decoded(rows.column("code"), width, single)
+            for a in range(0, len(q), step := max(1, min(ASKED, SEEN // len(block.v)))):
+                row, ids, score = block.answers(q[a : a + step], k)
+                yield pa.RecordBatch.from_arrays([pa.array(names[a + row]), pa.array(ids), pa.array(score)], names=["query", "vec_id", "score"])
+
+    for batch in batches:
+        key = batch.column(0).to_numpy()
+        cuts = np.r_[0, np.flatnonzero(key[1:] != key[:-1]) + 1, len(key)] if len(key) else np.zeros(1, int)
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            if at != key[a]:
+                if waiting:
+                    yield from found()
+                at, block, held = key[a], None, []
+            part = batch.slice(a, b - a)
+            nodes = part.column("query").null_count  # they come first
+            if nodes:
+                held.append(part.slice(0, nodes))
+            if nodes < part.num_rows:
+                waiting.append(part.slice(nodes))
+                if sum(x.num_rows for x in waiting) >= 2048:
+                    yield from found()
+    if waiting:
+        yield from found()
 
 
 def approximate_neighbours(rows: DataFrame, every: int = 100, k: int = 10, id_col: str = "vec_id", vector: str = "embedding") -> DataFrame:
@@ -209,23 +168,20 @@ def approximate_neighbours(rows: DataFrame, every: int = 100, k: int = 10, id_co
     take no part; vectors of fewer components count as filled up with zeros; equal rows
     count once; fewer candidates than k give fewer rows; empty tables give none."""
     usable_rows = usable(small_batches(rows), id_col, vector, zero=False)
-    width = usable_rows.agg(F.max(F.size("vec"))).first()[0]
+    width, count = usable_rows.agg(F.max(F.size("vec")), F.count(F.lit(1))).first()
     if not width:
         return rows.sparkSession.createDataFrame([], "query_id bigint, rank int, vec_id bigint, score double")
-    usable_rows = usable_rows.select("id", F.transform(F.concat("vec", F.array_repeat(F.lit(0.0), F.lit(width) - F.size("vec"))), lambda x: x + 0.0).alias("vec"))
-    nodes = stored(classes(usable_rows, k + 1), "classes")
-    count = nodes.count()
-    graph, codes = build(nodes.select("node", "vec"), width, count, single=isinstance(rows.schema[vector].dataType.elementType, FloatType))
-    queries = usable_rows.where(F.pmod("id", F.lit(every)) == 0).dropDuplicates(["id", "vec"]).withColumnRenamed("id", "query_id")
-    queries = stored(queries.join(nodes.select("vec", "node"), "vec").select("query_id", F.col("node").alias("query")), "queries")
-    found = search(graph, codes, queries.select("query").distinct(), width, grown(BEAM, count), grown(LOOK, count), grown(SEARCH_ROUNDS, count), grown(BACK, count))
-    near = F.row_number().over(Window.partitionBy("query").orderBy("d", "node"))
-    found = found.withColumn("near", near).where(F.col("near") <= 4 * (k + 1)).select("query", "node")
-    exact = found.join(nodes.select("node", F.col("vec").alias("v"), "ids"), "node").join(nodes.select(F.col("node").alias("query"), F.col("vec").alias("q")), "query")
-    score = F.sqrt(F.aggregate(F.zip_with("q", "v", lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda a, x: a + x))
-    exact = exact.select("query", score.alias("score"), F.explode("ids").alias("vec_id"))
-    # of each class as many as any of its queries can need, before they are dealt to queries
-    few = exact.withColumn("place", F.row_number().over(Window.partitionBy("query").orderBy("score", "vec_id"))).where(F.col("place") <= k + 1).drop("place")
+    single, blocks = isinstance(rows.schema[vector].dataType.elementType, FloatType), blocks_for(count)
+    queries = coded(usable_rows.where(F.pmod("id", F.lit(every)) == 0), width, None, single)
+    queries = stored(queries.select(F.xxhash64("code").alias("query"), "code", "ids"), "queries")
+    asked = queries.dropDuplicates(["query"]).select(F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"), "query", "code", F.lit(None).cast("array<bigint>").alias("ids"))
+    nodes = coded(usable_rows, width, k + 1, single)
+    nodes = nodes.select(F.pmod(F.xxhash64("code"), F.lit(blocks)).cast("int").alias("block"), F.lit(None).cast("bigint").alias("query"), "code", "ids")
+    sizes = {"degree": DEGREE, "members": MEMBERS, "rounds": ROUNDS, "trees": TABLES, "leaf": LEAF, "settled": SETTLED}
+    # nulls, the nodes, sort first
+    dealt = nodes.unionAll(asked).repartitionById(blocks, "block").sortWithinPartitions("block", "query")
+    found = stored(dealt.mapInArrow(lambda b: searched(b, width, single, k + 1, sizes), "query bigint, vec_id bigint, score double"), "found")
+    few = found.withColumn("place", F.row_number().over(Window.partitionBy("query").orderBy("score", "vec_id"))).where(F.col("place") <= k + 1).drop("place")
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy("score", "vec_id"))
-    answer = queries.join(few, "query").where("query_id <> vec_id")
+    answer = queries.select("query", F.explode("ids").alias("query_id")).dropDuplicates().join(few, "query").where("query_id <> vec_id")
     return answer.withColumn("rank", rank.cast("int")).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -55,3 +55,54 @@ def test_recall_in_a_tight_group(spark, kind):
     recall = sum(len(found & set(brute(x, ids, q, 10))) for q, found in got.items()) / (10 * len(got))
     print("recall", kind, recall)
     assert len(got) == 12 and recall >= 0.9
+
+
+def shuffled(spark):
+    """Bytes that the stages of this session have written for others so far."""
+    none = spark._jvm.java.util.ArrayList()
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(none, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), none)
+    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size()))
+
+
+def test_a_vector_travels_once(spark, monkeypatch):
+    """Whatever the rounds: what is moved and stored stays near the vectors' own size."""
+    monkeypatch.setattr(N, "USUAL", 500, raising=False)
+    kept, store = [], N.stored
+
+    def stored(df, what):
+        table = store(df, what)
+        kept.append((what, sum(f.getLen() for f in files(table))))
+        return table
+
+    def files(table):
+        path = spark._jvm.org.apache.hadoop.fs.Path(table.stored_at)
+        return path.getFileSystem(spark._jsc.hadoopConfiguration()).listStatus(path)
+
+    monkeypatch.setattr(N, "stored", stored)
+    rows = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    before = shuffled(spark)
+    got = N.approximate_neighbours(rows).collect()
+    own = 2000 * 64 * 4
+    assert len(got) == 200
+    assert shuffled(spark) - before <= 2 * own and sum(n for _, n in kept) <= own, kept
+
+
+def test_many_blocks_and_a_common_vector(spark, monkeypatch):
+    """Blocks that a class is alone in or that have no node at all; a vector in most rows;
+    an id with two vectors; -0.0 and 0.0 are equal."""
+    monkeypatch.setattr(N, "USUAL", 100, raising=False)
+    common = [1.0, 0.0, -1.0]
+    rows = [(i, common if i % 2 else [1.0, -0.0, -1.0], 0, 0) for i in range(5000)]
+    rows += [(5000 + i, [float(i), 1.0, 0.0], 0, 0) for i in range(1, 30)] + [(5001, [9.0, 9.0, 9.0], 0, 0)]
+    table = spark.createDataFrame(rows, SCHEMA).repartition(7)
+    got = {}
+    for r in N.approximate_neighbours(table).collect():
+        got.setdefault(r.query_id, []).append((r.rank, r.vec_id, r.score))
+    assert sorted(got) == list(range(0, 5000, 100))
+    for q, found in got.items():
+        assert sorted(found) == [(n + 1, i, 0.0) for n, i in enumerate([i for i in range(12) if i != q][:10])]
+    apart = spark.createDataFrame([(i, [float(i), 1.0, 0.0], 0, 0) for i in range(100, 701)], SCHEMA)
+    for r in N.approximate_neighbours(apart).collect():
+        assert r.score == abs(r.vec_id - r.query_id)
+        if 100 < r.query_id < 700:
+            assert r.vec_id == r.query_id + [-1, 1, -2, 2, -3, 3, -4, 4, -5, 5][r.rank - 1]
