@@ -15,7 +15,7 @@ from __future__ import annotations
 import numpy as np
 
 #: Bytes of a gathered group of vectors, and pairs held before they are merged.
-GATHERED, HELD = 2 << 20, 3_000_000
+GATHERED, HELD = 2 << 20, 1_500_000
 
 
 def within(x: np.ndarray) -> np.ndarray:
@@ -142,17 +142,23 @@ def descend(v: np.ndarray, lists: Lists, members: int, rng: np.random.Generator)
     """One round of introductions; how many links are new after it."""
     n, k = lists.ids.shape
     # members of a centre: its links and those that link to it, those of the last round first
-    row, col = np.nonzero(lists.ids >= 0)
-    other, fresh = lists.ids[row, col], lists.new[row, col]
-    centre, node, fresh = np.r_[row, other], np.r_[other, row], np.r_[fresh, fresh]
-    order = np.lexsort((rng.random(len(centre), dtype=np.float32), ~fresh, centre))
-    centre, node, fresh = centre[order], node[order], fresh[order]
+    # (one integer: centre, whether it is old, a random number, member)
+    bits = np.uint64(max(1, int(n - 1).bit_length()))
+    there = lists.ids >= 0
+    row, other = np.nonzero(there)[0].astype(np.uint64), lists.ids[there].astype(np.uint64)
+    old = (~lists.new[there]).astype(np.uint64) << (np.uint64(63) - bits)
+    key = np.concatenate([row << (np.uint64(64) - bits) | other | old, other << (np.uint64(64) - bits) | row | old])
+    del row, other, old, there
+    key |= rng.integers(0, 1 << (63 - 2 * int(bits)), len(key), np.uint64) << bits
+    key.sort()
+    centre = (key >> (np.uint64(64) - bits)).astype(np.int32)
     count = np.bincount(centre, minlength=n)
     rank = np.arange(len(centre)) - np.repeat(np.cumsum(count) - count, count)
     fine = rank < members
+    key, centre, rank = key[fine], centre[fine], rank[fine]
     who, is_new = np.full((n, members), -1, np.int32), np.zeros((n, members), bool)
-    who[centre[fine], rank[fine]], is_new[centre[fine], rank[fine]] = node[fine], fresh[fine]
-    del row, col, other, centre, node, fresh, order, rank, fine
+    who[centre, rank], is_new[centre, rank] = key & ((np.uint64(1) << bits) - np.uint64(1)), key >> (np.uint64(63) - bits) & np.uint64(1) == 0
+    del key, centre, rank, fine
     lists.new[:] = False
     far, held, size = lists.d.max(1), [], 0
     for a in range(0, n, step := max(1, GATHERED // (8 * members * max(members, v.shape[1])))):
@@ -171,10 +177,31 @@ def descend(v: np.ndarray, lists: Lists, members: int, rng: np.random.Generator)
     return int(lists.new.sum())
 
 
-def search(v: np.ndarray, links: np.ndarray, q: np.ndarray, beam: int, look: int, rounds: int, sample: int, seed: int = 3) -> tuple[np.ndarray, np.ndarray]:
+class Marks:
+    """Which (query, node) were seen: places of one array that is used again for the next
+    queries, whose marks are larger, so that nothing is cleared."""
+
+    def __init__(self, places: int):
+        self.of, self.next = np.zeros(places, np.int32), 1
+
+    def begin(self) -> None:
+        if self.next > 2**30:
+            self.of[:], self.next = 0, 1
+        self.base = self.next
+
+    def fresh(self, where: np.ndarray) -> np.ndarray:
+        """The places not seen since ``begin``, once each; they are now."""
+        where = where[self.of[where] < self.base]
+        mine = np.arange(self.next, self.next + len(where), dtype=np.int32)
+        self.next += len(where)
+        self.of[where] = mine  # of equal ones the last stays
+        return where[self.of[where] == mine]
+
+
+def search(v: np.ndarray, links: np.ndarray, q: np.ndarray, beam: int, look: int, rounds: int, sample: int, marks: Marks, seed: int = 3) -> tuple[np.ndarray, np.ndarray]:
     """The ``beam`` best nodes found for each row of q (-1: none), and their squared distances.
 
-    links: the neighbours of each node, -1: none."""
+    links: the neighbours of each node, -1: none; marks: a place for each row and node."""
     n, beam = len(v), min(beam, len(v))
     start = np.sort(np.random.default_rng(seed).permutation(n)[:sample])
     middle = v[start].mean(0)
@@ -186,8 +213,8 @@ def search(v: np.ndarray, links: np.ndarray, q: np.ndarray, beam: int, look: int
     ids[:, :first] = got
     dist[:, :first] = ((v[got] - q[:, None]) ** 2).sum(2)
     looked = np.zeros(ids.shape, bool)
-    seen = np.zeros(len(q) * n, np.int32)
-    seen[(np.arange(len(q))[:, None] * n + got).ravel()] = 1
+    marks.begin()
+    marks.fresh((np.arange(len(q))[:, None] * n + got).ravel())
     for _ in range(rounds):
         open_ = np.where(looked | (ids < 0), np.inf, dist)
         go = np.argsort(open_, axis=1)[:, :look] if look < beam else np.argsort(open_, axis=1)
@@ -197,10 +224,7 @@ def search(v: np.ndarray, links: np.ndarray, q: np.ndarray, beam: int, look: int
         col = go[row, col]
         looked[row, col] = True
         near = links[ids[row, col]]
-        where = (row[:, None] * n + near)[near >= 0]
-        where = where[seen[where] == 0]
-        seen[where] = np.arange(1, len(where) + 1, dtype=np.int32)  # of equal ones the last stays
-        where = where[seen[where] == np.arange(1, len(where) + 1)]
+        where = marks.fresh((row[:, None] * n + near)[near >= 0])
         row, node = np.divmod(where, n)
         diff = v[node] - q[row]
         d = np.einsum("nd,nd->n", diff, diff)

@@ -28,12 +28,12 @@ from .vectors import matrix, usable
 #: starts among.  For blocks of ``USUAL`` nodes; see ``grown``.
 DEGREE, MEMBERS, ROUNDS, TABLES, LEAF = 32, 40, 6, 8, 400
 BEAM, LOOK, SEARCH_ROUNDS, SAMPLE = 56, 24, 12, 512
-#: Rows of a block: a 64th of the table, within these.
+#: Rows of a block: a 32nd of the table, within these.
 USUAL, LARGEST = 8192, 131_072
 #: Queries searched for at once, and marks of nodes seen that they may take.
-ASKED, SEEN = 128, 16_000_000
+ASKED, SEEN = 128, 2_000_000
 #: A round that changes fewer than this share of all neighbours is the last.
-SETTLED = 0.02
+SETTLED = 0.05
 
 
 def grown(base: int, count: int) -> int:
@@ -43,7 +43,7 @@ def grown(base: int, count: int) -> int:
 
 
 def blocks_for(count: int) -> int:
-    return max(1, -(-count // min(LARGEST, max(USUAL, count // 64))))
+    return max(1, -(-count // min(LARGEST, max(USUAL, count // 32))))
 
 
 def firsts(group: np.ndarray, value: np.ndarray, keep: int | None) -> tuple[np.ndarray, np.ndarray]:
@@ -95,12 +95,14 @@ class Block:
         self.v = (self.vectors * self.scale).astype(v.dtype)
         lists = descent.graph(self.v, sizes["degree"], sizes["members"], sizes["rounds"], sizes["trees"], sizes["leaf"], sizes["settled"])
         self.links = np.concatenate([lists.ids, descent.reverse(lists.ids, lists.d, lists.k)], 1)
+        self.asked = max(1, min(ASKED, SEEN // len(self.v)))
+        self.marks = descent.Marks(self.asked * len(self.v))
 
     def answers(self, q: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """row of q, id, distance: the k nearest ids found for each, ties to smaller ids."""
         n = len(self.v)
         beam = max(grown(BEAM, n), 2 * k)
-        near, d = descent.search(self.v, self.links, (q * self.scale).astype(q.dtype), beam, grown(LOOK, n), grown(SEARCH_ROUNDS, n), grown(SAMPLE, n))
+        near, d = descent.search(self.v, self.links, (q * self.scale).astype(q.dtype), beam, grown(LOOK, n), grown(SEARCH_ROUNDS, n), grown(SAMPLE, n), self.marks)
         best = np.argsort(d, axis=1, kind="stable")[:, : 2 * k]
         row, col = np.nonzero(np.take_along_axis(near, best, 1) >= 0)
         node = near[row, best[row, col]]
@@ -136,7 +138,7 @@ def searched(batches: Iterator[pa.RecordBatch], width: int, single: bool, k: int
         waiting.clear()
         if block is not None:
             names, q = rows.column("query").to_numpy(), decoded(rows.column("code"), width, single)
-            for a in range(0, len(q), step := max(1, min(ASKED, SEEN // len(block.v)))):
+            for a in range(0, len(q), step := block.asked):
                 row, ids, score = block.answers(q[a : a + step], k)
                 yield pa.RecordBatch.from_arrays([pa.array(names[a + row]), pa.array(ids), pa.array(score)], names=["query", "vec_id", "score"])
 
