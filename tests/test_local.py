@@ -176,3 +176,22 @@ def test_another_centre_where_much_lies_outside_the_ball(monkeypatch):
         if g.n:
             got, ends, c = L.core_first(g)
             assert got == max(all_ecc(adj).values()) and sum(c.causes.values()) == g.n
+
+
+def triangulated(w):
+    at = np.arange(w * w).reshape(w, w)
+    pairs = [(at[:, :-1], at[:, 1:]), (at[:-1], at[1:]), (at[:-1, :-1], at[1:, 1:])]
+    a, b = (np.concatenate([p[i].ravel() for p in pairs]) for i in (0, 1))
+    return np.r_[a, b], np.r_[b, a]
+
+
+def test_bounds_settle_a_triangulated_lattice():
+    """Its centres form a diagonal, which bounds by eccentricities alone leave open."""
+    g = L.LocalGraph(*triangulated(60))
+    got = g.bounded_ecc(np.arange(g.n))
+    want = g.all_ecc()
+    assert (got < 0).sum() < 30 and (got[got >= 0] == want[got >= 0]).all()
+    for seed in range(60):
+        g, adj = graph(random_graph(seed), [100])
+        got = g.bounded_ecc(np.arange(g.n))
+        assert all(e in (-1, max(distances(adj, v).values())) for v, e in zip(g.ids.tolist(), got.tolist(), strict=True))
