@@ -195,3 +195,15 @@ def test_bounds_settle_a_triangulated_lattice():
         g, adj = graph(random_graph(seed), [100])
         got = g.bounded_ecc(np.arange(g.n))
         assert all(e in (-1, max(distances(adj, v).values())) for v, e in zip(g.ids.tolist(), got.tolist(), strict=True))
+
+
+def test_a_graph_is_built_in_little_memory():
+    import tracemalloc
+
+    src, dst = triangulated(200)
+    tracemalloc.start()
+    g = L.LocalGraph(src, dst)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 36 * len(g.to), peak / len(g.to)
+    assert len(np.unique(g.component_labels())) == 1
