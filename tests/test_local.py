@@ -207,3 +207,13 @@ def test_a_graph_is_built_in_little_memory():
     tracemalloc.stop()
     assert peak < 36 * len(g.to), peak / len(g.to)
     assert len(np.unique(g.component_labels())) == 1
+
+
+def test_a_packed_graph_is_the_same():
+    for seed in range(30):
+        g, adj = graph(random_graph(seed), [100, 101])
+        data = g.packed()
+        same = L.LocalGraph.unpacked(data)
+        assert len(data) == 16 + 12 * g.n + 4 * len(g.to)
+        assert (same.ids == g.ids).all() and (same.to == g.to).all() and (same.at == g.at).all()
+        assert (same.all_ecc() == g.all_ecc()).all()
